@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from dyadfactor.llm import bpe, simhash, spans
+from dyadfactor.llm import bpe, licenses, pii, quality_rules, simhash, spans, toxicity
 from dyadfactor.llm.common import table
 
 
@@ -14,10 +14,42 @@ def vocabulary_path() -> str:
     return path("byte_bpe_50k.json")
 
 
+def pii_digest(found):
+    """The contract's columns from the spans of ``pii.find``."""
+    kinds = pii.KINDS
+    base = pii._joined(kinds)
+    return found.select(
+        F.col("id").alias("doc_id"),
+        *[F.size(k).cast("long").alias(f"n_{k}") for k in kinds],
+        F.sha2(base.cast("binary"), 256).alias("base_sha256"),
+        pii._joined([*kinds, "context"]).alias("spans"),
+        F.size("context").cast("long").alias("n_context"),
+    )
+
+
+def op1_pii(spark, sf_dir):
+    return pii_digest(pii.find(table(spark, sf_dir, "documents")))
+
+
+def op2_toxicity(spark, sf_dir):
+    docs, labels = table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels")
+    model = toxicity.fit(docs, labels.where(toxicity.in_training()))
+    scored = toxicity.score(docs, model).withColumnRenamed("id", "doc_id")
+    return scored.select("doc_id", (~toxicity.in_training()).alias("held_out"), "score", (F.col("score") >= 0.3).cast("int").alias("predicted"))
+
+
 def op3_bpe(spark, sf_dir, path=None):
     return bpe.digests(table(spark, sf_dir, "documents"), path or vocabulary_path()).withColumnRenamed("id", "doc_id")
 
 
+def op4_licenses(spark, sf_dir):
+    return licenses.scan(table(spark, sf_dir, "documents")).withColumnRenamed("id", "doc_id")
+
+
+def op5_quality_rules(spark, sf_dir):
+    return quality_rules.judge(table(spark, sf_dir, "documents")).withColumnRenamed("id", "doc_id")
+
+
 def op6_simhash(spark, sf_dir):
     found = simhash.near_duplicates(table(spark, sf_dir, "documents"))
     return found.select(
@@ -33,7 +65,7 @@ def op10_substring_dedup(spark, sf_dir):
 
 
 def queries():
-    return {f.__name__: f for f in (op3_bpe, op6_simhash, op10_substring_dedup)}
+    return {f.__name__: f for f in (op1_pii, op2_toxicity, op3_bpe, op4_licenses, op5_quality_rules, op6_simhash, op10_substring_dedup)}
 
 
 def oracle_sql():

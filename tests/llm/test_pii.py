@@ -1,0 +1,93 @@
+"""Operator 1 against a plain scan of whole texts, on documents and on awkward ones."""
+
+import hashlib
+import re
+
+from dyadfactor.llm import pii, queries
+
+SMALL = "/root/testdata/sf0.001"
+# The contract's patterns.
+PLAIN = {
+    "email": r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+",
+    "ip": r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)",
+    "card": r"[0-9]([\x20-]?[0-9])+",
+    "phone": r"\+[0-9][\x20().0-9-]+[0-9]",
+}
+
+
+def luhn(digits):
+    total = 0
+    for i, c in enumerate(reversed(digits)):
+        d = int(c) * (1 + i % 2)
+        total += d - 9 if d > 9 else d
+    return total % 10 == 0
+
+
+def plain(text):
+    out = []
+    for kind, pattern in PLAIN.items():
+        for m in re.finditer(pattern, text or ""):
+            digits = re.sub("[^0-9]", "", m[0])
+            ok = {
+                "email": True,
+                "ip": all(int(x) <= 255 for x in m[0].split(".")) if kind == "ip" else True,
+                "card": 13 <= len(digits) <= 19 and luhn(digits),
+                "phone": 9 <= len(digits) <= 15,
+            }[kind]
+            if ok:
+                out.append((kind, m.start(), m.end()))
+    return out
+
+
+def expected(i, text):
+    found = plain(text)
+    n = [sum(k == kind for k, _, _ in found) for kind in PLAIN]
+    return (i, *n, hashlib.sha256(",".join(f"{k}:{s}:{e}" for k, s, e in found).encode()).hexdigest())
+
+
+AWKWARD = [
+    None, "", " ", "a@b.c@d.e a@b@c.d aa@b x@y..z.w .@-.- a@b.c_d@e.f", "é\U0001f600 joe@x.org, été+1@a-b.co.uk.",
+    "1.2.3.4.5.6.7.8 999.1.1.1 0255.000.1.01 1.2.3 4.4.4.4.", "4111 1111 1111 1111 4111-1111-1111-1112 4111  1111 1111 1111",
+    "+1 (415) 555-2671 ++44 20 7946 0958. +1 2 +123456789012345678 +1 411111", "9" * 30_000 + "@a.b", "a." * 20_000 + "@" + "b." * 20_000 + "c",
+    "1 " * 20_000, "4111111111111111" * 2 + " 4111111111111111,5500-0000-0000-0004", " 41111111 ab@c.d ",
+    "x@y.z " * 3000,
+]
+
+
+def test_base_spans_on_awkward_texts(spark):
+    rows = list(enumerate(AWKWARD))
+    frame = spark.createDataFrame(rows + [rows[4], (None, AWKWARD[4]), (4, "other joe@x.org")], "doc_id long, text string").selectExpr("*", "1 email", "2 id")
+    got = sorted((tuple(r)[:6] for r in queries.pii_digest(pii.find(frame)).collect()), key=str)
+    want = sorted((expected(i, t) for i, t in rows + [rows[4], (None, AWKWARD[4]), (4, "other joe@x.org")]), key=str)
+    assert got == want
+
+
+def test_base_spans_on_documents(spark):
+    rows = [(r.doc_id, r.text) for r in spark.read.parquet(f"{SMALL}/documents.parquet").collect()]
+    got = queries.op1_pii(spark, SMALL).collect()
+    assert sorted(tuple(r)[:6] for r in got) == sorted(expected(i, t) for i, t in rows)
+    text = dict(rows)
+    for r in got:
+        mine = r.spans.split(",") if r.spans else []
+        base = [f"{k}:{s}:{e}" for k, s, e in plain(text[r.doc_id])]
+        assert mine[: len(base)] == base
+
+
+def test_contexts_find_what_patterns_miss(spark):
+    rows = [(i, f"please write to contact: user{i}@mail.org today") for i in range(40)]
+    rows += [(100, "please write to contact: user7(at)mail7 today"), (101, "chapter 12 of the book"), (102, None)]
+    got = {r.id: r for r in pii.find(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert [(x.s, x.e) for x in got[100].context] == [(25, 39)]
+    assert not got[101].context and not got[0].context and not got[102].context
+
+
+def test_redaction(spark):
+    rows = [(1, "mail a@b.co now. 4111 1111 1111 1111, 1.2.3.4 or 1.2.3.999 - x. +1 415 555 2671", "en"), (2, None, "en"), (3, "clean - text 5 6.", "fr")]
+    got = {r.doc_id: r for r in pii.redact(spark.createDataFrame(rows, "doc_id long, text string, lang string")).collect()}
+    assert got[1].text == "mail [EMAIL] now. [CARD], [IP] or 1.2.3.999 - x. [PHONE]"
+    assert got[2].text is None and got[3].text == rows[2][1] and got[3].lang == "fr"
+
+
+def test_empty(spark):
+    frame = spark.createDataFrame([], "doc_id long, text string")
+    assert pii.find(frame).count() == 0 and pii.redact(frame).count() == 0
