@@ -143,7 +143,7 @@ def _joined(kinds) -> Column:
 
 def occurrences(frame: DataFrame) -> DataFrame:
     """(id, th, s, e, token, seed, patterns) of every token with a digit or at sign; ``frame`` has the base arrays."""
-    x = _cut(frame, TOKEN, "text", F.col("text").rlike("[0-9@]")).where("size(_m) > 0")
+    x = _cut(frame.where(F.col("text").rlike("[0-9@]")), TOKEN, "text", F.lit(True))
     x = x.withColumn("_x", _located("_m", "_p")).withColumn("_base", F.concat(*KINDS))
     part = lambda c: F.slice("_base", c * CHUNK + 1, CHUNK)
     last = F.greatest(F.ceil(F.size("_base") / CHUNK).cast("int") - 1, F.lit(0))
@@ -160,17 +160,21 @@ def occurrences(frame: DataFrame) -> DataFrame:
             t["s"].alias("s"),
             t["e"].alias("e"),
             t["m"].alias("token"),
-            touched(t, chunks).alias("seed"),
+            F.coalesce(touched(t, chunks), F.lit(False)).alias("seed"),
             F.right(F.get("_p", i), F.lit(CONTEXT_CHARS)).alias("before"),
             F.left(F.get("_p", i + 1), F.lit(CONTEXT_CHARS)).alias("after"),
         )
 
-    # everything a row needs is inside its struct, so no array is copied per token
-    x = x.withColumn("_o", bound(bounds, lambda chunks: F.transform("_x", lambda t, i: near(t, i, chunks)))).select("id", "th", F.explode("_o").alias("o")).select("id", "th", "o.*")
+    # Everything a row needs is inside its struct, so no array is copied per token.  The outer
+    # form keeps the optimiser from adding a filter that would work the whole array out again.
+    x = x.withColumn("_o", bound(bounds, lambda chunks: F.transform("_x", lambda t, i: near(t, i, chunks)))).select("id", "th", F.explode_outer("_o").alias("o")).select("id", "th", "o.*").where("s is not null")
     left = F.regexp_extract(F.lower("before"), rf"([^{BLANK}]++)[{BLANK}]*$", 1)
     right = F.regexp_extract(F.lower("after"), rf"^[{BLANK}]*([^{BLANK}]+)", 1)
     x = x.withColumns({"l": left, "r": right}).drop("before", "after")
-    patterns = F.array(F.concat(F.lit("L "), "l"), F.concat(F.lit("R "), "r"), F.concat(F.lit("B "), "l", F.lit(" "), "r"))
+    # a side without a word is no pattern
+    some_l, some_r = F.when(F.length("l") > 0, F.col("l")), F.when(F.length("r") > 0, F.col("r"))
+    sides = [F.concat(F.lit("L "), some_l), F.concat(F.lit("R "), some_r), F.concat(F.lit("B "), some_l, F.lit(" "), some_r)]
+    patterns = F.array_compact(F.array(*sides))
     return x.withColumn("patterns", patterns).drop("l", "r")
 
 
