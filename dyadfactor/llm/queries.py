@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from dyadfactor.llm import bpe, licenses, pii, quality_rules, simhash, spans, toxicity
+from dyadfactor.llm import bpe, embeddings, licenses, packing, perplexity, pii, quality_rules, simhash, spans, toxicity
 from dyadfactor.llm.common import table
 
 
@@ -59,13 +59,31 @@ def op6_simhash(spark, sf_dir):
     )
 
 
+def op7_quality_classifier(spark, sf_dir):
+    docs, labels = table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels")
+    return perplexity.classify(docs, labels).withColumnRenamed("id", "doc_id")
+
+
+def op8_embedding_dedup(spark, sf_dir):
+    found = embeddings.near_duplicates(table(spark, sf_dir, "embeddings"))
+    return found.withColumnsRenamed({"id": "vec_id", "component": "component_id"})
+
+
+def op9_best_fit_packing(spark, sf_dir):
+    return packing.pack_documents(table(spark, sf_dir, "documents")).withColumnRenamed("id", "doc_id")
+
+
 def op10_substring_dedup(spark, sf_dir):
     found = spans.remove_repeated_spans(table(spark, sf_dir, "documents"), keep_text=False)
     return found.select(F.col("id").alias("doc_id"), "n_words", "n_removed", F.col("kept").alias("kept_sha256"))
 
 
 def queries():
-    return {f.__name__: f for f in (op1_pii, op2_toxicity, op3_bpe, op4_licenses, op5_quality_rules, op6_simhash, op10_substring_dedup)}
+    every = (
+        op1_pii, op2_toxicity, op3_bpe, op4_licenses, op5_quality_rules,
+        op6_simhash, op7_quality_classifier, op8_embedding_dedup, op9_best_fit_packing, op10_substring_dedup,
+    )
+    return {f.__name__: f for f in every}
 
 
 def oracle_sql():
