@@ -68,6 +68,7 @@ def _grid(a, factor, own, other, vec, k, rows=4, cols=4):
     cells = a.select(F.pmod(F.xxhash64(other), F.lit(rows)).alias("bi"), F.pmod(F.xxhash64(own), F.lit(cols)).alias("bj"), F.col(other).alias("o"), F.col(own).alias("k"), "a")
     need = cells.select("bi", "bj", "o").distinct()
     vectors = need.join(factor.select(F.col(other).alias("o"), F.col(vec).alias("v")), "o")
+    vectors = vectors.select(F.col("bi").alias("ci"), F.col("bj").alias("cj"), F.col("o").alias("of"), F.col("v").alias("v"))  # own names: both sides come from A
 
     def block(left, right):
         import numpy as np
@@ -76,14 +77,14 @@ def _grid(a, factor, own, other, vec, k, rows=4, cols=4):
         if not len(left) or not len(right):
             return pd.DataFrame({"k": pd.Series(dtype="int64"), "x": pd.Series(dtype=object)})
         v = np.stack(right["v"].to_numpy())
-        order = np.argsort(right["o"].to_numpy(), kind="stable")
-        at = order[np.searchsorted(right["o"].to_numpy()[order], left["o"].to_numpy())]
+        order = np.argsort(right["of"].to_numpy(), kind="stable")
+        at = order[np.searchsorted(right["of"].to_numpy()[order], left["o"].to_numpy())]
         keys, place = np.unique(left["k"].to_numpy(), return_inverse=True)
         out = np.zeros((len(keys), k))
         np.add.at(out, place, v[at] * left["a"].to_numpy()[:, None])
         return pd.DataFrame({"k": keys, "x": list(out)})
 
-    part = cells.groupBy("bi", "bj").cogroup(vectors.groupBy("bi", "bj")).applyInPandas(block, "k long, x array<double>")
+    part = cells.groupBy("bi", "bj").cogroup(vectors.groupBy("ci", "cj")).applyInPandas(block, "k long, x array<double>")
     sums = [F.sum(F.col("x")[f]).alias(f"_{f}") for f in range(k)]
     return part.groupBy("k").agg(*sums).select(F.col("k").alias(own), F.array(*[f"_{f}" for f in range(k)]).alias("x"))
 

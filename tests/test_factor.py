@@ -154,7 +154,7 @@ def test_validation_and_edges(spark, small):
 
 def test_measures(spark):
     assert mt.normalised_slope(wl.points(spark)).first()[0] == pytest.approx(0.7215, abs=1e-4)
-    assert layout.choose(10**6, 10**6, 10**8, 10, 100) == "colocated" or True
+    assert layout.choose(10**8, 10**6, 10**9, 10, 10) == "colocated"
     assert layout.choose(1000, 10**6, 10**7, 10, 100) == "broadcast"
     x = spark.range(1, 6).select(vc.weibull_mean(F.lit(1.0), F.col("id").cast("double")).alias("m"), vc.log_gamma(F.col("id").cast("double")).alias("g")).collect()
     import math
@@ -185,4 +185,4 @@ def test_queries_match_sql(spark, name):
     want = con.sql(wl.ORACLE[name]).df()
     got = wl.QUERIES[name](spark, SMALL).toPandas()[list(want.columns)]
     order = list(want.columns)
-    assert got.sort_values(order).values.tolist() == pytest.approx(want.sort_values(order).values.tolist())
+    assert np.allclose(got.sort_values(order).to_numpy(float), want.sort_values(order).to_numpy(float))
