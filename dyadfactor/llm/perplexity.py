@@ -152,7 +152,7 @@ def _score(model):
                 code, row = grams(points, first, table)
                 bits[a:b] = np.bincount(row, log2[code], minlength=b - a)
                 size[a:b] = np.diff(first)
-            yield pa.RecordBatch.from_arrays([batch.column(0), *[batch.column(i) for i in range(2, batch.num_columns)], pa.array(size), pa.array(-bits)], names=["id", "lang", "trusted", "n_symbols", "bits"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), *[batch.column(i) for i in range(2, batch.num_columns)], pa.array(size), pa.array(-bits)], names=["id", "lang", "n_symbols", "bits"])
 
     return run
 
@@ -166,16 +166,18 @@ def classify(docs: DataFrame, labels: DataFrame, id_col="doc_id", text_col="text
     """
     good = labels.where("quality = 1").select(F.col(id_col).alias("_g")).distinct()
     x = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"), F.col(lang_col).alias("lang"))
-    marked = x.join(good.hint("shuffle_hash"), x["id"] == good["_g"], "left").select("id", "text", "lang", F.col("_g").isNotNull().alias("trusted"))
-    trusted = x.join(good.hint("shuffle_hash"), x["id"] == good["_g"], "left_semi").select("text")
-    model = fit(trusted if good.count() else x.select("text"))
+    some = good.count() > 0
+    # only the trusted texts are moved, once; all texts are scored where they lie
+    trusted = stored(x.join(good.hint("shuffle_hash"), x["id"] == good["_g"], "left_semi").select("text")) if some else x.select("text")
+    model = fit(trusted)
     kind = x.schema["id"].dataType.simpleString()
-    marked = marked.select("id", "text", F.col("lang").cast("string").alias("lang"), "trusted")
-    scored = stored(marked.mapInArrow(_score(model), f"id {kind}, lang string, trusted boolean, n_symbols long, bits double"))
+    rows = x.select("id", "text", F.col("lang").cast("string").alias("lang"))
+    bits = rows.mapInArrow(_score(model), f"id {kind}, lang string, n_symbols long, bits double")
+    scored = stored(bits.join(good, bits["id"] == good["_g"], "left").select("id", "lang", "n_symbols", "bits", F.col("_g").isNotNull().alias("trusted")))
     mean = scored.agg(F.sum("bits") / F.greatest(F.sum("n_symbols"), F.lit(1))).first()[0] or 0.0
     ppl = F.when(F.col("n_symbols") > 0, F.pow(F.lit(2.0), (F.col("bits") + PRIOR_SYMBOLS * mean) / (F.col("n_symbols") + PRIOR_SYMBOLS)))
     scored = scored.withColumn("perplexity", ppl)
-    base = scored.where("trusted and perplexity is not null") if good.count() else scored.where("perplexity is not null")
+    base = scored.where("trusted and perplexity is not null") if some else scored.where("perplexity is not null")
     bounds = {r.lang: r.t for r in base.groupBy("lang").agg(F.percentile_approx("perplexity", quantile, 10_000).alias("t")).collect()}  # a row per language
     every = base.agg(F.percentile_approx("perplexity", quantile, 10_000)).first()[0]
     rows = [(k, float(v)) for k, v in bounds.items() if k is not None]
