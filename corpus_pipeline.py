@@ -46,12 +46,9 @@ def drop_near_copies(spark, docs, sf_dir):
 
 def drop_repeated_spans(spark, docs, sf_dir):
     """Words of long spans that stand in a smaller id are cut out; texts left without words go."""
-    docs = docs.select(*COLUMNS)
-    cut = spans.remove_repeated_spans(docs).where("n_words > n_removed or n_removed = 0")
-    cut = cut.select(F.col("id").alias("doc_id"), F.col("kept").alias("text"))
-    rest = docs.select("doc_id", "lang", "source")
-    both = cut.join(rest, cut["doc_id"].eqNullSafe(rest["doc_id"])).drop(rest["doc_id"])
-    return both.select("doc_id", "text", "lang", "source", F.length("text").cast("long").alias("n_chars"))
+    cut = spans.remove_repeated_spans(docs.select(*COLUMNS), carry=("lang", "source")).where("n_words > n_removed or n_removed = 0")
+    text = F.col("kept").alias("text")
+    return cut.select(F.col("id").alias("doc_id"), text, "lang", "source", F.length("kept").cast("long").alias("n_chars"))
 
 
 def hide_personal_data(spark, docs, sf_dir):

@@ -148,16 +148,17 @@ def _cut(k: int, m: int, keep_text: bool):
                     kept.append(hashlib.sha256(joined).hexdigest())
                 else:  # an untouched text keeps its own blanks
                     kept.append((joined if gone else text.tobytes()).decode())
+            carried = [batch.column(i) for i in range(4, batch.num_columns)]
             yield pa.RecordBatch.from_arrays(
-                [batch.column(0), pa.array(total, pa.int64()), pa.array(lost, pa.int64()), pa.array(kept, pa.string())],
-                names=["id", "n_words", "n_removed", "kept"],
+                [batch.column(0), pa.array(total, pa.int64()), pa.array(lost, pa.int64()), pa.array(kept, pa.string()), *carried],
+                names=["id", "n_words", "n_removed", "kept", *[f"_c{i}" for i in range(len(carried))]],
             )
 
     return run
 
 
-def remove_repeated_spans(docs: DataFrame, id_col="doc_id", text_col="text", k=13, m=MINIMISER_WORDS, keep_text=True) -> DataFrame:
-    """One row per row of ``docs``: (id, n_words, n_removed, kept).
+def remove_repeated_spans(docs: DataFrame, id_col="doc_id", text_col="text", k=13, m=MINIMISER_WORDS, keep_text=True, carry=()) -> DataFrame:
+    """One row per row of ``docs``: (id, n_words, n_removed, kept) and the columns named in ``carry``.
 
     A word goes if a window of ``k`` words that covers it also starts in a row with a smaller id.
     ``kept`` is the remaining words joined by one space (the text itself where nothing goes), or
@@ -167,8 +168,9 @@ def remove_repeated_spans(docs: DataFrame, id_col="doc_id", text_col="text", k=1
     """
     if not 1 <= m <= k:
         raise ValueError("need 1 <= m <= k")
-    every = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
-    known = every.where("id is not null and text is not null")
+    extra = [F.col(c).alias(f"_c{i}") for i, c in enumerate(carry)]
+    every = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"), *extra)
+    known = every.where("id is not null and text is not null").select("id", "text")
     shared = (
         known.mapInArrow(_emit(k, m, False), "bucket long, id long")
         .groupBy("bucket")
@@ -204,8 +206,6 @@ def remove_repeated_spans(docs: DataFrame, id_col="doc_id", text_col="text", k=1
         .agg(F.collect_set("edge").alias("edges"))
     )
     lists = stored(todo.where("size(segments) > 0").select("id", "segments").join(lone, "id", "full"))
-    return (
-        every.join(lists, "id", "left")
-        .select("id", "text", "segments", "edges")
-        .mapInArrow(_cut(k, m, keep_text), "id long, n_words long, n_removed long, kept string")
-    )
+    joined = every.join(lists, "id", "left").select("id", "text", "segments", "edges", *[f"_c{i}" for i in range(len(carry))])
+    schema = "id long, n_words long, n_removed long, kept string" + "".join(f", _c{i} {every.schema[f'_c{i}'].dataType.simpleString()}" for i in range(len(carry)))
+    return joined.mapInArrow(_cut(k, m, keep_text), schema).withColumnsRenamed({f"_c{i}": c for i, c in enumerate(carry)})
