@@ -648,7 +648,7 @@ SALES_SQL = "orders join lineitem on o_orderkey = l_orderkey join customer on o_
 query("rollup_nation_brand", f"select n_name, p_brand, count(*) n from {SALES_SQL} group by rollup (n_name, p_brand)")(lambda s, d: _sales(s, d).rollup("n_name", "p_brand").agg(F.count("*").alias("n")))
 query("cube_segment_brand", f"select c_mktsegment, p_brand, count(*) n from {SALES_SQL} group by cube (c_mktsegment, p_brand)")(lambda s, d: _sales(s, d).cube("c_mktsegment", "p_brand").agg(F.count("*").alias("n")))
 query("grouping_sets_dyads", f"select n_name, c_mktsegment, count(*) n from {SALES_SQL} group by grouping sets ((n_name), (c_mktsegment))")(lambda s, d: _sales(s, d).groupingSets([["n_name"], ["c_mktsegment"]], "n_name", "c_mktsegment").agg(F.count("*").alias("n")))
-query("pivot_events", "select user_id, count(*) filter (event_type = 'click') click, count(*) filter (event_type = 'view') \"view\" from events where event_type in ('click', 'view') group by 1")(lambda s, d: table(s, d, "events").where("event_type in ('click', 'view')").groupBy("user_id").pivot("event_type", ["click", "view"]).agg(F.count("*")).na.fill(0))
+query("pivot_events", "select user_id, count(*) filter (event_type = 'click') click, count(*) filter (event_type = 'view') \"view\" from events where event_type in ('click', 'view') group by 1")(lambda s, d: table(s, d, "events").where("event_type in ('click', 'view')").groupBy("user_id").pivot("event_type", ["click", "view"]).agg(F.count(F.lit(1))).na.fill(0))
 
 
 def _parts_of(s, d, cond):
@@ -663,14 +663,19 @@ query("semi_users", f"select c_custkey, c_name from customer semi join (select o
 query("anti_users", f"select c_custkey, c_name from customer anti join (select o_custkey from orders where {NEW}) o on o_custkey = c_custkey")(lambda s, d: table(s, d, "customer").join(_parts_of(s, d, NEW), F.col("o_custkey") == F.col("c_custkey"), "left_anti").select("c_custkey", "c_name"))
 
 
+def plain_times(frame):
+    """Times without a zone, as the log has them."""
+    return frame.withColumns({c: F.col(c).cast("timestamp_ntz") for c, kind in frame.dtypes if kind == "timestamp"})
+
+
 def _stream(s, d):
     return gr.source(s, f"{d}/events.parquet")
 
 
 query("stream_counts", f"select user_id, {ITEM} item, count(*) n from events group by 1, 2")(lambda s, d: gr.replay(gr.counts(_stream(s, d))))
-query("stream_windows", "select to_timestamp(floor(epoch(ts) / 604800) * 604800)::timestamp start, event_type, count(*) n from events group by 1, 2")(lambda s, d: gr.replay(gr.windows(_stream(s, d))))
-query("stream_dwell", "select user_id, count(*) events, min(ts) \"first\", max(ts) \"last\" from events group by 1")(lambda s, d: gr.replay(gr.dwell_sums(_stream(s, d))))
-query("stream_sessions", "with g as (select user_id, ts, case when ts - lag(ts) over (partition by user_id order by ts) < interval 2 hours then 0 else 1 end b from events), t as (select user_id, ts, sum(b) over (partition by user_id order by ts) k from g) select user_id, min(ts) start, count(*) n from t group by user_id, k")(lambda s, d: gr.replay(gr.sessions(_stream(s, d))))
+query("stream_windows", "select to_timestamp(floor(epoch(ts) / 604800) * 604800)::timestamp start, event_type, count(*) n from events group by 1, 2")(lambda s, d: plain_times(gr.replay(gr.windows(_stream(s, d)))))
+query("stream_dwell", "select user_id, count(*) events, min(ts) \"first\", max(ts) \"last\" from events group by 1")(lambda s, d: plain_times(gr.replay(gr.dwell_sums(_stream(s, d)))))
+query("stream_sessions", "with g as (select user_id, ts, case when ts - lag(ts) over (partition by user_id order by ts) < interval 2 hours then 0 else 1 end b from events), t as (select user_id, ts, sum(b) over (partition by user_id order by ts) k from g) select user_id, min(ts) start, count(*) n from t group by user_id, k")(lambda s, d: plain_times(gr.replay(gr.sessions(_stream(s, d)))))
 
 
 def flagship(spark, sf_dir):
