@@ -111,7 +111,7 @@ def recommend(w, h, a: DataFrame, users: DataFrame, s: int = 5) -> DataFrame:
     """
     own = w.join(users.select("i"), "i", "left_semi")
     blocks = h.select("j", "h", F.pmod(F.xxhash64("j"), F.lit(16)).alias("b"))
-    own = own.withColumn("b", F.explode(F.sequence(F.lit(0), F.lit(15))).cast("long"))
+    own = own.withColumn("b", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(15).cast("long"))))
     x = own.join(blocks, "b").select("i", "j", "b", vec_dot("w", "h").alias("score")).join(a.select("i", "j"), ["i", "j"], "left_anti")
     near = F.row_number().over(Window.partitionBy("i", "b").orderBy(F.desc("score"), "j"))
     x = x.withColumn("rank", near).where(F.col("rank") <= s)
