@@ -120,12 +120,18 @@ def recommend(w, h, a: DataFrame, users: DataFrame, s: int = 5) -> DataFrame:
 
 
 def related_columns(h, wanted: DataFrame, s: int = 5) -> DataFrame:
-    """(j, other, cosine, rank): nearest columns of H for the wanted ones."""
+    """(j, other, cosine, rank): nearest columns of H for the wanted ones.
+
+    As in ``recommend``, H goes by in blocks and each keeps its own best few per wanted column.
+    """
     unit = unit_rows(h, "h")
-    left = unit.join(wanted.select("j"), "j", "left_semi")
-    pairs = left.join(unit.select(F.col("j").alias("other"), F.col("h").alias("g")), F.col("j") != F.col("other"))
-    x = pairs.select("j", "other", F.aggregate(F.zip_with("h", "g", lambda p, q: p * q), F.lit(0.0), lambda t, u: t + u).alias("cosine"))
-    return x.withColumn("rank", F.row_number().over(Window.partitionBy("j").orderBy(F.desc("cosine"), "other"))).where(F.col("rank") <= s)
+    left = unit.join(wanted.select("j"), "j", "left_semi").withColumn("b", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(15).cast("long"))))
+    blocks = unit.select(F.col("j").alias("other"), F.col("h").alias("g"), F.pmod(F.xxhash64("j"), F.lit(16)).alias("b"))
+    x = left.join(blocks, "b").where("j <> other").select("j", "other", "b", vec_dot("h", "g").alias("cosine"))
+    near = F.row_number().over(Window.partitionBy("j", "b").orderBy(F.desc("cosine"), "other"))
+    x = x.withColumn("rank", near).where(F.col("rank") <= s)
+    best = F.row_number().over(Window.partitionBy("j").orderBy(F.desc("cosine"), "other"))
+    return x.withColumn("rank", best).where(F.col("rank") <= s).select("j", "other", "cosine", "rank")
 
 
 def top_members(factor: DataFrame, key: str, name: str, s: int = 5) -> DataFrame:

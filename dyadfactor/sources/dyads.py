@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from dyadfactor.functions.vectors import portable_unit
+from dyadfactor.plans.layout import written
 
 WORD = "[a-z]+"
 
@@ -41,7 +42,8 @@ def dense_ids(keys: DataFrame, key: str, name: str) -> DataFrame:
     """
     placed = keys.select(key).distinct().repartitionByRange(key).sortWithinPartitions(key)
     placed = placed.select(key, F.spark_partition_id().alias("_p"), F.monotonically_increasing_id().alias("_n"))
-    placed = placed.withColumn("_n", F.col("_n").bitwiseAND(F.lit((1 << 33) - 1))).persist()
+    placed = placed.withColumn("_n", F.col("_n").bitwiseAND(F.lit((1 << 33) - 1)))
+    placed = written(placed)  # read twice below, and places must not change if a task runs again
     sizes = placed.groupBy("_p").agg(F.count("*").alias("_c"))
     before = Window.orderBy("_p").rowsBetween(Window.unboundedPreceding, -1)  # one row per partition
     start = sizes.select("_p", F.coalesce(F.sum("_c").over(before), F.lit(0)).alias("_s"))
@@ -49,10 +51,14 @@ def dense_ids(keys: DataFrame, key: str, name: str) -> DataFrame:
 
 
 def index_dyads(dyads: DataFrame, row: str, col: str, value: str = "a") -> tuple[DataFrame, DataFrame, DataFrame]:
-    """(A(i, j, a), rows(key, i), columns(key, j)) with dense ids in key order."""
+    """(A(i, j, a), rows(key, i), columns(key, j)) with dense ids in key order.
+
+    The dyads are worked out once and written, as is A: both are read several times from here on.
+    """
+    dyads = written(dyads)
     rows, cols = dense_ids(dyads, row, "i"), dense_ids(dyads, col, "j")
     a = dyads.join(rows, row).join(cols, col).select("i", "j", F.col(value).cast("double").alias("a"))
-    return a, rows, cols
+    return written(a), rows, cols
 
 
 def count_dyads(frame: DataFrame, row: str, col: str) -> DataFrame:
