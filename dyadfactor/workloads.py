@@ -442,7 +442,7 @@ _eval("train_without_holdout", lambda a, u, h, n, c: rc.train_without(a, h), "se
 _eval("negatives", lambda a, u, h, n, c: n, "select cast(i as bigint) i, cast(j as bigint) j from neg")
 _eval("cases", lambda a, u, h, n, c: c, "select cast(i as bigint) i, cast(j as bigint) j, is_holdout from cases")
 _eval("random_scores", lambda a, u, h, n, c: rc.random_scores(c).drop("is_holdout"), f"select cast(i as bigint) i, cast(j as bigint) j, {unit_sql('i', 'j', 11)} score from cases")
-_eval("popularity_scores", lambda a, u, h, n, c: rc.popularity_scores(c, a).select("i", "j", "score"), "select cast(c.i as bigint) i, cast(c.j as bigint) j, coalesce(f.s, 0)::double score from cases c left join (select j, count(*) s from a group by j) f on f.j = c.j")
+_eval("popularity_scores", lambda a, u, h, n, c: rc.popularity_scores(c, rc.train_without(a, h)).select("i", "j", "score"), "select cast(c.i as bigint) i, cast(c.j as bigint) j, coalesce(f.s, 0)::double score from cases c left join (select j, count(*) s from train group by j) f on f.j = c.j")
 
 
 def _one_step(s, d):
@@ -479,10 +479,10 @@ def mean_rank_random(s, d):
     return rc.mean_rank(rc.random_scores(evaluation(s, d)[4])).withColumn("mean_rank", F.round("mean_rank", 6))
 
 
-@query("mean_rank_popularity", f"with {TERM}, {EVAL_SQL}, sc as (select c.i, c.j, c.is_holdout, coalesce(f.s, 0) score from cases c left join (select j, count(*) s from a group by j) f on f.j = c.j), {RANK_SQL} select round(avg(rank), 6) mean_rank, count(*) cases from rk")
+@query("mean_rank_popularity", f"with {TERM}, {EVAL_SQL}, sc as (select c.i, c.j, c.is_holdout, coalesce(f.s, 0) score from cases c left join (select j, count(*) s from train group by j) f on f.j = c.j), {RANK_SQL} select round(avg(rank), 6) mean_rank, count(*) cases from rk")
 def mean_rank_popularity(s, d):
-    a, _, _, _, case = evaluation(s, d)
-    return rc.mean_rank(rc.popularity_scores(case, a)).withColumn("mean_rank", F.round("mean_rank", 6))
+    a, _, held, _, case = evaluation(s, d)
+    return rc.mean_rank(rc.popularity_scores(case, rc.train_without(a, held))).withColumn("mean_rank", F.round("mean_rank", 6))
 
 
 def _train(s, d, fixture="term"):

@@ -175,7 +175,16 @@ def test_ranks(spark):
     assert rc.holdout_rank(scores).first()["rank"] == 2.5
 
 
-@pytest.mark.parametrize("name", ["count_purchases", "tfidf_smooth", "update_gaussian_h", "negatives", "mean_rank_gaussian", "stream_counts", "recommend_top"])
+def test_related_columns_against_brute_force(small):
+    h = small[2]
+    rows = {r.j: np.array(r.h) / np.linalg.norm(r.h) for r in h.collect()}
+    got = rc.related_columns(h, h, 3).collect()
+    want = {(j, r + 1): o for j in rows for r, o in enumerate(sorted((o for o in rows if o != j), key=lambda o: (-round(rows[j] @ rows[o], 12), o))[:3])}
+    assert {(r.j, r["rank"]): r.other for r in got} == want
+    assert all(r.cosine == pytest.approx(rows[r.j] @ rows[r.other]) for r in got)
+
+
+@pytest.mark.parametrize("name", ["count_purchases", "tfidf_smooth", "tfidf_l2", "update_gaussian_h", "negatives", "mean_rank_gaussian", "mean_rank_popularity", "stream_counts", "recommend_top"])
 def test_queries_match_sql(spark, name):
     import duckdb
 
