@@ -1,12 +1,8 @@
-"""Operator 7: quality by an interpolated modified Kneser-Ney model of letters.
-
-Trusted texts (labelled good) are counted as n-grams of symbols from a bounded alphabet: the
-most frequent letters of the trusted texts, and one symbol each for blanks, digits, sentence
-marks, other signs and other letters.  Continuation counts, context totals and discounts come
-from joins of sharded count tables.  A model over a bounded alphabet has a proven size
-(symbols to the power of the order), so every task gets it as one dense table of log
-probabilities.  Each text's perplexity is compared with a quantile of the trusted texts of its
-language.
+"""Operator 7: quality by an interpolated modified Kneser-Ney model of words.
+
+``classify`` learns and scores with the sharded word model of ``ngrams``; each text's perplexity is
+compared with a quantile of the trusted texts of its language.  ``fit`` is a letter model over a
+bounded alphabet, whose dense table has a fixed size; no query uses it.
 """
 
 from __future__ import annotations
@@ -18,13 +14,14 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from dyadfactor.llm import ngrams
 from dyadfactor.llm import words as W
 from dyadfactor.llm.common import stored
 
 SYMBOLS, CLASSES, ORDER = 48, 5, 4
 BLANK, DIGIT, MARK, SIGN, LETTER = range(CLASSES)
-#: Quantile of the trusted texts' perplexities in a language, slack on it, and symbols of evidence added at the model's mean.
-QUANTILE, SLACK, PRIOR_SYMBOLS = 0.995, 1.10, 40
+#: Quantile of the trusted texts' perplexities in a language, slack on it, and words of evidence added at the model's mean.
+QUANTILE, SLACK, PRIOR_WORDS = 0.995, 1.10, 8
 
 
 def code_points(raw: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -142,42 +139,37 @@ def fit(trusted: DataFrame, text_col="text") -> dict:
     return {"letters": letters, "log2": zlib.compress(np.log2(prob).astype(np.float32).tobytes(), 1)}
 
 
-def _score(model):
-    def run(batches):
-        table = symbol_table(model["letters"])
-        log2 = np.frombuffer(zlib.decompress(model["log2"]), np.float32)
-        for batch in batches:
-            bits, size = np.zeros(batch.num_rows), np.zeros(batch.num_rows, np.int64)
-            for a, b, points, first in _rows(batch, 1):
-                code, row = grams(points, first, table)
-                bits[a:b] = np.bincount(row, log2[code], minlength=b - a)
-                size[a:b] = np.diff(first)
-            yield pa.RecordBatch.from_arrays([batch.column(0), *[batch.column(i) for i in range(2, batch.num_columns)], pa.array(size), pa.array(-bits)], names=["id", "lang", "n_symbols", "bits"])
-
-    return run
-
-
 def classify(docs: DataFrame, labels: DataFrame, id_col="doc_id", text_col="text", lang_col="lang", quantile=QUANTILE, slack=SLACK) -> DataFrame:
     """One row per row: (id, lang, n_symbols, perplexity, threshold, kept).
 
     ``labels`` (id, quality): texts with quality 1 are trusted; without any, all texts are.
     Null and empty texts have no perplexity and are not kept; a language without trusted texts
-    has the threshold of all.
+    has the threshold of all.  ``n_symbols`` counts words.  ``docs`` is read twice and must give
+    its rows in the same partitions both times, as tables do.
     """
     good = labels.where("quality = 1").select(F.col(id_col).alias("_g")).distinct()
-    x = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"), F.col(lang_col).alias("lang"))
+    x = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"), F.col(lang_col).cast("string").alias("lang"))
+    # the row number names a row in both readings; the fold of a text is the same for its copies
+    x = x.withColumn("rid", F.monotonically_increasing_id())
     some = good.count() > 0
-    # only the trusted texts are moved, once; all texts are scored where they lie
-    trusted = stored(x.join(good.hint("shuffle_hash"), x["id"] == good["_g"], "left_semi").select("text")) if some else x.select("text")
-    model = fit(trusted)
-    kind = x.schema["id"].dataType.simpleString()
-    rows = x.select("id", "text", F.col("lang").cast("string").alias("lang"))
-    bits = rows.mapInArrow(_score(model), f"id {kind}, lang string, n_symbols long, bits double")
-    scored = stored(bits.join(good, bits["id"] == good["_g"], "left").select("id", "lang", "n_symbols", "bits", F.col("_g").isNotNull().alias("trusted")))
+    fold = F.pmod(F.xxhash64("text"), F.lit(ngrams.FOLDS))
+    # only the trusted texts are moved, once
+    trusted = x.join(good.hint("shuffle_hash"), x["id"] == good["_g"], "left_semi") if some else x
+    trusted = stored(trusted.select(fold.alias("rid"), "text"))
+    found = stored(ngrams.bits(x.select("rid", "text"), trusted))
+    head = x.select("rid", "id", "lang", fold.alias("fold"))
+    head = head.join(good, head["id"] == good["_g"], "left").withColumn("trusted", F.col("_g").isNotNull() | F.lit(not some))
+    other = F.when(F.col("fold") == 0, F.col("b1")).otherwise(F.col("b0"))
+    scored = stored(
+        head.join(found, "rid", "left").select(
+            "id", "lang", "trusted", F.coalesce("n_words", F.lit(0)).alias("n_symbols"),
+            F.when(F.col("trusted"), other).otherwise((F.col("b0") + F.col("b1")) / 2).alias("bits"),
+        )
+    )
     mean = scored.agg(F.sum("bits") / F.greatest(F.sum("n_symbols"), F.lit(1))).first()[0] or 0.0
-    ppl = F.when(F.col("n_symbols") > 0, F.pow(F.lit(2.0), (F.col("bits") + PRIOR_SYMBOLS * mean) / (F.col("n_symbols") + PRIOR_SYMBOLS)))
+    ppl = F.when(F.col("n_symbols") > 0, F.pow(F.lit(2.0), (F.col("bits") + PRIOR_WORDS * mean) / (F.col("n_symbols") + 1 + PRIOR_WORDS)))
     scored = scored.withColumn("perplexity", ppl)
-    base = scored.where("trusted and perplexity is not null") if some else scored.where("perplexity is not null")
+    base = scored.where("trusted and perplexity is not null")
     bounds = {r.lang: r.t for r in base.groupBy("lang").agg(F.percentile_approx("perplexity", quantile, 10_000).alias("t")).collect()}  # a row per language
     every = base.agg(F.percentile_approx("perplexity", quantile, 10_000)).first()[0]
     rows = [(k, float(v)) for k, v in bounds.items() if k is not None]
