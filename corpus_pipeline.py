@@ -7,8 +7,8 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from dyadfactor.llm import packing, pii, simhash, spans, toxicity
-from dyadfactor.llm.common import stored, table
+from dyadfactor.llm import nearcopies, packing, pii, simhash, spans, toxicity
+from dyadfactor.llm.common import components, stored, table
 
 COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
 TOXIC_SCORE = 0.3
@@ -35,10 +35,15 @@ def _clean_rows(model):
 
 
 def drop_near_copies(spark, docs, sf_dir):
-    """One row of each SimHash class stays, the one with the smallest id; rows without an id stay."""
+    """One row of each class stays, the one with the smallest id; rows without an id stay.
+
+    Rows are in one class that links connect: SimHash fingerprints at most four bits apart, or
+    five-word shingle sets with a similarity of 0.8 or more.
+    """
     docs = docs.select(*COLUMNS)
-    found = simhash.near_duplicates(docs)
-    gone = found.where("id <> component").select(F.col("id").alias("doc_id")).distinct()
+    found = simhash.near_duplicates(docs).where("id <> component").select(F.col("id").alias("a"), F.col("component").alias("b"))
+    classes = components(found.unionByName(nearcopies.links(docs)))
+    gone = classes.where("node <> component").select(F.col("node").alias("doc_id")).distinct()
     once = docs.join(gone, "doc_id", "left_anti")
     known = once.where("doc_id is not null").dropDuplicates(["doc_id"])
     return known.unionByName(once.where("doc_id is null")).select(*COLUMNS)
