@@ -422,10 +422,14 @@ fr as (select dr.* from dr anti join a on a.i = dr.i and a.j = dr.j),
 neg as (select i, j from (select i, j, row_number() over (partition by i order by {unit_sql('i', 'j', 14)}, j) r from fr) where r <= {NEG}),
 cases as (select i, j, true is_holdout from held union all select i, j, false from neg semi join held using (i))"""
 
+#: Users of the published protocol; every evaluation query is registered with them too (``top_users_1000`` and so on).
+PUBLISHED_USERS = 1000
+_users = USERS
+
 
 def evaluation(s, d, fixture="term"):
     a = FIX[fixture][0](s, d).persist()
-    users = rc.top_rows(a, USERS).persist()
+    users = rc.top_rows(a, _users).persist()
     held = rc.holdout(a, users).persist()
     n = a.agg(F.max("j") + 1).first()[0]
     negative = rc.negatives(a, users, n, NEG, DRAWS)
@@ -568,6 +572,17 @@ def recommend_top(s, d):
     return rc.recommend(w, h, a, rc.top_rows(a, 20)).withColumn("score", F.round("score", 8))
 
 
+EVERY = 100
+
+
+@query("recommend_every_hundredth", f"{ONE_SQL}, u as (select distinct i from a where i % {EVERY} = 0), p as (select w1.i, h1.j, sum(w1.v * h1.v) score from w1 semi join u using (i) join h1 using (f) group by all), q as (select p.* from p anti join a on a.i = p.i and a.j = p.j) select cast(i as bigint) i, cast(j as bigint) j, round(score, 8) score, rank from (select i, j, score, cast(row_number() over (partition by i order by score desc, j) as integer) rank from q) where rank <= 5")
+def recommend_every_hundredth(s, d):
+    """As ``recommend_top``, for a share of the rows that grows with the table."""
+    a, w, h = _one(s, d)
+    users = a.where(F.col("i") % EVERY == 0).select("i").distinct()
+    return rc.recommend(w, h, a, users).withColumn("score", F.round("score", 8))
+
+
 @query("related_sites")
 def related_sites(s, d):
     a, _, cols = dy.index_dyads(count_user_sites(s, d), "user_id", "host")
@@ -678,6 +693,29 @@ query("stream_dwell", "select user_id, count(*) events, min(ts) \"first\", max(t
 query("stream_sessions", "with g as (select user_id, ts, case when ts - lag(ts) over (partition by user_id order by ts) < interval 2 hours then 0 else 1 end b from events), t as (select user_id, ts, sum(b) over (partition by user_id order by ts) k from g) select user_id, min(ts) start, count(*) n from t group by user_id, k")(lambda s, d: plain_times(gr.replay(gr.sessions(_stream(s, d)))))
 
 
+def _published(name):
+    """Register evaluation query ``name`` with the published number of users."""
+    own = QUERIES[name]
+
+    def run(s, d):
+        global _users
+        _users = PUBLISHED_USERS
+        try:
+            return own(s, d)
+        finally:
+            _users = USERS
+
+    sql = ORACLE.get(name)
+    query(f"{name}_{PUBLISHED_USERS}", sql and sql.replace(f"order by n desc, i limit {USERS})", f"order by n desc, i limit {PUBLISHED_USERS})"))(run)
+
+
+for _name in (
+    "top_users", "holdout", "train_without_holdout", "negatives", "cases", "random_scores", "popularity_scores", "score_pairs", "holdout_rank",
+    "mean_rank_gaussian", "mean_rank_random", "mean_rank_popularity", "mean_rank_svd", "effectiveness_sweep", "svd_scores",
+):
+    _published(_name)
+
+
 def flagship(spark, sf_dir):
     """One Gaussian half-update of the item factors over all purchases."""
     return QUERIES["update_gaussian_h"](spark, sf_dir)
