@@ -230,22 +230,16 @@ def find(docs: DataFrame, id_col="doc_id", text_col="text", keep_text=False) ->
 def redact(docs: DataFrame, id_col="doc_id", text_col="text") -> DataFrame:
     """``docs`` with every found span replaced by its kind in brackets; null texts stay null, other columns are kept."""
     whole = docs.withColumn("_text", F.coalesce(F.col(text_col), F.lit(""))).withColumn("_th", F.xxhash64("_text"))
-    found = occurrences(with_base(whole.select(F.col(id_col).alias("id"), F.col("_text").alias("text"), F.col("_th").alias("th")), "text"))
-    found = stored(found)
-    _, tokens = learn(found)
-    new = found.where("not seed").join(tokens, "token").groupBy("id", "th").agg(F.collect_set("token").alias("_new"))
-    new = new.select(F.col("id").alias("_i"), F.col("th").alias("_h"), "_new")
-    x = whole.join(new, whole[id_col].eqNullSafe(new["_i"]) & (whole["_th"] == new["_h"]), "left").drop("_i", "_h", "_th")
-
-    def put(frame, pattern, text, when, tag, keep):
-        frame = _cut(frame, pattern, text, when)
-        swapped = F.transform("_m", lambda m: F.when(keep(m), F.lit(tag)).otherwise(m))
-        joined = F.concat(F.array_join(F.zip_with(swapped, F.slice(F.col("_p"), F.lit(1), F.size("_m")), lambda m, p: F.concat(p, m)), ""), F.element_at("_p", -1))
-        return frame.withColumn("_text", F.when(F.size("_m") > 0, F.translate(joined, JOINT + LOOSE_DOT, " .") if text == "_r" else joined).otherwise(F.col("_text"))).drop("_m", "_p", "_r")
-
-    x = put(x, TOKEN, "_text", F.size("_new") > 0, "[CONTEXT]", lambda m: F.array_contains("_new", m))
-    for kind in KINDS:
-        x = x.withColumn("_r", F.when(gate(F.col("_text"), kind), prepared(F.col("_text"), kind)))
-        x = put(x, PATTERN[kind], "_r", F.col("_r").isNotNull(), f"[{kind.upper()}]", _check(kind))
-    return x.withColumn(text_col, F.when(F.col(text_col).isNotNull(), F.col("_text"))).drop("_text", "_new")
-
+    spans = stored(find(docs, id_col, text_col).dropDuplicates(["id", "th"]))
+    tagged = [F.expr(f"transform({k}, x -> struct(x.s as s, x.e as e, '[{k.upper()}]' as tag))") for k in (*KINDS, "context")]
+    spans = spans.select(F.col("id").alias("_i"), F.col("th").alias("_h"), F.array_sort(F.concat(*tagged)).alias("_cut"))
+    x = whole.join(spans, whole[id_col].eqNullSafe(spans["_i"]) & (whole["_th"] == spans["_h"]), "left").drop("_i", "_h", "_th")
+
+    def put(state, cut):
+        out = F.concat(state["out"], F.substring("_text", state["at"] + 1, cut["s"] - state["at"]), cut["tag"])
+        return F.when(cut["s"] >= state["at"], F.struct(cut["e"].cast("int").alias("at"), out.alias("out"))).otherwise(F.struct(F.greatest(state["at"], cut["e"].cast("int")).alias("at"), state["out"].alias("out")))
+
+    start = F.struct(F.lit(0).alias("at"), F.lit("").alias("out"))
+    text = F.aggregate("_cut", start, put, lambda state: F.concat(state["out"], F.substring("_text", state["at"] + 1, F.length("_text"))))
+    text = F.when(F.size("_cut") > 0, text).otherwise(F.col("_text"))
+    return x.withColumn(text_col, F.when(F.col(text_col).isNotNull(), text)).drop("_text", "_cut")
