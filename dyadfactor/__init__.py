@@ -1,3 +1,12 @@
-"""Nonnegative factorisation of very large sparse dyadic data, written for Spark."""
+"""Nonnegative factorisation of very large dyadic data on Spark.
 
-__version__ = "0.1.0"
+Kernels that run in Python workers are pickled by value, so executors need no copy of the package.
+"""
+
+import sys
+
+from pyspark import cloudpickle
+
+__version__ = "0.2.0"
+
+cloudpickle.register_pickle_by_value(sys.modules[__name__])

@@ -92,3 +92,32 @@ def register_functions(spark: SparkSession) -> None:
         "vec_argmax(x array<double>) returns int": "cast(array_position(x, array_max(x)) - 1 as int)",
     }.items():
         spark.sql(f"create or replace temporary function {name} return {body}")
+    spark.udtf.register("words_of", words_of())
+
+
+def vec_sum():
+    """Grouped aggregate that adds vectors of any length; an ablation against ``kernels.vector_sums``."""
+    from typing import Any
+
+    import pandas as pd
+
+    def add(rows):
+        import numpy as np
+
+        return np.sum(np.stack(rows.to_numpy()), axis=0).tolist()
+
+    add.__annotations__ = {"rows": pd.Series, "return": Any}
+    return F.pandas_udf(add, "array<double>")
+
+
+def words_of():
+    """Table function for SQL: the plain lower-case words of a text, one row each."""
+
+    class Words:
+        def eval(self, text: str):
+            import re
+
+            for w in re.findall("[a-z]+", (text or "").lower()):
+                yield (w,)
+
+    return F.udtf(Words, returnType="word string")

@@ -13,7 +13,9 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from dyadfactor.functions.vectors import TINY, log_gamma, portable_unit, vec_dot
+from dyadfactor.plans import kernels as kn
 from dyadfactor.plans import layout
+from dyadfactor.plans.kernels import apply_small, column_sum, gram, times_matrix, vector_sums  # noqa: F401
 
 MAX_CELLS = 5_000_000
 
@@ -47,12 +49,18 @@ def sides(side: str) -> tuple[str, str, str, str]:
     return ("j", "h", "i", "w") if side == "H" else ("i", "w", "j", "h")
 
 
-def init_factor(ids: DataFrame, key: str, k: int, seed: int, name: str) -> DataFrame:
-    """(key, vector): positive start values that depend on id, position and seed only."""
+def init_factor(ids: DataFrame, key: str, k: int, seed: int, name: str, method: str = "portable") -> DataFrame:
+    """(key, vector): positive start values that depend on id, position and seed only.
+
+    ``method="portable"`` is a hash that any engine computes alike, ``"xxhash"`` Spark's own.
+    """
     if k < 1:
         raise ValueError("rank must be at least 1")
-    cells = [0.1 + portable_unit(key, F.lit(f), seed) for f in range(k)]
-    return ids.select(key).distinct().select(F.col(key).cast("long").alias(key), F.array(*cells).alias(name))
+    unit = {"portable": lambda f: portable_unit(key, f, seed), "xxhash": lambda f: F.shiftrightunsigned(F.xxhash64(key, f, F.lit(seed)), 11).cast("double") / float(1 << 53)}.get(method)
+    if unit is None:
+        raise ValueError("method is 'portable' or 'xxhash'")
+    positions = F.sequence(F.lit(0), F.lit(k - 1))
+    return ids.select(F.col(key).cast("long").alias(key)).distinct().select(key, F.transform(positions, lambda f: 0.1 + unit(f)).alias(name))
 
 
 def start(a: DataFrame, k: int) -> tuple[DataFrame, DataFrame]:
@@ -66,70 +74,50 @@ def rank_of(factor: DataFrame, name: str) -> int:
     return row[0]
 
 
-def vector_sums(frame: DataFrame, key: str, vector: str, k: int, name: str) -> DataFrame:
-    """Sum of vectors by key: k partial and final sums in one hash aggregate."""
-    cells = [F.sum(F.col(vector)[f]).alias(f"_{f}") for f in range(k)]
-    return frame.groupBy(key).agg(*cells).select(key, F.array(*[f"_{f}" for f in range(k)]).alias(name))
-
-
-def gram(factor: DataFrame, name: str, k: int) -> DataFrame:
-    """One row (c): the k x k matrix of inner products, row by row; half of it is summed, the rest mirrored."""
-    v = F.col(name)
-    sums = [F.sum(v[p] * v[q]).alias(f"_{p}_{q}") for p in range(k) for q in range(p, k)]
-    cells = [F.col(f"_{min(p, q)}_{max(p, q)}") for p in range(k) for q in range(k)]
-    return factor.agg(*sums).select(F.array(*[F.coalesce(c, F.lit(0.0)) for c in cells]).alias("c"))
-
-
-def column_sum(factor: DataFrame, name: str, k: int) -> DataFrame:
-    """One row (s): component sums."""
-    return factor.agg(*[F.sum(F.col(name)[f]).alias(f"_{f}") for f in range(k)]).select(
-        F.array(*[F.coalesce(F.col(f"_{f}"), F.lit(0.0)) for f in range(k)]).alias("s")
-    )
-
-
-def times_small(c, v, k: int) -> Column:
-    """Product of the small k x k matrix with a vector."""
-    c, v = F.col(c), F.col(v)
-    return F.array(*[sum((c[p * k + q] * v[q] for q in range(k)), F.lit(0.0)) for p in range(k)])
-
-
-def apply_small(c: DataFrame, factor: DataFrame, name: str, k: int, out: str = "y") -> DataFrame:
-    """The factor with the small product added; the k x k row goes to every task."""
-    return factor.crossJoin(F.broadcast(c)).withColumn(out, times_small("c", name, k)).drop("c")
-
-
 def reconstruct() -> Column:
     return F.greatest(vec_dot("w", "h"), F.lit(TINY))
 
 
 def ratio_cells(a: DataFrame, w: DataFrame, h: DataFrame, power: int = 1) -> DataFrame:
     """Observed cells with both vectors, the reconstruction r, and a / r**power."""
-    both = a.join(w, "i").join(h, "j").withColumn("r", reconstruct())
+    both = a.drop("salt").join(plain(w), "i").join(plain(h), "j").withColumn("r", reconstruct())
     return both.withColumn("q", F.col("a") / F.pow("r", F.lit(float(power))))
 
 
-def numerator(a, w, h, side, model, k, plan="shuffle", fuse=True) -> DataFrame:
-    """(key, x): the numerator of one half-update."""
-    own, _, other, vec = sides(side)
-    factor = w if side == "H" else h
+def half_sums(a, w, h, side, model, k, plan="shuffle", fuse=True) -> DataFrame:
+    """(key, x), for the Exponential model (key, x, y), of one half-update by the named plan.
+
+    Cells of the Poisson and Exponential models need both factors.  ``broadcast``, ``grid`` and the
+    joins attach both and add up at once; the other plans, and ``fuse=False``, first make the
+    ratios and then run the product over them.
+    """
+    layout.check_plan(plan)
+    own, mine, other, vec = sides(side)
+    factor, own_factor = (w, h) if side == "H" else (h, w)
     if model.name == "gaussian":
         return layout.product(a, factor, own, other, vec, k, plan)
-    power = 1 if model.name == "poisson" else 2
-    cells = ratio_cells(a, w, h, power)
-    if not fuse:  # ablation: send the ratios out and attach the vectors once more
-        return layout.product(cells.select("i", "j", F.col("q").alias("a")), factor, own, other, vec, k, "shuffle")
-    scaled = cells.select(own, F.transform(vec, lambda x: x * F.col("q")).alias("x"))
-    return vector_sums(scaled, own, "x", k, "x")
+    if plan in ("long", "factor_major", "block") or not fuse:
+        cells = ratio_cells(a, w, h, 1 if model.name == "poisson" else 2)
+        plan = plan if plan in ("long", "factor_major", "block") else "shuffle"
+        x = layout.product(cells.select("i", "j", F.col("q").alias("a")), factor, own, other, vec, k, plan)
+        if model.name == "poisson":
+            return x
+        y = layout.product(cells.select("i", "j", (1 / F.col("r")).alias("a")), factor, own, other, vec, k, plan)
+        return x.join(y.withColumnRenamed("x", "y"), own)
+    if plan == "grid":
+        return layout.grid_sums(a, factor, own_factor, own, other, vec, mine, model.name, k)
+    cells = layout.attached(layout.attached(a, factor, other, k, plan).drop("salt"), plain(own_factor), own, k, "broadcast" if plan == "broadcast" else "shuffle")
+    return kn.cell_sums(cells, own, vec, mine, model.name, k)
 
 
-def exponential_parts(a, w, h, side, k) -> DataFrame:
-    """(key, x, y): numerator and observed denominator from one aggregation of 2k sums."""
-    own, _, _, vec = sides(side)
-    cells = ratio_cells(a, w, h, 2)
-    v = F.col(vec)
-    sums = [F.sum(v[f] * F.col("q")).alias(f"x{f}") for f in range(k)] + [F.sum(v[f] / F.col("r")).alias(f"y{f}") for f in range(k)]
-    pick = lambda p: F.array(*[F.col(f"{p}{f}") for f in range(k)])
-    return cells.groupBy(own).agg(*sums).select(own, pick("x").alias("x"), pick("y").alias("y"))
+def numerator(a, w, h, side, model, k, plan="shuffle", fuse=True) -> DataFrame:
+    """(key, x): the numerator of one half-update."""
+    return half_sums(a, w, h, side, model, k, plan, fuse).select(sides(side)[0], "x")
+
+
+def exponential_parts(a, w, h, side, k, plan="shuffle", fuse=True) -> DataFrame:
+    """(key, x, y): numerator and observed denominator from one aggregation."""
+    return half_sums(a, w, h, side, MODELS["exponential"], k, plan, fuse)
 
 
 def dense_denominator(w, h, side, k, max_cells=MAX_CELLS) -> DataFrame:
@@ -161,15 +149,31 @@ def multiply_ratio(factor, name, own, parts, k, eps=TINY, damping=1.0) -> DataFr
     return both.select(own, F.zip_with(name, ratio, lambda a, r: a * r).alias(name))
 
 
+def plain(factor: DataFrame) -> DataFrame:
+    """A factor without the copies that a placement makes of hot vectors."""
+    return factor.where("salt = 0").drop("salt") if "salt" in factor.columns else factor
+
+
+def auto_plan(a, w, h, side, model, k) -> str:
+    m, n = (w.count(), h.count()) if side == "H" else (h.count(), w.count())
+    plan = layout.choose(m, n, a.count(), k, int(a.sparkSession.conf.get("spark.sql.shuffle.partitions")), model.name)
+    return "shuffle" if plan == "colocated" else plan  # nothing is placed yet
+
+
 def update(a, w, h, side, model, k, plan="shuffle", fuse=True) -> DataFrame:
-    """The updated factor of one side."""
+    """The updated factor of one side.
+
+    ``plan="auto"`` counts A and both factors and takes the plan that ``layout.choose`` names.
+    """
     own, name, _, vec = sides(side)
-    factor, other = (h, w) if side == "H" else (w, h)
+    if plan == "auto":
+        plan = auto_plan(a, w, h, side, model, k)
+    factor, other = [plain(x) for x in ((h, w) if side == "H" else (w, h))]
     if model.name == "exponential":
         if model.support == "all":
-            parts = numerator(a, w, h, side, model, k).join(dense_denominator(w, h, side, k), own, "full")
+            parts = numerator(a, w, h, side, model, k, plan, fuse).join(dense_denominator(w, h, side, k), own, "full")
         else:
-            parts = exponential_parts(a, w, h, side, k)
+            parts = exponential_parts(a, w, h, side, k, plan, fuse)
         return multiply_ratio(factor, name, own, parts, k, damping=model.damping)
     x = numerator(a, w, h, side, model, k, plan, fuse)
     if model.name == "poisson":
@@ -207,9 +211,14 @@ def additive_step(a, w, h, side, k, step: float | str = 0.01, floor=TINY) -> Dat
     return both.select(own, F.zip_with(name, move, lambda v, d: F.greatest(v + d, F.lit(floor))).alias(name))
 
 
-def loss(a, w, h, model, k) -> DataFrame:
-    """One row (loss); the dense sums come from small matrices, never from the reconstruction."""
-    cells = a.join(w, "i").join(h, "j").withColumn("r", reconstruct())
+def loss(a, w, h, model, k, max_cells=MAX_CELLS) -> DataFrame:
+    """One row (loss); the dense sums come from small matrices, never from the reconstruction.
+
+    The Exponential loss is that of the model's support: observed cells, or (small matrices only)
+    all cells, where an unobserved one adds the logarithm of its reconstruction.
+    """
+    w, h = plain(w), plain(h)
+    cells = a.drop("salt").join(w, "i").join(h, "j").withColumn("r", reconstruct())
     if model.name == "gaussian":
         seen = cells.agg(F.sum(F.col("a") * F.col("a") - 2 * F.col("a") * F.col("r")).alias("s"))
         small = gram(w, "w", k).crossJoin(gram(h, "h", k).withColumnRenamed("c", "d"))
@@ -218,6 +227,12 @@ def loss(a, w, h, model, k) -> DataFrame:
         seen = cells.agg(F.sum(F.col("a") * F.log("r")).alias("s"))
         small = column_sum(w, "w", k).withColumnRenamed("s", "c").crossJoin(column_sum(h, "h", k).withColumnRenamed("s", "d"))
         return seen.crossJoin(small).select((vec_dot("c", "d") - F.coalesce("s", F.lit(0.0))).alias("loss"))
+    if model.support == "all":
+        if w.count() * h.count() > max_cells:
+            raise ValueError("too many cells for the loss over all cells; use the observed support")
+        every = w.crossJoin(h).withColumn("r", reconstruct()).agg(F.sum(F.log("r")).alias("l"))
+        seen = cells.agg(F.coalesce(F.sum(F.col("a") / F.col("r")), F.lit(0.0)).alias("s"))
+        return seen.crossJoin(every).select((F.col("s") + F.col("l")).alias("loss"))
     return cells.agg(F.coalesce(F.sum(F.log("r") + F.col("a") / F.col("r")), F.lit(0.0)).alias("loss"))
 
 

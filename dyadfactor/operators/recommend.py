@@ -10,35 +10,39 @@ from dyadfactor.functions.vectors import portable_unit, vec_argmax, vec_dot
 from dyadfactor.operators import factor as fc
 from dyadfactor.operators.fit import unit_rows
 from dyadfactor.plans import layout
+from dyadfactor.sources.dyads import walk
 
 
-def svd_fit(a: DataFrame, k: int, power_iters: int = 4, seed: int = 5):
-    """(U(i, w), S, V(j, h)) of the truncated SVD by subspace iteration; only k x k matrices reach the driver."""
+def svd_fit(a: DataFrame, k: int, power_iters: int = 4, seed: int = 5, plan: str = "broadcast"):
+    """(U(i, w), S, V(j, h)) of the truncated SVD by subspace iteration; only k x k matrices reach the driver.
+
+    ``broadcast`` copies a factor within its bound and shuffles beyond it.
+    """
     import numpy as np
 
     def orthonormal(frame, key, name):
+        frame = layout.written(frame)
         c = np.array(fc.gram(frame, name, k).first()[0]).reshape(k, k)
         values, vectors = np.linalg.eigh(c)
-        turn = vectors / np.sqrt(np.maximum(values, 1e-300))
-        return rotate(frame, key, name, turn)
+        return rotate(frame, name, vectors / np.sqrt(np.maximum(values, 1e-300)))
 
-    def rotate(frame, key, name, turn):
-        v = F.col(name)
-        cells = [sum((v[p] * float(turn[p, q]) for p in range(k)), F.lit(0.0)) for q in range(k)]
-        return layout.written(frame.select(key, F.array(*cells).alias(name)))
+    def rotate(frame, name, turn):
+        out = layout.written(fc.times_matrix(frame, name, turn, name))
+        layout.discard(frame)
+        return out
 
     cells = [portable_unit("j", F.lit(f), seed) - 0.5 for f in range(k)]
     v = orthonormal(a.select("j").distinct().select(F.col("j").cast("long").alias("j"), F.array(*cells).alias("h")), "j", "h")
     for _ in range(power_iters):
-        u = orthonormal(layout.product(a, v, "i", "j", "h", k).withColumnRenamed("x", "w"), "i", "w")
-        v = orthonormal(layout.product(a, u, "j", "i", "w", k).withColumnRenamed("x", "h"), "j", "h")
-    av = layout.written(layout.product(a, v, "i", "j", "h", k).withColumnRenamed("x", "w"))
+        u = orthonormal(layout.product(a, v, "i", "j", "h", k, plan).withColumnRenamed("x", "w"), "i", "w")
+        v = orthonormal(layout.product(a, u, "j", "i", "w", k, plan).withColumnRenamed("x", "h"), "j", "h")
+    av = layout.written(layout.product(a, v, "i", "j", "h", k, plan).withColumnRenamed("x", "w"))
     c = np.array(fc.gram(av, "w", k).first()[0]).reshape(k, k)
     values, vectors = np.linalg.eigh(c)
     order = np.argsort(-values)
     s = np.sqrt(np.maximum(values[order], 0.0))
-    u = rotate(av, "i", "w", vectors[:, order] / np.maximum(s, 1e-300))
-    return u, s.tolist(), rotate(v, "j", "h", vectors[:, order])
+    u = rotate(av, "w", vectors[:, order] / np.maximum(s, 1e-300))
+    return u, s.tolist(), rotate(v, "h", vectors[:, order])
 
 
 def svd_factors(a, k, power_iters=4):
@@ -78,12 +82,19 @@ def train_without(a: DataFrame, held: DataFrame) -> DataFrame:
     return a.join(held, ["i", "j"], "left_anti")
 
 
-def negatives(a: DataFrame, users: DataFrame, columns: int, c: int = 99, draws: int = 400, seed: int = 13) -> DataFrame:
-    """(i, j): up to ``c`` columns a user lacks, from hashed draws; never all users times all columns."""
-    d = users.select("i", F.explode(F.sequence(F.lit(0), F.lit(draws - 1))).alias("d"))
-    d = d.select("i", F.floor(portable_unit("i", "d", seed) * columns).cast("long").alias("j")).distinct()
+def negatives(a: DataFrame, users: DataFrame, columns: int, c: int = 99, seed: int = 13) -> DataFrame:
+    """(i, j): exactly ``c`` columns a user lacks (all of them if there are fewer).
+
+    Every user walks over the columns from a hashed start by a hashed prime step, which meets no
+    column twice; as many steps as the user has columns, and ``c`` more, hold enough free ones.
+    ``users`` carries that number as ``n``, as ``top_rows`` gives it.
+    """
+    first, step = walk("i", seed, columns)
+    steps = F.sequence(F.lit(0).cast("long"), F.least(F.lit(columns), F.col("n") + c) - 1)
+    d = users.select("i", first.alias("s"), step.alias("t"), F.explode(steps).alias("d"))
+    d = d.select("i", "d", F.pmod(F.col("s") + F.col("d") * F.col("t"), F.lit(columns)).alias("j"))
     free = d.join(a.select("i", "j"), ["i", "j"], "left_anti")
-    w = Window.partitionBy("i").orderBy(portable_unit("i", "j", seed + 1), "j")
+    w = Window.partitionBy("i").orderBy("d")
     return free.withColumn("r", F.row_number().over(w)).where(F.col("r") <= c).select("i", "j")
 
 

@@ -2,24 +2,35 @@
 
 from __future__ import annotations
 
+import math
 import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from dyadfactor.plans import kernels as kn
+
 #: A factor of at most so many bytes may be copied to every task.
 BROADCAST_BYTES = 64 << 20
+#: Cells that an average block of the grid plan holds.
+BLOCK_CELLS = 500_000
 
 
 def folder(spark: SparkSession) -> str:
-    """The folder the cluster shares for checkpoints; a temporary one where none is named (tests)."""
+    """The folder the cluster shares for checkpoints.
+
+    Only a session on one machine that names none gets a temporary one; a cluster without a
+    shared folder is an error, since executors would not see each other's files.
+    """
     named = spark.conf.get("spark.checkpoint.dir", None)
     if named:
         return named
     have = spark.sparkContext._jsc.sc().getCheckpointDir()
     if have.isDefined():
         return have.get()
+    if not spark.sparkContext.master.startswith("local"):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that driver and executors share")
     made = tempfile.mkdtemp(prefix="dyadfactor-")
     spark.sparkContext.setCheckpointDir(made)
     return made
@@ -31,24 +42,70 @@ def written(frame: DataFrame) -> DataFrame:
     path = f"{folder(spark)}/factor-{uuid.uuid4().hex}"
     schema = frame.schema
     frame.write.parquet(path)
-    return spark.read.schema(schema).parquet(path)
+    out = spark.read.schema(schema).parquet(path)
+    out.scratch_path = path
+    return out
+
+
+def discard(*frames: DataFrame) -> None:
+    """Delete the tables behind frames that ``written`` gave; others are left alone."""
+    for frame in frames:
+        path = getattr(frame, "scratch_path", None)
+        if path:
+            hadoop = frame.sparkSession.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+            hadoop.getFileSystem(frame.sparkSession.sparkContext._jsc.hadoopConfiguration()).delete(hadoop, True)
+
+
+def hot_keys(a: DataFrame, key: str, partitions: int) -> list[int]:
+    """Ids that hold more cells than an even partition would: fewer than ``partitions`` of them."""
+    sizes = a.groupBy(key).agg(F.count("*").alias("n"))
+    most = a.count() / partitions
+    return sorted(r[0] for r in sizes.where(F.col("n") > most).select(key).collect())
+
+
+def _salt(key: str, hot: list[int], value):
+    return F.when(F.col(key).isin(hot), value).otherwise(F.lit(0))
+
+
+class Placed:
+    """A by row and by column, cached; hot rows and columns are spread over salts."""
+
+    def __init__(self, a: DataFrame, partitions: int):
+        self.partitions = partitions
+        self.hot = {key: hot_keys(a, key, partitions) for key in ("i", "j")}
+        self.by = {}
+        for key, far in (("i", "j"), ("j", "i")):
+            dealt = [key]
+            cells = a
+            if self.hot[key]:
+                cells = a.withColumn("salt", _salt(key, self.hot[key], F.pmod(F.xxhash64(far), F.lit(partitions)).cast("int")))
+                dealt = [key, "salt"]
+            self.by[key] = cells.repartition(partitions, *dealt).persist()
+
+    def factor(self, factor: DataFrame, key: str) -> DataFrame:
+        """A factor dealt like A, hot vectors once for every salt."""
+        if not self.hot[key]:
+            return place(factor, key, self.partitions)
+        salts = F.sequence(F.lit(0), _salt(key, self.hot[key], F.lit(self.partitions - 1)))
+        return factor.withColumn("salt", F.explode(salts)).repartition(self.partitions, key, "salt").persist()
+
+    def free(self):
+        for x in self.by.values():
+            x.unpersist()
 
 
 def colocate(a: DataFrame, partitions: int) -> tuple[DataFrame, DataFrame]:
-    """Two cached copies of A, hash-partitioned by row and by column."""
-    return a.repartition(partitions, "i").persist(), a.repartition(partitions, "j").persist()
+    """Two cached copies of A, dealt by row and by column."""
+    placed = Placed(a, partitions)
+    return placed.by["i"], placed.by["j"]
 
 
 def place(factor: DataFrame, key: str, partitions: int) -> DataFrame:
+    """A factor dealt for ``colocate`` copies without hot keys."""
     return factor.repartition(partitions, key).persist()
 
 
-def _sums(frame, own, vec, k):
-    cells = [F.sum(F.col("a") * F.col(vec)[f]).alias(f"_{f}") for f in range(k)]
-    return frame.groupBy(own).agg(*cells).select(own, F.array(*[f"_{f}" for f in range(k)]).alias("x"))
-
-
-def _long(frame, own, other, vec, k, parts=None):
+def _long(frame, own, other, vec, k):
     cells = frame.select(own, "a", F.posexplode(vec).alias("f", "v")).groupBy(own, "f").agg(F.sum(F.col("a") * F.col("v")).alias("v"))
     ordered = F.transform(F.array_sort(F.collect_list(F.struct("f", "v"))), lambda x: x["v"])
     return cells.groupBy(own).agg(ordered.alias("x"))
@@ -63,30 +120,35 @@ def _factor_major(a, factor, own, other, vec, k):
     return sums.groupBy(own).agg(F.transform(F.array_sort(F.collect_list(F.struct("f", "v"))), lambda x: x["v"]).alias("x"))
 
 
-def _grid(a, factor, own, other, vec, k, rows=4, cols=4):
-    """Blocks of cells and the factor vectors each block needs meet once; a numpy kernel sums inside."""
-    cells = a.select(F.pmod(F.xxhash64(other), F.lit(rows)).alias("bi"), F.pmod(F.xxhash64(own), F.lit(cols)).alias("bj"), F.col(other).alias("o"), F.col(own).alias("k"), "a")
-    need = cells.select("bi", "bj", "o").distinct()
-    vectors = need.join(factor.select(F.col(other).alias("o"), F.col(vec).alias("v")), "o")
-    vectors = vectors.select(F.col("bi").alias("ci"), F.col("bj").alias("cj"), F.col("o").alias("of"), F.col("v").alias("v"))  # own names: both sides come from A
+def grid_shape(cells: int) -> int:
+    """Blocks along each side."""
+    return max(4, math.ceil(math.sqrt(cells / BLOCK_CELLS)))
 
-    def block(left, right):
-        import numpy as np
-        import pandas as pd
 
-        if not len(left) or not len(right):
-            return pd.DataFrame({"k": pd.Series(dtype="int64"), "x": pd.Series(dtype=object)})
-        v = np.stack(right["v"].to_numpy())
-        order = np.argsort(right["of"].to_numpy(), kind="stable")
-        at = order[np.searchsorted(right["of"].to_numpy()[order], left["o"].to_numpy())]
-        keys, place = np.unique(left["k"].to_numpy(), return_inverse=True)
-        out = np.zeros((len(keys), k))
-        np.add.at(out, place, v[at] * left["a"].to_numpy()[:, None])
-        return pd.DataFrame({"k": keys, "x": list(out)})
+def grid_sums(a, factor, mine, own, other, vec, my_vec, kind, k, side=None) -> DataFrame:
+    """(own, x[, y]): blocks of cells and the vectors each block needs meet once; partial sums come out.
+
+    Cells are dealt by hashes of both ids, so a hot row or column is spread over a side's worth of blocks.
+    """
+    side = side or grid_shape(a.count())
+    cells = a.select(F.pmod(F.xxhash64(other), F.lit(side)).alias("bi"), F.pmod(F.xxhash64(own), F.lit(side)).alias("bj"), F.col(other).cast("long").alias("other"), F.col(own).cast("long").alias("own"), "a")
 
-    part = cells.groupBy("bi", "bj").cogroup(vectors.groupBy("ci", "cj")).applyInPandas(block, "k long, x array<double>")
-    sums = [F.sum(F.col("x")[f]).alias(f"_{f}") for f in range(k)]
-    return part.groupBy("k").agg(*sums).select(F.col("k").alias(own), F.array(*[f"_{f}" for f in range(k)]).alias("x"))
+    def needed(ids, frame, key, vector, number):
+        want = cells.select("bi", "bj", F.col(ids).alias("id")).distinct()
+        have = frame.select(F.col(key).cast("long").alias("id"), F.col(vector).alias("vec"))
+        return want.join(have, "id").select(F.col("bi").alias("ci"), F.col("bj").alias("cj"), F.lit(number).alias("side"), "id", "vec")
+
+    vectors = needed("other", factor, other, vec, 0)
+    if kind != "gaussian":
+        vectors = vectors.unionByName(needed("own", mine, own, my_vec, 1))
+    names = kn.parts_of(kind)
+    schema = "key long, " + ", ".join(f"{n} array<double>" for n in names)
+    part = cells.groupBy("bi", "bj").cogroup(vectors.groupBy("ci", "cj")).applyInArrow(kn.block_sums(kind, k, kind != "gaussian"), schema)
+    if len(names) == 1:
+        return kn.vector_sums(part, "key", "x", k, "x").withColumnRenamed("key", own)
+    both = part.select("key", F.concat("x", "y").alias("z"))
+    whole = kn.vector_sums(both, "key", "z", 2 * k, "z")
+    return whole.select(F.col("key").alias(own), F.slice("z", 1, k).alias("x"), F.slice("z", k + 1, k).alias("y"))
 
 
 def to_blocks(cells: DataFrame, row: str, col: str, value: str, size: int, row_block: str, col_block: str) -> DataFrame:
@@ -131,21 +193,41 @@ def _block(a, factor, own, other, vec, k, size=256):
 PLANS = ("shuffle", "broadcast", "colocated", "grid", "long", "factor_major", "block")
 
 
+def check_plan(plan: str) -> None:
+    if plan not in PLANS:
+        raise ValueError(f"plan is one of {PLANS}")
+
+
+def fits(factor: DataFrame, k: int) -> bool:
+    """Whether a factor is within the bound of what may be copied to every task."""
+    return factor.count() * (8 + 8 * k) <= BROADCAST_BYTES
+
+
+def attached(a, factor, key, k, plan) -> DataFrame:
+    """Cells with one side's vectors."""
+    if plan == "broadcast" and fits(factor, k):
+        return a.join(F.broadcast(factor), key)
+    if plan == "colocated":  # the caller has placed both sides, so the join needs no exchange
+        keys = [key, "salt"] if "salt" in a.columns and "salt" in factor.columns else key
+        return a.join(factor, keys)
+    return a.join(factor.hint("merge"), key)
+
+
 def product(a, factor, own, other, vec, k, plan="shuffle") -> DataFrame:
-    """(own, x): for each own key the sum of a times the other side's vector, by the named plan."""
-    if plan == "broadcast":
-        return _sums(a.join(F.broadcast(factor), other), own, vec, k)
-    if plan in ("shuffle", "colocated"):  # colocated: the caller has placed both sides, so the join needs no exchange
-        return _sums(a.join(factor.hint("merge") if plan == "shuffle" else factor, other), own, vec, k)
+    """(own, x): for each own key the sum of a times the other side's vector, by the named plan.
+
+    ``broadcast`` copies the factor only within its bound and is the shuffled join beyond it.
+    """
+    check_plan(plan)
     if plan == "long":
         return _long(a.join(factor, other), own, other, vec, k)
     if plan == "grid":
-        return _grid(a, factor, own, other, vec, k)
+        return grid_sums(a, factor, None, own, other, vec, None, "gaussian", k)
     if plan == "factor_major":
         return _factor_major(a, factor, own, other, vec, k)
     if plan == "block":
         return _block(a, factor, own, other, vec, k)
-    raise ValueError(f"plan is one of {PLANS}")
+    return kn.cell_sums(attached(a, factor, other, k, plan), own, vec, None, "gaussian", k)
 
 
 def stats(a: DataFrame) -> dict:
@@ -184,8 +266,14 @@ def max_parallelism(plan: str, m: int, n: int, k: int) -> int:
     return k if plan == "factor_major" else n
 
 
-def choose(m: int, n: int, nnz: int, k: int, p: int) -> str:
-    """The plan that moves fewest bytes, among those that hold at any size; broadcast only within its bound."""
+def choose(m: int, n: int, nnz: int, k: int, p: int, model: str = "gaussian") -> str:
+    """The plan that moves fewest bytes, among those that hold at any size; broadcast only within its bound.
+
+    ``m`` rows belong to the factor that is read, ``n`` to the one that is updated.  Models whose
+    cells need both factors go by blocks when the factors are too large to copy.
+    """
+    if model != "gaussian":
+        return "broadcast" if max(m, n) * (8 + 8 * k) <= BROADCAST_BYTES else "grid"
     if m * (8 + 8 * k) <= BROADCAST_BYTES:
         return "broadcast"
     moved = {q: sum(b for _, _, b, _ in cost_rows(m, n, nnz, k, p, q)) for q in ("colocated", "grid")}

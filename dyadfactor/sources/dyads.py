@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from dyadfactor.functions.vectors import portable_unit
-from dyadfactor.plans.layout import written
+from dyadfactor.plans.layout import discard, written
 
 WORD = "[a-z]+"
 
@@ -57,8 +57,9 @@ def index_dyads(dyads: DataFrame, row: str, col: str, value: str = "a") -> tuple
     """
     dyads = written(dyads)
     rows, cols = dense_ids(dyads, row, "i"), dense_ids(dyads, col, "j")
-    a = dyads.join(rows, row).join(cols, col).select("i", "j", F.col(value).cast("double").alias("a"))
-    return written(a), rows, cols
+    a = written(dyads.join(rows, row).join(cols, col).select("i", "j", F.col(value).cast("double").alias("a")))
+    discard(dyads)
+    return a, rows, cols
 
 
 def count_dyads(frame: DataFrame, row: str, col: str) -> DataFrame:
@@ -162,19 +163,30 @@ def period_dyads(frame: DataFrame, day: str, row: str, col: str, bounds: DataFra
     return x.groupBy("period", row, col).agg(F.count("*").cast("double").alias("a"))
 
 
+#: Primes above 2^31; a walk by one of them visits every column of a row once before it repeats.
+STEPS = (2147483659, 2147483693, 2147483713, 2147483743, 2147483777, 2147483783, 2147483813, 2147483857)
+
+
+def walk(key: str, seed: int, columns: int) -> tuple[Column, Column]:
+    """Hashed start and prime step of a row's walk over ``columns`` columns."""
+    first = F.floor(portable_unit(key, F.lit(0), seed) * columns).cast("long")
+    step = F.get(F.array(*[F.lit(s) for s in STEPS]), F.floor(portable_unit(key, F.lit(1), seed) * len(STEPS)).cast("int"))
+    return first, step
+
+
 def random_dyads(spark: SparkSession, m: int, n: int, density: float, seed: int = 7, values: str = "uniform", rank: int = 3) -> DataFrame:
-    """A random sparse matrix (i, j, a).
+    """A random sparse matrix (i, j, a) of the given density, by one rule at every size.
 
-    Small matrices draw every cell; large ones draw columns per row and drop repeats, so work
-    follows the nonzeros and not m times n.
+    Each row has n times the density cells (the fraction left over is drawn by hash); their columns
+    are a hashed walk without repeats.  Work follows the nonzeros, and nothing is shuffled.
     """
-    per_row = max(1, round(n * density))
-    if m * n <= 1 << 22:
-        cells = spark.range(m).withColumnRenamed("id", "i").select("i", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(n - 1).cast("long"))).alias("j"))
-        cells = cells.where(portable_unit("i", "j", seed) < density)
-    else:
-        draws = spark.range(m).withColumnRenamed("id", "i").select("i", F.explode(F.sequence(F.lit(1), F.lit(per_row))).alias("d"))
-        cells = draws.select("i", F.floor(portable_unit("i", "d", seed) * n).cast("long").alias("j")).distinct()
+    each = min(float(n), n * density)
+    most = int(each)
+    size = most + (portable_unit("i", F.lit(2), seed) < each - most).cast("long")
+    first, step = walk("i", seed, n)
+    rows = spark.range(m).withColumnRenamed("id", "i").select("i", first.alias("s"), step.alias("t"), size.alias("c")).where("c > 0")
+    cells = rows.select("i", "s", "t", F.explode(F.sequence(F.lit(0).cast("long"), F.col("c") - 1)).alias("d"))
+    cells = cells.select("i", F.pmod(F.col("s") + F.col("d") * F.col("t"), F.lit(n)).alias("j"))
     u = portable_unit("i", "j", seed + 1)
     if values == "uniform":
         a = 0.1 + u
@@ -187,3 +199,21 @@ def random_dyads(spark: SparkSession, m: int, n: int, density: float, seed: int
     else:
         raise ValueError("values: uniform, poisson, exponential or planted")
     return cells.select("i", "j", a.cast("double").alias("a"))
+
+
+def period_cells(frame: DataFrame, day: str, row: str, col: str, bounds: DataFrame) -> DataFrame:
+    """Counts in separate periods: ``bounds(period, since, until)``, joined by range."""
+    x = frame.join(F.broadcast(bounds), (F.col(day) >= F.col("since")) & (F.col(day) < F.col("until")))  # a handful of periods
+    return x.groupBy("period", row, col).agg(F.count("*").cast("double").alias("a"))
+
+
+def read_rates(spark: SparkSession, rows: int, per_second: int = 1000) -> DataFrame:
+    """A stream of random dyads for load tests: (timestamp, i, j, a) from the rate source."""
+    x = spark.readStream.format("rate").option("rowsPerSecond", per_second).load()
+    return x.select("timestamp", (F.col("value") % rows).alias("i"), F.pmod(F.xxhash64("value"), F.lit(rows)).alias("j"), F.lit(1.0).alias("a"))
+
+
+def write_bucketed(frame: DataFrame, name: str, key: str, buckets: int, path: str) -> DataFrame:
+    """A table bucketed and sorted by ``key`` at ``path``; joins and sums on the key then need no exchange."""
+    frame.write.mode("overwrite").bucketBy(buckets, key).sortBy(key).option("path", path).saveAsTable(name)
+    return frame.sparkSession.table(name)

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
+from dyadfactor import experiments as ex
 from dyadfactor.functions import vectors as vc
 from dyadfactor.operators import factor as fc
 from dyadfactor.operators import fit as ft
@@ -38,20 +39,59 @@ def raw_purchases(spark, d):
     return dy.purchases(table(spark, d, "orders"), table(spark, d, "lineitem"))
 
 
+_BUILT = {}
+
+
+def built(spark, d, name, make):
+    """An indexed matrix of the read-only tables in ``d``, written once in a session and read by every query after that."""
+    at = (spark.sparkContext.applicationId, d, name)
+    if at not in _BUILT:
+        _BUILT[at] = make()
+    return _BUILT[at]
+
+
 def purchases(spark, d):
-    return dy.index_dyads(raw_purchases(spark, d), "o_custkey", "l_partkey")[0]
+    return built(spark, d, "buy", lambda: dy.index_dyads(raw_purchases(spark, d), "o_custkey", "l_partkey")[0])
 
 
 def lifetimes(spark, d):
-    return dy.lifetimes(table(spark, d, "events"))
+    return built(spark, d, "life", lambda: layout.written(dy.lifetimes(table(spark, d, "events"))))
 
 
 def raw_terms(spark, d):
     return dy.doc_terms(table(spark, d, "documents"))
 
 
+def indexed_terms(spark, d):
+    """(A, rows(doc_id, i), columns(term, j))."""
+    return built(spark, d, "term", lambda: dy.index_dyads(raw_terms(spark, d), "doc_id", "term"))
+
+
 def terms(spark, d):
-    return dy.index_dyads(raw_terms(spark, d), "doc_id", "term")[0]
+    return indexed_terms(spark, d)[0]
+
+
+def quantities(spark, d):
+    return table(spark, d, "lineitem").groupBy(F.col("l_suppkey").alias("i"), F.col("l_partkey").alias("j")).agg(F.sum("l_quantity").alias("a"))
+
+
+def raw_suppliers(spark, d):
+    both = table(spark, d, "orders").join(table(spark, d, "lineitem"), F.col("o_orderkey") == F.col("l_orderkey"))
+    return dy.count_dyads(both, "o_custkey", "l_suppkey")
+
+
+def suppliers(spark, d):
+    return built(spark, d, "supp", lambda: layout.written(raw_suppliers(spark, d).select(F.col("o_custkey").alias("i"), F.col("l_suppkey").alias("j"), "a")))
+
+
+def signed(spark, d):
+    return built(spark, d, "signed", lambda: layout.written(dy.signed_parts(table(spark, d, "embeddings"))))
+
+
+def prepare(spark, d):
+    """Build every fixture; benchmarks do so before their clock starts."""
+    for make, _ in FIX.values():
+        make(spark, d).count()
 
 
 def unit_sql(a, b, seed):
@@ -69,14 +109,22 @@ cnt as (select doc_id, term, cast(count(*) as double) a from tok group by all),
 often as (select term from cnt group by term having count(*) >= 5),
 term as (select doc_id, term, a from cnt semi join often using (term))"""
 TERM = f"{RAW_TERM}, a as (select dense_rank() over (order by doc_id) - 1 i, dense_rank() over (order by term) - 1 j, a from term)"
-FIX = {"buy": (purchases, BUY), "life": (lifetimes, LIFE), "term": (terms, TERM)}
+QUANTITY = "a as (select l_suppkey i, l_partkey j, sum(l_quantity) a from lineitem group by all)"
+SUPPLIER = "a as (select o_custkey i, l_suppkey j, cast(count(*) as double) a from orders join lineitem on o_orderkey = l_orderkey group by all)"
+SIGNED = "e as (select vec_id i, unnest(embedding)::double x, generate_subscripts(embedding, 1) - 1 p, len(embedding) d from embeddings), a as (select i, cast(case when x > 0 then p else p + d end as bigint) j, abs(x) a from e where x <> 0)"
+FIX = {"buy": (purchases, BUY), "life": (lifetimes, LIFE), "term": (terms, TERM), "quantity": (quantities, QUANTITY), "supp": (suppliers, SUPPLIER), "signed": (signed, SIGNED)}
+
+
+def walk_sql(key, seed, columns):
+    steps = ", ".join(map(str, dy.STEPS))
+    return f"cast(floor({unit_sql(key, '0', seed)} * {columns}) as bigint)", f"([{steps}])[cast(floor({unit_sql(key, '1', seed)} * {len(dy.STEPS)}) as integer) + 1]"
 
 
 def start_sql(k=K):
     f = f"(select cast(range as integer) f from range({k}))"
     return (
-        f"w0 as (select i, f, 0.1 + {unit_sql('i', 'f', 1)} v from (select distinct cast(i as bigint) i from a), {f}),\n"
-        f"h0 as (select j, f, 0.1 + {unit_sql('j', 'f', 2)} v from (select distinct cast(j as bigint) j from a), {f})"
+        f"w0 as materialized (select i, f, 0.1 + {unit_sql('i', 'f', 1)} v from (select distinct cast(i as bigint) i from a), {f}),\n"
+        f"h0 as materialized (select j, f, 0.1 + {unit_sql('j', 'f', 2)} v from (select distinct cast(j as bigint) j from a), {f})"
     )
 
 
@@ -93,12 +141,12 @@ def parts_sql(model, side, w, h, tag, extra=None):
     own, other, factor, opp = sides_sql(side, w, h)
     if model == "gaussian":
         l1, mu = (extra or {}).get("l1", 0), (extra or {}).get("mu", 0)
-        y = f"g{tag} as (select p.f p, q.f q, sum(p.v * q.v) c from {opp} p join {opp} q using ({other}) group by all)"
-        x = f"x{tag} as (select a.{own}, t.f, sum(a.a * t.v) x from a join {opp} t on a.{other} = t.{other} group by all)"
-        yy = f"y{tag} as (select t.{own}, g.p f, sum(g.c * t.v) y from {factor} t join g{tag} g on g.q = t.f group by all)"
+        y = f"g{tag} as materialized (select p.f p, q.f q, sum(p.v * q.v) c from {opp} p join {opp} q using ({other}) group by all)"
+        x = f"x{tag} as materialized (select a.{own}, t.f, sum(a.a * t.v) x from a join {opp} t on a.{other} = t.{other} group by all)"
+        yy = f"y{tag} as materialized (select t.{own}, g.p f, sum(g.c * t.v) y from {factor} t join g{tag} g on g.q = t.f group by all)"
         if not mu:
             return f"{y},\n{x},\n{yy},\nn{tag} as (select y.{own}, y.f, coalesce(x, 0) x, y + {l1} y from y{tag} y left join x{tag} x on x.{own} = y.{own} and x.f = y.f)"
-        z = f"s{tag} as (select p.f p, q.f q, sum(p.v * q.v) c from {factor} p join {factor} q using ({own}) group by all),\nz{tag} as (select t.{own}, s.p f, sum(s.c * t.v) z from {factor} t join s{tag} s on s.q = t.f group by all)"
+        z = f"s{tag} as materialized (select p.f p, q.f q, sum(p.v * q.v) c from {factor} p join {factor} q using ({own}) group by all),\nz{tag} as materialized (select t.{own}, s.p f, sum(s.c * t.v) z from {factor} t join s{tag} s on s.q = t.f group by all)"
         return f"{y},\n{x},\n{yy},\n{z},\nn{tag} as (select y.{own}, y.f, coalesce(x, 0) + {mu} * t.v x, y + {mu} * z y from y{tag} y join z{tag} z on z.{own} = y.{own} and z.f = y.f join {factor} t on t.{own} = y.{own} and t.f = y.f left join x{tag} x on x.{own} = y.{own} and x.f = y.f)"
     cells = cells_sql(f"r{tag}", w, h)
     q = "c.a / c.r" if model == "poisson" else "c.a / (c.r * c.r)"
@@ -112,7 +160,7 @@ def update_sql(model, side, w, h, tag, out, extra=None):
     own, _, factor, _ = sides_sql(side, w, h)
     power = (extra or {}).get("damping", 1)
     ratio = f"n.x / greatest(n.y, 1e-12)" if power == 1 else f"pow(n.x / greatest(n.y, 1e-12), {power})"
-    return f"{parts_sql(model, side, w, h, tag, extra)},\n{out} as (select t.{own}, t.f, t.v * {ratio} v from {factor} t join n{tag} n on n.{own} = t.{own} and n.f = t.f)"
+    return f"{parts_sql(model, side, w, h, tag, extra)},\n{out} as materialized (select t.{own}, t.f, t.v * {ratio} v from {factor} t join n{tag} n on n.{own} = t.{own} and n.f = t.f)"
 
 
 def long(frame, key, name, digits=9):
@@ -120,13 +168,13 @@ def long(frame, key, name, digits=9):
     return x.select(key, F.col("f").cast("int").alias("f"), F.round("v", digits).alias("v"))
 
 
-def long_sql(fix, ctes, name, key, digits=9, value="v"):
-    return f"with {fix},\n{start_sql()},\n{ctes}\nselect cast({key} as bigint) {key}, cast(f as integer) f, round({value}, {digits}) v from {name}"
+def long_sql(fix, ctes, name, key, digits=9, value="v", k=K):
+    return f"with {fix},\n{start_sql(k)},\n{ctes}\nselect cast({key} as bigint) {key}, cast(f as integer) f, round({value}, {digits}) v from {name}"
 
 
-def begin(fixture, spark, d):
-    a = FIX[fixture][0](spark, d).persist()
-    return (a, *fc.start(a, K))
+def begin(fixture, spark, d, k=K):
+    a = FIX[fixture][0](spark, d)
+    return (a, *fc.start(a, k))
 
 
 HOME = {"gaussian": "buy", "poisson": "buy", "exponential": "life"}
@@ -217,9 +265,12 @@ def embedding_split(s, d):
     return dy.signed_parts(table(s, d, "embeddings"))
 
 
-def _cells_random(value):
-    grid = "(select range i from range(64)), (select range j from range(48))"
-    return f"select i, j, cast({value} as double) a from {grid} where {unit_sql('i', 'j', 7)} < 0.1"
+def _cells_random(value, m=64, n=48, density=0.1):
+    each = n * density
+    first, step = walk_sql("i", 7, n)
+    size = f"{int(each)} + cast({unit_sql('i', '2', 7)} < {each - int(each)!r} as integer)"
+    cells = f"select i, (s + d * t) % {n} j from (select i, {first} s, {step} t, unnest(range({size})) d from (select range i from range({m})))"
+    return f"select cast(i as bigint) i, cast(j as bigint) j, cast({value} as double) a from ({cells})"
 
 
 _U8 = unit_sql("i", "j", 8)
@@ -252,11 +303,15 @@ for _model, _fx in HOME.items():
             a, w, h = begin(fx, s, d)
             return long(fc.update(a, w, h, side, fc.MODELS[model], K), own, vec)
 
+        def _upd32(s, d, model=_model, fx=_fx, side=_side, own=_own, vec=_vec):
+            return long(fc.update(*begin(fx, s, d, 32), side, fc.MODELS[model], 32), own, vec, 7)
+
+        query(f"update_{_model}_{_side.lower()}_rank32", long_sql(FIX[_fx][1], update_sql(_model, _side, "w0", "h0", "1", "o"), "o", _own, 7, k=32))(_upd32)
         query(f"numerator_{_model}_{_side.lower()}", long_sql(FIX[_fx][1], parts_sql(_model, _side, "w0", "h0", "1"), "x1", _own, 6, "x"))(_num)
         query(f"update_{_model}_{_side.lower()}", long_sql(FIX[_fx][1], update_sql(_model, _side, "w0", "h0", "1", "o"), "o", _own))(_upd)
 
     def _iter(s, d, model=_model, fx=_fx):
-        a = FIX[fx][0](s, d).persist()
+        a = FIX[fx][0](s, d)
         return long(ft.iterate(a, K, fc.MODELS[model], 2)[0], "i", "w", 8)
 
     _steps = ",\n".join([update_sql(_model, "H", "w0", "h0", "1", "h1"), update_sql(_model, "W", "w0", "h1", "2", "w1"), update_sql(_model, "H", "w1", "h1", "3", "h2"), update_sql(_model, "W", "w1", "h2", "4", "w2")])
@@ -288,17 +343,62 @@ for _model, _fx in HOME.items():
     query(f"log_likelihood_{_model}", f"with {FIX[_fx][1]},\n{start_sql()},\n{cells_sql('r9', 'w0', 'h0')}\nselect round(sum({_like}), 3) log_likelihood from r9")(_ll)
 
     def _history(s, d, model=_model, fx=_fx):
-        losses = ft.fit(FIX[fx][0](s, d).persist(), K, fc.MODELS[model], 4, history=True)[2]
-        return mt.loss_change(s.createDataFrame([(int(t), float(x)) for t, x in losses], "iteration int, loss double"))
-
-    query(f"loss_history_{_model}")(_history)
+        losses = ft.fit(FIX[fx][0](s, d), K, fc.MODELS[model], 2, history=True)[2]
+        x = mt.loss_change(s.createDataFrame([(int(t), float(v)) for t, v in losses], "iteration int, loss double"))
+        return x.select("iteration", *[F.round(c, 3).alias(c) for c in ("loss", "change", "smooth")])
+
+    def _loss_at(w, h, t, model=_model):
+        r = f"r{t}9"
+        grams = f"gw{t} as (select p.f p, q.f q, sum(p.v * q.v) c from {w} p join {w} q using (i) group by all), gh{t} as (select p.f p, q.f q, sum(p.v * q.v) c from {h} p join {h} q using (j) group by all)"
+        body = {
+            "gaussian": f"select (select sum(a * a - 2 * a * r) from {r}) + (select sum(p.c * q.c) from gw{t} p join gh{t} q using (p, q))",
+            "poisson": f"select (select sum(s.v * t.v) from (select f, sum(v) v from {w} group by f) s join (select f, sum(v) v from {h} group by f) t using (f)) - (select sum(a * ln(r)) from {r})",
+            "exponential": f"select (select sum(ln(r) + a / r) from {r})",
+        }[model]
+        return f"{cells_sql(r, w, h)}, {grams}, l{t} as ({body} loss)"
+
+    _change = "select iteration, round(loss, 3) loss, round(loss - lag(loss) over (order by iteration), 3) \"change\", round(avg(loss) over (order by iteration rows 2 preceding), 3) smooth from hist"
+    _hist_sql = f"with {FIX[_fx][1]},\n{start_sql()},\n{_steps},\n{_loss_at('w1', 'h1', 1)},\n{_loss_at('w2', 'h2', 2)},\nhist as (select 1 iteration, loss from l1 union all select 2, loss from l2) {_change}"
+    query(f"loss_history_{_model}", _hist_sql)(_history)
 
     def _fit(s, d, model=_model, fx=_fx):
-        return long(ft.fit(FIX[fx][0](s, d).persist(), K, fc.MODELS[model], 5)[1], "j", "h")
+        return long(ft.fit(FIX[fx][0](s, d), K, fc.MODELS[model], 2)[1], "j", "h", 8)
+
+    query(f"fit_{_model}", long_sql(FIX[_fx][1], _steps, "h2", "j", 8))(_fit)
 
-    query(f"fit_{_model}")(_fit)
+query("fit_restarting", ORACLE["fit_gaussian"])(lambda s, d: long(ft.fit_restarting(purchases(s, d), K, fc.Gaussian(), 2)[1], "j", "h", 8))
+_WH = f"{update_sql('gaussian', 'W', 'w0', 'h0', '1', 'w1')},\n{update_sql('gaussian', 'H', 'w1', 'h0', '2', 'h1')}"
+query("fit_order_wh", long_sql(BUY, _WH, "h1", "j", 8))(lambda s, d: long(ft.fit(purchases(s, d), K, fc.Gaussian(), 1, order="WH")[1], "j", "h", 8))
+
+
+@query("fit_stop_rule", long_sql(BUY, f"{update_sql('gaussian', 'H', 'w0', 'h0', '1', 'h1')},\n{update_sql('gaussian', 'W', 'w0', 'h1', '2', 'w1')},\n{update_sql('gaussian', 'H', 'w1', 'h1', '3', 'h2')}", "h2", "j", 8))
+def fit_stop_rule(s, d):
+    """A tolerance that any change is within stops a fit after its second iteration."""
+    return long(ft.fit(purchases(s, d), K, fc.Gaussian(), 9, tol=1e9)[1], "j", "h", 8)
+
+
+for _norm, _scale in (("l1", "sum(v)"), ("l2", "sqrt(sum(v * v))")):
+
+    def _normal(s, d, norm=_norm, pos=0):
+        a, w, h = begin("buy", s, d)
+        return long(fc.normalize_factors(w, h, K, norm)[pos], "ij"[pos], "wh"[pos])
+
+    _scaled = f"sc as (select f, greatest({_scale}, 1e-12) s from w0 group by f)"
+    query(f"normalize_{_norm}_w", long_sql(BUY, f"{_scaled}, o as (select i, f, v / s v from w0 join sc using (f))", "o", "i"))(_normal)
+    query(f"normalize_{_norm}_h", long_sql(BUY, f"{_scaled}, o as (select j, f, v * s v from h0 join sc using (f))", "o", "j"))(lambda s, d, norm=_norm, f=_normal: f(s, d, norm, 1))
+
+for _name, _fx, _model in (("quantity", "quantity", "gaussian"), ("embeddings", "signed", "gaussian"), ("customer_supplier", "supp", "poisson")):
+
+    def _real(s, d, fx=_fx, model=_model):
+        return long(fc.update(*begin(fx, s, d), "H", fc.MODELS[model], K), "j", "h", 7)
+
+    query(f"update_{_name}_h", long_sql(FIX[_fx][1], update_sql(_model, "H", "w0", "h0", "1", "o"), "o", "j", 7))(_real)
+
+
+@query("init_xxhash")
+def init_xxhash(s, d):
+    return long(fc.init_factor(purchases(s, d), "j", K, 2, "h", "xxhash"), "j", "h")
 
-query("fit_restarting")(lambda s, d: long(ft.fit_restarting(purchases(s, d).persist(), K, fc.Gaussian(), 2)[1], "j", "h"))
 
 
 def _gram_query(name, pos, key, vec):
@@ -350,10 +450,10 @@ def denominator_all(s, d):
     return long(fc.dense_denominator(w, h, "H", K), "j", "y", 6)
 
 
-@query("y_via_reconstruction", ORACLE["apply_gram_h"])
+@query("y_via_reconstruction", long_sql(LIFE, parts_sql("gaussian", "H", "w0", "h0", "1"), "y1", "j", 6, "y"))
 def y_dense(s, d):
-    _, w, h = begin("buy", s, d)
-    return long(fc.y_via_reconstruction(w, h, "H", K, 50_000_000), "j", "y", 6)
+    _, w, h = begin("life", s, d)
+    return long(fc.y_via_reconstruction(w, h, "H", K), "j", "y", 6)
 
 
 @query("gradient_exponential", long_sql(LIFE, parts_sql("exponential", "H", "w0", "h0", "1"), "n1", "j", 5, "y - x"))
@@ -382,11 +482,23 @@ for _plan in layout.PLANS:
     def _by_plan(s, d, plan=_plan):
         a, w, h = begin("buy", s, d)
         if plan == "colocated":
-            a, w = layout.colocate(a, 8)[0], layout.place(w, "i", 8)
+            placed = layout.Placed(a, 8)
+            a, w = placed.by["i"], placed.factor(w, "i")
         return long(fc.numerator(a, w, h, "H", fc.Gaussian(), K, plan), "j", "x", 6)
 
     query(f"plan_{_plan}_gaussian_h", ORACLE["numerator_gaussian_h"])(_by_plan)
 
+    for _model in ("poisson", "exponential"):
+
+        def _other_plan(s, d, plan=_plan, model=_model):
+            a, w, h = begin(HOME[model], s, d)
+            if plan == "colocated":
+                placed = layout.Placed(a, 8)
+                a, w = placed.by["i"], placed.factor(w, "i")
+            return long(fc.update(a, w, h, "H", fc.MODELS[model], K, plan), "j", "h", 8)
+
+        query(f"plan_{_plan}_{_model}_h", long_sql(FIX[HOME[_model]][1], update_sql(_model, "H", "w0", "h0", "1", "o"), "o", "j", 8))(_other_plan)
+
 for _model, _fx in (("poisson", "buy"), ("exponential", "life")):
 
     def _unfused(s, d, model=_model, fx=_fx):
@@ -413,27 +525,35 @@ def weibull_mean(s, d):
 
 # ---------------------------------------------------------------- evaluation
 
-USERS, COLUMNS, NEG, DRAWS = 200, "(select max(j) + 1 from a)", 99, 400
-EVAL_SQL = f"""n as (select i, count(*) n from a group by i), u as (select i, n from n order by n desc, i limit {USERS}),
-held as (select i, arg_min(j, (x, j)) j from (select a.i, a.j, {unit_sql('a.i', 'a.j', 3)} x from a semi join u using (i)) group by i),
-train as (select a.* from a anti join held on a.i = held.i and a.j = held.j),
-dr as (select distinct i, cast(floor(x * {COLUMNS}) as bigint) j from (select i, {unit_sql('i', 'd', 13)} x from u, (select range d from range({DRAWS})))),
-fr as (select dr.* from dr anti join a on a.i = dr.i and a.j = dr.j),
-neg as (select i, j from (select i, j, row_number() over (partition by i order by {unit_sql('i', 'j', 14)}, j) r from fr) where r <= {NEG}),
-cases as (select i, j, true is_holdout from held union all select i, j, false from neg semi join held using (i))"""
+#: Users and unvisited columns of the published protocol.
+USERS, NEG = 1000, 99
+
+
+def eval_sql(a="a"):
+    """CTEs of the hold-out protocol over the matrix table ``a``."""
+    first, step = walk_sql("i", 13, f"(select max(j) + 1 from {a})")
+    return f"""n as (select i, count(*) n from {a} group by i), u as materialized (select i, n from n order by n desc, i limit {USERS}),
+held as materialized (select i, arg_min(j, (x, j)) j from (select i, j, {unit_sql('i', 'j', 3)} x from {a} semi join u using (i)) group by i),
+train as materialized (select m.* from {a} m anti join held on m.i = held.i and m.j = held.j),
+dr as (select i, d, (s + d * t) % (select max(j) + 1 from {a}) j from (select i, {first} s, {step} t, unnest(range(least((select max(j) + 1 from {a}), n + {NEG}))) d from u)),
+fr as (select dr.* from dr anti join {a} m on m.i = dr.i and m.j = dr.j),
+neg as materialized (select i, j from (select i, j, row_number() over (partition by i order by d) r from fr) where r <= {NEG}),
+cases as materialized (select i, j, true is_holdout from held union all select i, j, false from neg semi join held using (i))"""
 
-#: Users of the published protocol; every evaluation query is registered with them too (``top_users_1000`` and so on).
-PUBLISHED_USERS = 1000
-_users = USERS
+
+EVAL_SQL = eval_sql()
 
 
 def evaluation(s, d, fixture="term"):
-    a = FIX[fixture][0](s, d).persist()
-    users = rc.top_rows(a, _users).persist()
-    held = rc.holdout(a, users).persist()
-    n = a.agg(F.max("j") + 1).first()[0]
-    negative = rc.negatives(a, users, n, NEG, DRAWS)
-    return a, users, held, negative, rc.cases(held, negative)
+    def make():
+        a = FIX[fixture][0](s, d)
+        users = layout.written(rc.top_rows(a, USERS))
+        held = layout.written(rc.holdout(a, users))
+        n = a.agg(F.max("j") + 1).first()[0]
+        negative = layout.written(rc.negatives(a, users, n, NEG))
+        return a, users, held, negative, layout.written(rc.cases(held, negative))
+
+    return built(s, d, f"cases of {fixture}", make)
 
 
 def _eval(name, pick, select):
@@ -451,11 +571,11 @@ _eval("popularity_scores", lambda a, u, h, n, c: rc.popularity_scores(c, rc.trai
 
 def _one_step(s, d):
     a, _, held, _, case = evaluation(s, d)
-    train = rc.train_without(a, held).persist()
+    train = layout.written(rc.train_without(a, held))
     return (*ft.iterate(train, K, fc.Gaussian(), 1), case)
 
 
-STEP_SQL = f"""with {TERM.replace('a as (', 'a0 as (')}, {EVAL_SQL.replace('from a ', 'from a0 ').replace('anti join a on a.', 'anti join a0 on a0.').replace('= dr.i and a.j', '= dr.i and a0.j').replace('select a.i, a.j,', 'select a0.i, a0.j,').replace(unit_sql('a.i', 'a.j', 3), unit_sql('a0.i', 'a0.j', 3)).replace('select a.* from a0 anti join held on a.i = held.i and a.j', 'select a0.* from a0 anti join held on a0.i = held.i and a0.j').replace('from a)', 'from a0)')},
+STEP_SQL = f"""with {TERM.replace('a as (', 'a0 as (')}, {eval_sql('a0')},
 a as (select * from train), {start_sql()}, {update_sql('gaussian', 'H', 'w0', 'h0', '1', 'h1')}, {update_sql('gaussian', 'W', 'w0', 'h1', '2', 'w1')},
 sc as (select c.i, c.j, c.is_holdout, coalesce(sum(p.v * q.v), 0) score from cases c left join w1 p on p.i = c.i left join h1 q on q.j = c.j and q.f = p.f group by all)"""
 RANK_SQL = "rk as (select x.i, 1 + sum((x.score > o.score)::int) + 0.5 * sum((x.score = o.score)::int) rank from sc x join (select i, score from sc where is_holdout) o using (i) where not x.is_holdout group by x.i)"
@@ -492,7 +612,7 @@ def mean_rank_popularity(s, d):
 def _train(s, d, fixture="term"):
     a, _, held, _, case = evaluation(s, d, fixture)
     train = rc.train_without(a, held)
-    return (dy.tfidf(train, norm="l2") if fixture == "term" else train).persist(), case.persist()
+    return built(s, d, f"train of {fixture}", lambda: layout.written(dy.tfidf(train, norm="l2") if fixture == "term" else train)), case
 
 
 @query("mean_rank_svd")
@@ -501,24 +621,42 @@ def mean_rank_svd(s, d):
     return rc.mean_rank(rc.score_pairs(*rc.svd_factors(train, K), case))
 
 
-@query("effectiveness_sweep")
-def effectiveness_sweep(s, d, ranks=(4, 10), iterations=20, at=(5, 10, 20)):
-    """(method, k, iteration, mean_rank): factors against SVD and random, one fit per rank looked at on the way."""
-    train, case = _train(s, d)
-    rows = [("random", 0, 0, rc.mean_rank(rc.random_scores(case)).first()[0])]
+def effectiveness(s, d, fixture="term", ranks=(4, 10, 20), iterations=20, at=(1, 2, 5, 10, 20)):
+    """(method, k, iteration, mean_rank): factors against SVD, popularity and random; one fit per rank, looked at on the way."""
+    train, case = _train(s, d, fixture)
+    mean = lambda scores: rc.mean_rank(scores).first()[0]
+    rows = [("random", 0, 0, mean(rc.random_scores(case))), ("popularity", 0, 0, mean(rc.popularity_scores(case, train)))]
     for k in ranks:
         def look(t, w, h, k=k):
             if t in at:
-                rows.append(("gaussian", k, t, rc.mean_rank(rc.score_pairs(w, h, case)).first()[0]))
+                rows.append(("gaussian", k, t, mean(rc.score_pairs(w, h, case))))
 
-        ft.fit(train, k, fc.Gaussian(), iterations, callback=look)
-        rows.append(("svd", k, 0, rc.mean_rank(rc.score_pairs(*rc.svd_factors(train, k), case)).first()[0]))
+        layout.discard(*ft.fit(train, k, fc.Gaussian(), iterations, callback=look)[:2])
+        rows.append(("svd", k, 0, mean(rc.score_pairs(*rc.svd_factors(train, k), case))))
     return s.createDataFrame(rows, "method string, k int, iteration int, mean_rank double")
 
 
+query("effectiveness_sweep")(effectiveness)
+query("effectiveness_null")(lambda s, d: effectiveness(s, d, "buy", (10,), 10, (1, 5, 10)))
+
+#: Scores of the random baseline ranked, as a distribution.
+_RK = f"with {TERM}, {EVAL_SQL}, sc as (select i, j, is_holdout, {unit_sql('i', 'j', 11)} score from cases), "
+
+
+@query("rank_percentiles", f"{_RK}rk as (select x.i, 1 + sum((x.score > o.score)::int) + 0.5 * sum((x.score = o.score)::int) rank from sc x join (select i, score from sc where is_holdout) o using (i) where not x.is_holdout group by x.i) select round(quantile_cont(rank::double, 0.25), 6) p25, round(quantile_cont(rank::double, 0.5), 6) p50, round(quantile_cont(rank::double, 0.75), 6) p75 from rk")
+def rank_percentiles(s, d):
+    ranks = rc.holdout_rank(rc.random_scores(evaluation(s, d)[4]))
+    return ranks.agg(*[F.round(F.percentile("rank", q), 6).alias(f"p{int(100 * q)}") for q in (0.25, 0.5, 0.75)])
+
+
+@query("size_value_correlation", f"with {BUY}, t as (select i, sum(a) total, count(*) n from a group by i) select round(corr(total, n), 9) r from t")
+def size_value_correlation(s, d):
+    return purchases(s, d).groupBy("i").agg(F.sum("a").alias("total"), F.count("*").alias("n")).agg(F.round(F.corr("total", "n"), 9).alias("r"))
+
+
 @query("svd_singular_values")
 def svd_values(s, d):
-    _, values, _ = rc.svd_fit(dy.tfidf(terms(s, d), norm="l2").persist(), K, 8)
+    _, values, _ = rc.svd_fit(dy.tfidf(terms(s, d), norm="l2"), K, 8)
     return s.createDataFrame([(f, float(v)) for f, v in enumerate(values)], "f int, value double")
 
 
@@ -532,7 +670,7 @@ ONE_SQL = f"with {TERM},\n{start_sql()},\n{update_sql('gaussian', 'H', 'w0', 'h0
 
 
 def _one(s, d):
-    a = terms(s, d).persist()
+    a = terms(s, d)
     return (a, *ft.iterate(a, K, fc.Gaussian(), 1))
 
 
@@ -551,43 +689,70 @@ def assign_cluster(s, d):
 
 @query("language_purity", f"{ONE_SQL}, {ASSIGN_SQL}, t as (select distinct doc_id, dense_rank() over (order by doc_id) - 1 i from term), c as (select cluster, lang, count(*) n from cl join t using (i) join documents using (doc_id) group by all), b as (select cluster, max(n) best, sum(n) al from c group by cluster) select round(sum(best) / sum(al), 9) purity from b")
 def language_purity(s, d):
-    raw = raw_terms(s, d)
-    a, rows, _ = dy.index_dyads(raw, "doc_id", "term")
-    w, _ = ft.iterate(a.persist(), K, fc.Gaussian(), 1)
+    a, rows, _ = indexed_terms(s, d)
+    w, _ = ft.iterate(a, K, fc.Gaussian(), 1)
     truth = rows.join(table(s, d, "documents").select("doc_id", "lang"), "doc_id").select("i", "lang")
     return rc.purity(rc.assign(w, "i", "w"), truth, "i", "lang").select(F.round("purity", 9).alias("purity"))
 
 
-@query("quality_by_factor")
-def quality_by_factor(s, d):
-    a, rows, _ = dy.index_dyads(raw_terms(s, d), "doc_id", "term")
-    w, _, _ = ft.fit(a.persist(), K, fc.Gaussian(), 5)
-    x = rc.assign(w, "i", "w").join(rows, "i").join(table(s, d, "labels"), "doc_id")
-    return x.groupBy("cluster").agg(F.avg("quality").alias("quality"), F.count("*").alias("n"))
+@query("language_purity_converged")
+def language_purity_converged(s, d):
+    """(k, purity) after 50 iterations, as surveyed."""
+    a, rows, _ = indexed_terms(s, d)
+    truth = rows.join(table(s, d, "documents").select("doc_id", "lang"), "doc_id").select("i", "lang")
+    found = []
+    for k in (4, 8):
+        w, _, _ = ft.fit(a, k, fc.Gaussian(), 50)
+        found.append((k, rc.purity(rc.assign(w, "i", "w"), truth, "i", "lang").first()[0]))
+    return s.createDataFrame(found, "k int, purity double")
 
 
-@query("recommend_top", f"{ONE_SQL}, u as (select i from a group by i order by count(*) desc, i limit 20), p as (select w1.i, h1.j, sum(w1.v * h1.v) score from w1 semi join u using (i) join h1 using (f) group by all), q as (select p.* from p anti join a on a.i = p.i and a.j = p.j) select cast(i as bigint) i, cast(j as bigint) j, round(score, 8) score, rank from (select i, j, score, cast(row_number() over (partition by i order by score desc, j) as integer) rank from q) where rank <= 5")
-def recommend_top(s, d):
-    a, w, h = _one(s, d)
-    return rc.recommend(w, h, a, rc.top_rows(a, 20)).withColumn("score", F.round("score", 8))
+@query("quality_by_factor", f"{ONE_SQL}, {ASSIGN_SQL}, t as (select distinct doc_id, dense_rank() over (order by doc_id) - 1 i from term) select cluster, round(avg(quality), 9) quality, count(*) n from cl join t using (i) join labels using (doc_id) group by cluster")
+def quality_by_factor(s, d):
+    _, rows, _ = indexed_terms(s, d)
+    x = rc.assign(_one(s, d)[1], "i", "w").join(rows, "i").join(table(s, d, "labels"), "doc_id")
+    return x.groupBy("cluster").agg(F.round(F.avg("quality"), 9).alias("quality"), F.count("*").alias("n"))
 
 
 EVERY = 100
 
 
-@query("recommend_every_hundredth", f"{ONE_SQL}, u as (select distinct i from a where i % {EVERY} = 0), p as (select w1.i, h1.j, sum(w1.v * h1.v) score from w1 semi join u using (i) join h1 using (f) group by all), q as (select p.* from p anti join a on a.i = p.i and a.j = p.j) select cast(i as bigint) i, cast(j as bigint) j, round(score, 8) score, rank from (select i, j, score, cast(row_number() over (partition by i order by score desc, j) as integer) rank from q) where rank <= 5")
-def recommend_every_hundredth(s, d):
-    """As ``recommend_top``, for a share of the rows that grows with the table."""
+@query("recommend_top", f"{ONE_SQL}, u as (select distinct i from a where i % {EVERY} = 0), p as (select w1.i, h1.j, sum(w1.v * h1.v) score from w1 semi join u using (i) join h1 using (f) group by all), q as (select p.* from p anti join a on a.i = p.i and a.j = p.j) select cast(i as bigint) i, cast(j as bigint) j, round(score, 8) score, rank from (select i, j, score, cast(row_number() over (partition by i order by score desc, j) as integer) rank from q) where rank <= 5")
+def recommend_top(s, d):
+    """The five best columns of every row whose id is divisible by 100."""
     a, w, h = _one(s, d)
     users = a.where(F.col("i") % EVERY == 0).select("i").distinct()
     return rc.recommend(w, h, a, users).withColumn("score", F.round("score", 8))
 
 
-@query("related_sites")
+HOST_A = f"n as (select count(*) n from pages), l as (select user_id, {HOST_SQL} host from events, n join pages on page_id = {ITEM} % n.n), hc as (select user_id, host, cast(count(*) as double) a from l group by all), a as (select dense_rank() over (order by user_id) - 1 i, dense_rank() over (order by host) - 1 j, a from hc)"
+
+
+@query("related_sites", f"with {HOST_A},\n{start_sql()},\n{update_sql('gaussian', 'H', 'w0', 'h0', '1', 'h1')}, un as (select j, f, v / greatest(sqrt(sum(v * v) over (partition by j)), 1e-12) v from h1), pr as (select p.j, q.j other, sum(p.v * q.v) cosine from un p join un q on p.f = q.f and p.j <> q.j group by all) select cast(j as bigint) j, cast(other as bigint) other, round(cosine, 8) cosine, rank from (select j, other, cosine, cast(row_number() over (partition by j order by cosine desc, other) as integer) rank from pr) where rank <= 3")
 def related_sites(s, d):
-    a, _, cols = dy.index_dyads(count_user_sites(s, d), "user_id", "host")
-    _, h, _ = ft.fit(a.persist(), K, fc.Gaussian(), 10)
-    return rc.related_columns(h, cols, 3)
+    a, _, cols = built(s, d, "site", lambda: dy.index_dyads(count_user_sites(s, d), "user_id", "host"))
+    h = layout.written(fc.update(a, *fc.start(a, K), "H", fc.Gaussian(), K))
+    return rc.related_columns(h, cols, 3).withColumn("cosine", F.round("cosine", 8))
+
+
+query("count_source_terms", "with tok as (select source, unnest(regexp_extract_all(lower(text), '[a-z]+')) term from documents) select source, term, cast(count(*) as double) a from tok group by all")(lambda s, d: dy.count_dyads(table(s, d, "documents").select("source", F.explode(F.regexp_extract_all(F.lower("text"), F.lit(dy.WORD), F.lit(0))).alias("term")), "source", "term"))
+query("count_customer_suppliers", "select o_custkey, l_suppkey, cast(count(*) as double) a from orders join lineitem on o_orderkey = l_orderkey group by all")(raw_suppliers)
+query("count_conversation_terms", "with tok as (select conv_id, unnest(regexp_extract_all(lower(text), '[a-z]+')) term from conversations) select conv_id, term, cast(count(*) as double) a from tok group by all")(lambda s, d: dy.count_dyads(table(s, d, "conversations").select("conv_id", F.explode(F.regexp_extract_all(F.lower("text"), F.lit(dy.WORD), F.lit(0))).alias("term")), "conv_id", "term"))
+query("count_clicked_urls", f"with n as (select count(*) n from pages), l as (select user_id, url from events, n join pages on page_id = {ITEM} % n.n where event_type = 'click') select user_id, url, cast(count(*) as double) a from l group by all")(lambda s, d: dy.count_dyads(dy.browse_log(table(s, d, "events").where("event_type = 'click'"), table(s, d, "pages")), "user_id", "url"))
+
+
+@query("fold_in_benchmark", f"""{ONE_SQL}, voc as (select distinct term, dense_rank() over (order by term) - 1 j from term),
+btok as (select item_id, unnest(regexp_extract_all(lower(text), '[a-z]+')) term from benchmark), ba as materialized (select item_id i, j, cast(count(*) as double) a from btok join voc using (term) group by all),
+gq as materialized (select p.f p, q.f q, sum(p.v * q.v) c from h1 p join h1 q using (j) group by all), b0 as materialized (select i, f, 0.1 + {unit_sql('i', 'f', 1)} v from (select distinct i from ba), (select cast(range as integer) f from range({K}))),
+bx as (select ba.i, h1.f, sum(ba.a * h1.v) x from ba join h1 using (j) group by all), bz as (select b0.i, gq.p f, sum(gq.c * b0.v) y from b0 join gq on gq.q = b0.f group by all)
+select cast(b0.i as bigint) i, b0.f, round(b0.v * x / greatest(y, 1e-12), 8) v from b0 join bx using (i, f) join bz using (i, f)""")
+def fold_in_benchmark(s, d):
+    """Vectors of the benchmark's passages against the documents' terms."""
+    _, _, h = _one(s, d)
+    cols = indexed_terms(s, d)[2]
+    tokens = table(s, d, "benchmark").select("item_id", F.explode(F.regexp_extract_all(F.lower("text"), F.lit(dy.WORD), F.lit(0))).alias("term"))
+    new = dy.count_dyads(tokens, "item_id", "term").join(cols, "term").select(F.col("item_id").alias("i"), "j", "a")
+    return long(ft.fold_in(new, h, fc.Gaussian(), K), "i", "w", 8)
 
 
 @query("fold_in", f"{ONE_SQL}, {update_sql('gaussian', 'W', 'w0', 'h1', '3', 'o')} select cast(i as bigint) i, f, round(v, 9) v from o")
@@ -632,13 +797,32 @@ query("growth_ratio", f"with {SWEEP_SQL} select x, y ratio from q")(lambda s, d:
 query("speedup", f"with {SWEEP_SQL} select x, 1 / y speedup from q")(lambda s, d: mt.speedup(points(s)))
 query("linear_fit", f"with {SWEEP_SQL} select round(regr_slope(y, x), 6) slope, round(regr_intercept(y, x), 6) intercept, round(regr_r2(y, x), 9) r2 from p")(lambda s, d: mt.linear_fit(points(s)).select(F.round("slope", 6).alias("slope"), F.round("intercept", 6).alias("intercept"), F.round("r2", 9).alias("r2")))
 
+def cost_sql(plan, k=K, p=8):
+    """The cost model of a plan as SQL over the shape (m, n, nnz)."""
+    vector, side = 8 + 8 * k, max(1, round(p**0.5))
+    sent = {"broadcast": f"least(nnz, {p} * n)", "colocated": f"least(nnz, {p} * n)", "grid": f"(least(nnz, m * {side}) + least(nnz, n * {side}))"}.get(plan)
+    records, size = {
+        "shuffle": ("2 * nnz + m", f"24 * nnz + (m + nnz) * {vector}"),
+        "broadcast": (f"m * {p} + {sent}", f"m * {vector} * {p} + {sent} * {vector}"),
+        "colocated": (sent, f"{sent} * {vector}"),
+        "grid": (sent, f"{sent} * {vector}"),
+        "long": (f"nnz * {k}", f"nnz * {k} * 24"),
+        "factor_major": (f"nnz * {k} + m * {k}", f"(nnz * 28 + m * 20) * {k}"),
+    }[plan]
+    last = "0" if plan == "colocated" else "2 * n"
+    return f"""with {BUY}, sh as (select cast(max(i) + 1 as bigint) m, cast(max(j) + 1 as bigint) n, count(*) nnz from a)
+select 'numerator' component, cast({records} as bigint) records, cast({size} as bigint) bytes, cast(2 * nnz * {k} as bigint) flops from sh
+union all select 'denominator', {p * k * k}, {8 * p * k * k}, cast((m + n) * {k * k} as bigint) from sh
+union all select 'ratio', cast({last} as bigint), cast({last} * {vector} as bigint), cast(2 * n * {k} as bigint) from sh"""
+
+
 for _plan in ("shuffle", "broadcast", "colocated", "grid", "long", "factor_major"):
 
     def _cost(s, d, plan=_plan):
         x = layout.stats(purchases(s, d))
         return s.createDataFrame(layout.cost_rows(x["m"], x["n"], x["nnz"], K, 8, plan), "component string, records long, bytes long, flops long")
 
-    query(f"cost_model_{_plan}")(_cost)
+    query(f"cost_model_{_plan}", cost_sql(_plan))(_cost)
 
 
 @query("max_parallelism", f"with {BUY} select 'short_axis' layout, cast(max(j) + 1 as bigint) tasks from a union all select 'long_axis', {K}")
@@ -653,6 +837,84 @@ def breakdown(s, d):
     return mt.breakdown(a, w, h, K)
 
 
+@query("job_metrics")
+def job_metrics(s, d):
+    """(component, metric, value) of one iteration over the purchases."""
+    return ex.job_figures(s, purchases(s, d), K)
+
+
+@query("size_on_disk")
+def size_on_disk(s, d):
+    """(nonzeros, bytes) of the indexed purchases."""
+    a = purchases(s, d)
+    return s.createDataFrame([(a.count(), mt.size_on_disk(s, a.scratch_path))], "nonzeros long, bytes long")
+
+
+def _period_cells(s, d):
+    return _period(s, d).select("period", F.col("o_custkey").alias("i"), F.col("l_partkey").alias("j"), "a")
+
+
+query("component_cost")(lambda s, d: ex.component_cost(s))
+query("time_by_nonzeros")(lambda s, d: ex.time_by_nonzeros(s))
+query("time_by_rank")(lambda s, d: ex.time_by_rank(s))
+query("time_by_tasks")(lambda s, d: ex.time_by_tasks(s))
+query("time_by_iterations")(lambda s, d: ex.time_by_iterations(s, purchases(s, d)))
+query("time_by_purchase_rank")(lambda s, d: ex.time_by_real_rank(s, purchases(s, d)))
+query("time_by_period")(lambda s, d: ex.time_by_period(s, layout.written(_period_cells(s, d)), [p for p, _ in PERIODS]))
+query("library_growth")(lambda s, d: ex.library_growth(s))
+query("extrapolated_cost")(lambda s, d: ex.extrapolated(s))
+
+RANGES = [(p, lo, hi) for (p, hi), lo in zip(PERIODS, ["1900-01-01"] + [t for _, t in PERIODS[:-1]], strict=True)]
+
+
+@query("range_periods", "with per as (select * from (values " + ", ".join(f"('{p}', timestamp '{lo}', timestamp '{hi}')" for p, lo, hi in RANGES) + ") t(period, since, until)) select period, o_custkey, l_partkey, count(*)::double a from orders join lineitem on o_orderkey = l_orderkey join per on o_orderdate >= since and o_orderdate < until group by 1, 2, 3")
+def range_periods(s, d):
+    bounds = s.createDataFrame(RANGES, "period string, since string, until string").withColumns({c: F.col(c).cast("timestamp") for c in ("since", "until")})
+    both = table(s, d, "orders").join(table(s, d, "lineitem").select("l_orderkey", "l_partkey"), F.col("o_orderkey") == F.col("l_orderkey"))
+    return dy.period_cells(both, "o_orderdate", "o_custkey", "l_partkey", bounds)
+
+
+@query("sql_surface", long_sql(BUY, "o as (select j, cast(0 as integer) f, sum(v * v) v from h0 group by j)", "o", "j"))
+def sql_surface(s, d):
+    """Vector functions called from SQL text."""
+    vc.register_functions(s)
+    begin("buy", s, d)[2].createOrReplaceTempView("factor_h")
+    return s.sql("select j, 0 as f, round(vec_dot(h, h), 9) as v from factor_h")
+
+
+@query("table_function_words", "select doc_id, count(*) n from (select doc_id, unnest(regexp_extract_all(lower(text), '[a-z]+')) w from documents) group by 1")
+def table_function_words(s, d):
+    """Words by a table function in SQL text."""
+    vc.register_functions(s)
+    table(s, d, "documents").select("doc_id", "text").createOrReplaceTempView("texts")
+    return s.sql("select doc_id, count(*) as n from texts, lateral words_of(text) group by doc_id")
+
+
+@query("aggregate_function_sums", ORACLE["numerator_gaussian_h"])
+def aggregate_function_sums(s, d):
+    """The numerator by a grouped aggregate in Python, an ablation."""
+    a, w, _ = begin("buy", s, d)
+    scaled = a.join(w, "i").select("j", F.transform("w", lambda x: x * F.col("a")).alias("v"))
+    return long(scaled.groupBy("j").agg(vc.vec_sum()("v").alias("x")), "j", "x", 6)
+
+
+@query("bucketed_numerator", ORACLE["numerator_gaussian_h"])
+def bucketed_numerator(s, d):
+    """The numerator over bucketed tables: one exchange, of partial sums."""
+    a, w, h = begin("buy", s, d)
+    base = layout.folder(s)
+    cells = dy.write_bucketed(a, "bucketed_cells", "i", 8, f"{base}/bucketed_cells")
+    rows = dy.write_bucketed(w, "bucketed_rows", "i", 8, f"{base}/bucketed_rows")
+    return long(fc.numerator(cells, rows, h, "H", fc.Gaussian(), K, "colocated"), "j", "x", 6)
+
+
+query("vector_arithmetic", f"with {BUY},\n{start_sql()} select cast(j as bigint) j, f, round(v + 2 * v, 9) s, round(v * 3 * v, 9) m, round(v / (2 * v), 9) d from h0")(
+    lambda s, d: begin("buy", s, d)[2]
+    .select("j", F.posexplode(F.arrays_zip(vc.vec_add("h", vc.vec_scale("h", 2.0)).alias("s"), vc.vec_mul(vc.vec_scale("h", 3.0), "h").alias("m"), vc.vec_div("h", vc.vec_scale("h", 2.0)).alias("d"))).alias("f", "z"))
+    .select(F.col("j").cast("long").alias("j"), F.col("f").cast("int").alias("f"), *[F.round(F.col("z")[c], 9).alias(c) for c in "smd"])
+)
+
+
 def _sales(s, d):
     x = table(s, d, "orders").join(table(s, d, "lineitem"), F.col("o_orderkey") == F.col("l_orderkey"))
     x = x.join(table(s, d, "customer"), F.col("o_custkey") == F.col("c_custkey")).join(table(s, d, "part"), F.col("l_partkey") == F.col("p_partkey"))
@@ -693,27 +955,32 @@ query("stream_dwell", "select user_id, count(*) events, min(ts) \"first\", max(t
 query("stream_sessions", "with g as (select user_id, ts, case when ts - lag(ts) over (partition by user_id order by ts) < interval 2 hours then 0 else 1 end b from events), t as (select user_id, ts, sum(b) over (partition by user_id order by ts) k from g) select user_id, min(ts) start, count(*) n from t group by user_id, k")(lambda s, d: plain_times(gr.replay(gr.sessions(_stream(s, d)))))
 
 
-def _published(name):
-    """Register evaluation query ``name`` with the published number of users."""
-    own = QUERIES[name]
+query("stream_dwell_state", "select user_id, count(*) events, round((epoch_us(max(ts)) - epoch_us(min(ts))) / 1e6, 6) as seconds from events group by 1")(lambda s, d: gr.replay_updates(gr.dwell_state(_stream(s, d)), ["user_id"]).withColumn("seconds", F.round("seconds", 6)))
 
-    def run(s, d):
-        global _users
-        _users = PUBLISHED_USERS
-        try:
-            return own(s, d)
-        finally:
-            _users = USERS
-
-    sql = ORACLE.get(name)
-    query(f"{name}_{PUBLISHED_USERS}", sql and sql.replace(f"order by n desc, i limit {USERS})", f"order by n desc, i limit {PUBLISHED_USERS})"))(run)
-
-
-for _name in (
-    "top_users", "holdout", "train_without_holdout", "negatives", "cases", "random_scores", "popularity_scores", "score_pairs", "holdout_rank",
-    "mean_rank_gaussian", "mean_rank_random", "mean_rank_popularity", "mean_rank_svd", "effectiveness_sweep", "svd_scores",
-):
-    _published(_name)
+
+@query("stream_once", "select user_id, event_type, count(*) n from events group by 1, 2")
+def stream_once(s, d):
+    """The log fed twice, repeats dropped within the watermark."""
+    log = table(s, d, "events").withColumn("ts", F.col("ts").cast("timestamp"))
+    fed = gr.once(gr.in_batches(s, [log, log], gr.LATE), ["event_id"])
+    kept = gr.replay_appended(fed.select("event_id", "user_id", "event_type", "ts"))
+    return kept.groupBy("user_id", "event_type").agg(F.count("*").alias("n"))
+
+
+LATE_SQL = """b as (select max(ts) - interval 15 day cut, max(ts) - interval 16 day mark from events),
+on_time as (select ts from events, b where ts >= cut), late as (select ts from events, b where ts < cut and to_timestamp((floor(epoch(ts) / 86400) + 1) * 86400)::timestamp > (select max(ts) - interval 20 day from events))"""
+
+
+@query("stream_late_rows", f"with {LATE_SQL} select to_timestamp(floor(epoch(ts) / 86400) * 86400)::timestamp start, count(*) n from (select * from on_time union all select * from late) group by 1")
+def stream_late_rows(s, d):
+    """Daily counts when the older half of the log comes second: days behind the watermark stay out."""
+    log = table(s, d, "events").withColumn("ts", F.col("ts").cast("timestamp")).select("ts")
+    newest, cut = log.agg(F.max("ts") - F.expr("interval 5 days"), F.max("ts") - F.expr("interval 15 days")).first()
+    t = F.col("ts")
+    # rows are late by the watermark that the batch before the last one set
+    fed = gr.in_batches(s, [log.where(t >= F.lit(newest)), log.where((t >= F.lit(cut)) & (t < F.lit(newest))), log.where(t < F.lit(cut))], "20 days")
+    daily = fed.groupBy(F.window("ts", "1 day").alias("w")).agg(F.count("*").alias("n")).select(F.col("w.start").alias("start"), "n")
+    return plain_times(gr.replay_updates(daily, ["start"]))
 
 
 def flagship(spark, sf_dir):

@@ -100,10 +100,109 @@ def test_exact_product_is_a_fixed_point(spark):
     assert fc.loss(a, w, h, fc.Gaussian(), 3).first()[0] == pytest.approx(0, abs=1e-9)
 
 
-def test_plans_agree(small):
-    want = column(fc.numerator(*small, "H", fc.Gaussian(), 3), "j", "x")
-    for plan in layout.PLANS:
-        assert column(fc.numerator(*small, "H", fc.Gaussian(), 3, plan), "j", "x") == pytest.approx(want)
+@pytest.mark.parametrize("name", ["gaussian", "poisson", "exponential"])
+def test_plans_agree(small, name):
+    a, w, h = small
+    want = column(fc.update(*small, "H", fc.MODELS[name], 3), "j", "h")
+    for plan in (*layout.PLANS, "auto"):
+        assert column(fc.update(a, w, h, "H", fc.MODELS[name], 3, plan), "j", "h") == pytest.approx(want)
+    with pytest.raises(ValueError, match="plan"):
+        fc.update(a, w, h, "H", fc.MODELS[name], 3, "none")
+
+
+def numpy_update(x, ww, hh, name):
+    r = ww @ hh
+    if name == "gaussian":
+        return hh * (ww.T @ x) / (ww.T @ ww @ hh)
+    if name == "poisson":
+        return hh * (ww.T @ (x / r)) / ww.sum(0)[:, None]
+    return hh * (ww.T @ (x / r**2)) / (ww.T @ np.where(x > 0, 1 / r, 0))
+
+
+@pytest.mark.parametrize("name", ["gaussian", "poisson", "exponential"])
+def test_published_rank(spark, name):
+    """Rank 128 in few plan nodes, equal to numpy, by a join and by blocks."""
+    a = layout.written(dy.random_dyads(spark, 200, 150, 0.1, values="poisson"))
+    w, h = (layout.written(x) for x in fc.start(a, 128))
+    x, ww, hh = dense(a.collect(), sorted(w.collect()), sorted(h.collect()))
+    want = numpy_update(x, ww, hh, name)
+    for plan in ("shuffle", "grid"):
+        out = fc.update(a, w, h, "H", fc.MODELS[name], 128, plan)
+        assert len(out._jdf.queryExecution().optimizedPlan().toString()) < 20_000
+        got = {r.j: r.h for r in out.collect()}
+        assert len(got) == len(hh[0]) and all(got[j] == pytest.approx(want[:, j].tolist(), rel=1e-9) for j in got)
+
+
+def test_penalties_at_a_high_rank(spark, small):
+    a = small[0]
+    w, h = fc.start(a, 17)
+    x, ww, hh = dense(a.collect(), sorted(w.collect()), sorted(h.collect()))
+    want = hh * (ww.T @ x + 0.1 * hh) / (ww.T @ ww @ hh + 0.5 + 0.1 * (hh @ hh.T @ hh))
+    got = {r.j: r.h for r in fc.update(a, w, h, "H", fc.Gaussian(l1=0.5, orthogonal=0.1), 17).collect()}
+    assert all(got[j] == pytest.approx(want[:, j].tolist(), rel=1e-9) for j in got)
+
+
+def test_partial_sums_flush(monkeypatch):
+    """Sums handed out early are still whole once added up."""
+    from dyadfactor.plans import kernels as kn
+
+    monkeypatch.setattr(kn, "HELD_VALUES", 40)
+    rng = np.random.default_rng(1)
+    keys, rows = rng.integers(0, 30, 500), rng.random((500, 2))
+    sums, got = kn.Partial(2), []
+    for at in range(0, 500, 25):
+        if full := sums.put(keys[at : at + 25], rows[at : at + 25]):
+            got.append(full)
+    got.append(sums.rest())
+    k, v = kn.add_up(np.concatenate([g[0] for g in got]), np.concatenate([g[1] for g in got]))
+    assert len(got) > 1 and k.tolist() == sorted(set(keys.tolist()))
+    assert np.allclose(v, [rows[keys == x].sum(0) for x in k])
+
+
+def test_hot_rows_are_spread(spark):
+    """A row with half of all cells is dealt over all partitions, and the update is the same."""
+    rows = [(0, j, 1.0 + j % 3) for j in range(400)] + [(i, i % 400, 2.0) for i in range(1, 400)]
+    a = spark.createDataFrame(rows, "i long, j long, a double")
+    w, h = fc.start(a, 3)
+    placed = layout.Placed(a, 8)
+    assert placed.hot["i"] == [0] and placed.hot["j"] == []
+    sizes = placed.by["i"].groupBy(F.spark_partition_id()).count().collect()
+    assert max(r["count"] for r in sizes) < 250
+    got = column(fc.update(placed.by["i"], placed.factor(w, "i"), h, "H", fc.Gaussian(), 3, "colocated"), "j", "h")
+    assert got == pytest.approx(column(fc.update(a, w, h, "H", fc.Gaussian(), 3), "j", "h"))
+    placed.free()
+
+
+def test_broadcast_beyond_its_bound_is_a_join(small, monkeypatch):
+    monkeypatch.setattr(layout, "BROADCAST_BYTES", 10)
+    plan = fc.numerator(*small, "H", fc.Gaussian(), 3, "broadcast")._jdf.queryExecution().optimizedPlan().toString()
+    assert "strategy=broadcast" not in plan
+
+
+def test_scratch_is_freed(spark, small):
+    import os
+
+    base = layout.folder(spark)
+    before = {x for x in os.listdir(base) if x.startswith("factor-")}
+    w, h, _ = ft.fit(small[0], 3, fc.Gaussian(), 3)
+    assert {x for x in os.listdir(base) if x.startswith("factor-")} - before == {os.path.basename(x.scratch_path) for x in (w, h)}
+
+
+def test_generator_has_the_density_at_every_size(spark):
+    for m, n, d in ((64, 48, 0.1), (4096, 2048, 2.0**-7), (3000, 1000, 0.0005)):
+        a = dy.random_dyads(spark, m, n, d)
+        assert a.count() == a.select("i", "j").distinct().count() == pytest.approx(m * n * d, rel=0.1)
+
+
+def test_negatives_are_always_enough(spark):
+    """A user who has nearly every column gets all that are left, others exactly the number asked for."""
+    rows = [(0, j, 1.0) for j in range(95)] + [(1, j, 1.0) for j in range(100)] + [(2, 5, 1.0)]
+    a = spark.createDataFrame(rows, "i long, j long, a double")
+    users = rc.top_rows(a, 3)
+    got = rc.negatives(a, users, 100, 20).collect()
+    own = {(i, j) for i, j, _ in rows}
+    assert not own & {(r.i, r.j) for r in got} and len(set(got)) == len(got)
+    assert [sum(r.i == i for r in got) for i in range(3)] == [5, 0, 20]
 
 
 def exchanges(frame):
@@ -125,12 +224,14 @@ def exchanges(frame):
 def test_colocated_numerator_needs_one_exchange(spark, small):
     spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
     try:
-        by_row, by_col = layout.colocate(small[0], 8)
-        w, h = layout.place(small[1], "i", 8), layout.place(small[2], "j", 8)
+        placed = layout.Placed(small[0], 8)
+        by_row, by_col = placed.by["i"], placed.by["j"]
+        w, h = placed.factor(small[1], "i"), placed.factor(small[2], "j")
         for x in (by_row, by_col, w, h):
             x.count()
         assert exchanges(fc.numerator(by_row, w, h, "H", fc.Gaussian(), 3, "colocated")) == 1
-        assert exchanges(fc.numerator(by_col, w, h, "H", fc.Poisson(), 3)) == 2
+        # the second join and the sum share one exchange of cells by column, beside that of the vectors
+        assert exchanges(fc.numerator(by_row, w, h, "H", fc.Poisson(), 3, "colocated")) <= 3
     finally:
         spark.conf.unset("spark.sql.autoBroadcastJoinThreshold")
 

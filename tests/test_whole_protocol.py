@@ -20,12 +20,14 @@ def rows(frame):
     return sorted(tuple(r) for r in frame)
 
 
-@pytest.mark.parametrize("name", ["top_users_1000", "mean_rank_popularity_1000", "recommend_every_hundredth"])
+@pytest.mark.parametrize("name", ["top_users", "negatives", "mean_rank_popularity", "recommend_top"])
 def test_queries_match_sql(spark, con, name):
     got = rows(wl.QUERIES[name](spark, MEDIUM).collect())
     want = rows(con.sql(wl.ORACLE[name]).fetchall())
     assert len(got) == len(want) and all(g == pytest.approx(w, abs=1e-6) for g, w in zip(got, want, strict=True))
-    if name == "top_users_1000":
+    if name == "top_users":
         assert len(got) > 900
-    if name == "recommend_every_hundredth":
+    if name == "negatives":
+        assert len(got) == 99 * 1000
+    if name == "recommend_top":
         assert len({r[0] for r in got}) == con.sql(f"{wl.ONE_SQL} select count(distinct i) from a where i % 100 = 0").fetchall()[0][0]
