@@ -1,179 +1,59 @@
-"""Operator 7: quality by an interpolated modified Kneser-Ney model of words.
+"""Operator 7: quality by an interpolated modified Kneser-Ney model of the trusted texts.
 
-``classify`` learns and scores with the sharded word model of ``ngrams``; each text's perplexity is
-compared with a quantile of the trusted texts of its language.  ``fit`` is a letter model over a
-bounded alphabet, whose dense table has a fixed size; no query uses it.
+``symbols`` (the default) counts code points of an unbounded alphabet, ``ngrams`` whole words; both
+keep counts, probabilities and scores in sharded tables.  Each text's perplexity is compared with a
+quantile of the trusted texts of its language.
 """
 
 from __future__ import annotations
 
-import zlib
-
-import numpy as np
-import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from dyadfactor.llm import ngrams
-from dyadfactor.llm import words as W
+from dyadfactor.llm import ngrams, symbols
 from dyadfactor.llm.common import stored
 
-SYMBOLS, CLASSES, ORDER = 48, 5, 4
-BLANK, DIGIT, MARK, SIGN, LETTER = range(CLASSES)
-#: Quantile of the trusted texts' perplexities in a language, slack on it, and words of evidence added at the model's mean.
-QUANTILE, SLACK, PRIOR_WORDS = 0.995, 1.10, 8
-
-
-def code_points(raw: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Code points of UTF-8 rows and the first code point of each row plus the total."""
-    head = (raw & 0xC0) != 0x80
-    at = np.flatnonzero(head)
-    count = np.concatenate([[0], np.cumsum(head)])
-    b0 = raw[at].astype(np.uint32)
-    pad = np.concatenate([raw, np.zeros(4, np.uint8)])
-    b1, b2, b3 = ((pad[at + k] & 0x3F).astype(np.uint32) for k in (1, 2, 3))
-    point = np.where(b0 < 0x80, b0, np.where(b0 < 0xE0, (b0 & 31) << 6 | b1, np.where(b0 < 0xF0, (b0 & 15) << 12 | b1 << 6 | b2, (b0 & 7) << 18 | b1 << 12 | b2 << 6 | b3)))
-    return point, count[offsets]
-
-
-def symbol_table(letters: str) -> np.ndarray:
-    """Symbol of each code point below 2^16 (all others are LETTER), capital letters as small ones."""
-    table = np.full(1 << 16, LETTER, np.uint8)
-    table[:128] = SIGN
-    table[[9, 10, 11, 12, 13, 32, 0x85, 0xA0]] = BLANK
-    table[48:58] = DIGIT
-    table[[ord(c) for c in ".,;:!?'\"-"]] = MARK
-    for c in range(128):
-        if chr(c).isalpha():
-            table[c] = LETTER
-    for i, c in enumerate(letters):
-        table[ord(c)] = CLASSES + i
-        if len(c.upper()) == 1 and ord(c.upper()) < 1 << 16:
-            table[ord(c.upper())] = CLASSES + i
-    return table
-
-
-def _rows(batch, column):
-    raw, offsets = W.text_buffers(batch.column(column))
-    for a, b in W.slices(offsets):
-        points, first = code_points(raw[offsets[a] : offsets[b]], offsets[a : b + 1] - offsets[a])
-        yield a, b, points, first
-
-
-def _count_letters(batches):
-    total = np.zeros(1 << 16, np.int64)
-    for batch in batches:
-        for _, _, points, _ in _rows(batch, 0):
-            total += np.bincount(np.minimum(points, 0xFFFF), minlength=1 << 16)
-    out = {}
-    for c in np.flatnonzero(total).tolist():
-        small = chr(c).lower()
-        if small.isalpha() and len(small) == 1 and not 0xD800 <= c < 0xE000 and c < 0xFFFF:
-            out[small] = out.get(small, 0) + int(total[c])
-    yield pa.RecordBatch.from_arrays([pa.array(list(out), pa.string()), pa.array(list(out.values()), pa.int64())], names=["letter", "n"])
-
-
-def grams(points, first, table):
-    """(symbol quadruple as a number, row) of each position; rows start after three blanks."""
-    sym = np.where(points < 1 << 16, table[np.minimum(points, 0xFFFF)], LETTER).astype(np.int64)
-    size = np.diff(first)
-    row = np.repeat(np.arange(len(size)), size)
-    into = np.arange(len(sym)) - first[:-1][row]
-    code = sym.copy()
-    for k in range(1, ORDER):
-        back = np.zeros_like(sym)
-        back[k:] = sym[:-k]
-        code += np.where(into >= k, back, BLANK) * SYMBOLS**k
-    return code, row
-
-
-def _count_grams(letters: str):
-    def run(batches):
-        table = symbol_table(letters)
-        total = np.zeros(SYMBOLS**ORDER, np.int32)
-        for batch in batches:
-            for _, _, points, first in _rows(batch, 0):
-                code, _ = grams(points, first, table)
-                key, n = np.unique(code, return_counts=True)
-                total[key] += n.astype(np.int32)
-        key = np.flatnonzero(total)
-        yield pa.RecordBatch.from_arrays([pa.array(key), pa.array(total[key].astype(np.int64))], names=["gram", "n"])
-
-    return run
-
-
-def level(counts: DataFrame, order: int) -> DataFrame:
-    """(gram, ctx, disc, total, gamma) of one order: modified discounts of the counts and each context's left-over mass."""
-    c = counts.withColumn("ctx", F.floor(F.col("gram") / SYMBOLS).cast("long")) if order > 1 else counts.withColumn("ctx", F.lit(0).cast("long"))
-    n = counts.agg(*[F.sum((F.col("n") == k).cast("double")).alias(f"n{k}") for k in range(1, 5)]).first()
-    n1, n2, n3, n4 = (float(x or 0) for x in n)
-    y = n1 / (n1 + 2 * n2) if n1 else 0.0
-    d = [min(max(k - (k + 1) * y * b / a if a else 0.5 * k, 0.05), k - 0.05) for k, (a, b) in enumerate(((n1, n2), (n2, n3), (n3, n4)), 1)]
-    off = F.when(F.col("n") == 1, d[0]).when(F.col("n") == 2, d[1]).otherwise(d[2])
-    c = c.withColumn("disc", F.col("n") - off)
-    ctx = c.groupBy("ctx").agg(F.sum("n").cast("double").alias("total"), F.sum(off).alias("mass"))
-    return c.join(ctx, "ctx").select("gram", "ctx", (F.col("disc") / F.col("total")).alias("p"), (F.col("mass") / F.col("total")).alias("gamma"))
+#: Quantile of the trusted texts' perplexities in a language, slack on it, and units of evidence added at the model's mean.
+QUANTILE, SLACK, PRIOR = 0.995, 1.10, {"symbol": 48, "word": 8}
 
 
-def fit(trusted: DataFrame, text_col="text") -> dict:
-    """Alphabet and dense table of log probabilities, from all trusted texts (none: a uniform model)."""
-    text = trusted.select(F.col(text_col).alias("text"))
-    letters = text.mapInArrow(_count_letters, "letter string, n long").groupBy("letter").agg(F.sum("n").alias("n"))
-    top = letters.orderBy(F.desc("n"), "letter").limit(SYMBOLS - CLASSES).collect()
-    letters = "".join(r.letter for r in top)
-    counts = stored(text.mapInArrow(_count_grams(letters), "gram long, n long").groupBy("gram").agg(F.sum("n").alias("n")))
-    tables, c = [], counts
-    for order in range(ORDER, 0, -1):
-        tables.append(level(c, order))
-        if order > 1:  # a lower order counts the different symbols seen before it
-            c = c.groupBy((F.col("gram") % SYMBOLS ** (order - 1)).alias("gram")).agg(F.count("*").alias("n"))
-    prob = np.full(1, 1.0 / SYMBOLS)
-    for order, t in enumerate(reversed(tables), 1):
-        size = SYMBOLS**order
-        own, gamma = np.zeros(size), np.ones(size // SYMBOLS)
-        found = t.toPandas()  # at most SYMBOLS ** order rows
-        own[found["gram"].to_numpy()] = found["p"].to_numpy()
-        gamma[found["ctx"].to_numpy()] = found["gamma"].to_numpy()
-        lower = np.full(size, prob[0]) if order == 1 else np.tile(prob, SYMBOLS)
-        prob = own + np.repeat(gamma, SYMBOLS) * lower
-    return {"letters": letters, "log2": zlib.compress(np.log2(prob).astype(np.float32).tobytes(), 1)}
+def _scores(x: DataFrame, good: DataFrame, some: bool, unit: str) -> DataFrame:
+    """(id, lang, fold, n_symbols, b0, b1) of every row."""
+    trusted = x.join(good, x["id"] == good["_g"], "left_semi") if some else x
+    if unit == "symbol":
+        return symbols.scored(x.select("id", "lang", "fold", "text"), trusted.select("fold", "text"))
+    rows = stored(x.withColumn("rid", F.monotonically_increasing_id()))  # the row number names a row in both readings
+    bits = ngrams.bits(rows.select("rid", "text"), stored(trusted.select(F.col("fold").cast("long").alias("rid"), "text")))
+    return rows.join(bits, "rid", "left").select("id", "lang", "fold", F.coalesce("n_words", F.lit(0)).alias("n_symbols"), "b0", "b1")
 
 
-def classify(docs: DataFrame, labels: DataFrame, id_col="doc_id", text_col="text", lang_col="lang", quantile=QUANTILE, slack=SLACK) -> DataFrame:
+def classify(docs: DataFrame, labels: DataFrame, id_col="doc_id", text_col="text", lang_col="lang", quantile=QUANTILE, slack=SLACK, unit="symbol") -> DataFrame:
     """One row per row: (id, lang, n_symbols, perplexity, threshold, kept).
 
-    ``labels`` (id, quality): texts with quality 1 are trusted; without any, all texts are.
-    Null and empty texts have no perplexity and are not kept; a language without trusted texts
-    has the threshold of all.  ``n_symbols`` counts words.  ``docs`` is read twice and must give
-    its rows in the same partitions both times, as tables do.
+    ``labels`` (id, quality): texts with quality 1 are trusted; without any, all texts are.  A
+    trusted text is scored by the fold that it is not counted in, other texts by the mean of both.
+    Null, empty and blank texts have no perplexity and are not kept; a language without trusted
+    texts (null too) has the threshold of all.  Repeated rows and texts of any length are scored
+    row by row; equal texts fall in one fold.  Extra columns are ignored.  Empty input: no rows.
     """
+    if unit not in PRIOR:
+        raise ValueError("unit is 'symbol' or 'word'")
     good = labels.where("quality = 1").select(F.col(id_col).alias("_g")).distinct()
-    x = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"), F.col(lang_col).cast("string").alias("lang"))
-    # the row number names a row in both readings; the fold of a text is the same for its copies
-    x = x.withColumn("rid", F.monotonically_increasing_id())
-    some = good.count() > 0
-    fold = F.pmod(F.xxhash64("text"), F.lit(ngrams.FOLDS))
-    # only the trusted texts are moved, once
-    trusted = x.join(good.hint("shuffle_hash"), x["id"] == good["_g"], "left_semi") if some else x
-    trusted = stored(trusted.select(fold.alias("rid"), "text"))
-    found = stored(ngrams.bits(x.select("rid", "text"), trusted))
-    head = x.select("rid", "id", "lang", fold.alias("fold"))
+    some = not good.isEmpty()
+    fold = F.pmod(F.xxhash64(F.col(text_col)), F.lit(symbols.FOLDS)).cast("int")
+    x = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"), F.col(lang_col).cast("string").alias("lang"), fold.alias("fold"))
+    head = stored(_scores(x, good, some, unit))
     head = head.join(good, head["id"] == good["_g"], "left").withColumn("trusted", F.col("_g").isNotNull() | F.lit(not some))
     other = F.when(F.col("fold") == 0, F.col("b1")).otherwise(F.col("b0"))
-    scored = stored(
-        head.join(found, "rid", "left").select(
-            "id", "lang", "trusted", F.coalesce("n_words", F.lit(0)).alias("n_symbols"),
-            F.when(F.col("trusted"), other).otherwise((F.col("b0") + F.col("b1")) / 2).alias("bits"),
-        )
-    )
+    bits = F.when(F.col("trusted"), other).otherwise((F.col("b0") + F.col("b1")) / 2)
+    scored = head.select("id", "lang", "trusted", "n_symbols", F.when(F.col("n_symbols") > 0, bits).alias("bits"))
     mean = scored.agg(F.sum("bits") / F.greatest(F.sum("n_symbols"), F.lit(1))).first()[0] or 0.0
-    ppl = F.when(F.col("n_symbols") > 0, F.pow(F.lit(2.0), (F.col("bits") + PRIOR_WORDS * mean) / (F.col("n_symbols") + 1 + PRIOR_WORDS)))
-    scored = scored.withColumn("perplexity", ppl)
+    more = PRIOR[unit]
+    ppl = F.when(F.col("n_symbols") > 0, F.pow(F.lit(2.0), (F.col("bits") + more * mean) / (F.col("n_symbols") + 1 + more)))
+    scored = stored(scored.withColumn("perplexity", ppl))
     base = scored.where("trusted and perplexity is not null")
-    bounds = {r.lang: r.t for r in base.groupBy("lang").agg(F.percentile_approx("perplexity", quantile, 10_000).alias("t")).collect()}  # a row per language
+    bounds = base.groupBy("lang").agg(F.percentile_approx("perplexity", quantile, 10_000).alias("_t")).select(F.col("lang").alias("_lang"), "_t")
     every = base.agg(F.percentile_approx("perplexity", quantile, 10_000)).first()[0]
-    rows = [(k, float(v)) for k, v in bounds.items() if k is not None]
-    table = docs.sparkSession.createDataFrame(rows, "_lang string, _t double")
-    out = scored.join(F.broadcast(table), scored["lang"] == table["_lang"], "left")
+    out = scored.join(bounds, scored["lang"] == bounds["_lang"], "left")  # one row per language: small or not, the engine picks the join
     limit = F.coalesce("_t", F.lit(every).cast("double")) * slack
     return out.select("id", "lang", "n_symbols", "perplexity", limit.alias("threshold"), F.coalesce(F.col("perplexity") <= limit, F.lit(False)).alias("kept"))

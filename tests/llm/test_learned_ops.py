@@ -8,7 +8,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from dyadfactor.llm import embeddings, licenses, packing, perplexity, quality_rules, queries, toxicity
+from dyadfactor.llm import embeddings, licenses, packing, perplexity, quality_rules, queries, symbols, toxicity
 
 SMALL = "/root/testdata/sf0.001"
 MEDIUM = "/root/testdata/sf0.01"
@@ -91,14 +91,8 @@ def test_toxicity_edges(spark):
     assert got[3] > 0.5 > got[2] == got[1] == got[None]
 
 
-def test_letter_model_is_a_distribution(spark):
-    text = spark.createDataFrame([("the cat sat on the mat. the end",), ("A béta cаt \U0001f600 12",), (None,), ("",)], "text string")
-    model = perplexity.fit(text)
-    import zlib
-
-    p = np.exp2(np.frombuffer(zlib.decompress(model["log2"]), np.float32).astype(float)).reshape(-1, perplexity.SYMBOLS)
-    assert p.min() > 0 and p.sum(axis=1) == pytest.approx(1, abs=1e-4)
-    points, first = perplexity.code_points(np.frombuffer("aé€\U0001f600".encode(), np.uint8), np.array([0, 1, 10]))
+def test_code_points():
+    points, first = symbols.code_points(np.frombuffer("aé€\U0001f600".encode(), np.uint8), np.array([0, 1, 10]))
     assert points.tolist() == [97, 0xE9, 0x20AC, 0x1F600] and first.tolist() == [0, 1, 4]
 
 

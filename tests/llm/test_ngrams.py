@@ -9,12 +9,12 @@ from pyspark.sql import functions as F
 from dyadfactor.llm import ngrams, perplexity
 
 
-def plain_bits(train, text, order):
-    """Bits of ``text`` under an interpolated modified Kneser-Ney model, straight from its definition."""
-    pad = lambda t: ["<"] * (order - 1) + t.lower().split() + [">"]
+def plain_model(train, order):
+    """Bits of a list of units under an interpolated modified Kneser-Ney model of such lists, straight from its definition."""
+    pad = lambda t: ["<"] * (order - 1) + t + [">"]
     counts = {order: collections.Counter()}
     for t in train:
-        w = pad(t) if t.split() else []
+        w = pad(t) if t else []
         counts[order].update(tuple(w[i : i + order]) for i in range(len(w) - order + 1))
     for k in range(order - 1, 0, -1):
         counts[k] = collections.Counter(g[1:] for g in counts[k + 1])
@@ -35,8 +35,16 @@ def plain_bits(train, text, order):
         own = counts[k][g] - d(counts[k][g]) if g in counts[k] else 0
         return (own + sum(map(d, same.values())) * p(g[1:])) / sum(same.values())
 
-    w = pad(text)
-    return -sum(math.log2(p(tuple(w[i : i + order]))) for i in range(len(w) - order + 1))
+    def bits(text):
+        w = pad(text)
+        return -sum(math.log2(p(tuple(w[i : i + order]))) for i in range(len(w) - order + 1))
+
+    return bits
+
+
+def plain_bits(train, text, order):
+    """The same for texts, by words."""
+    return plain_model([t.lower().split() for t in train], order)(text.lower().split())
 
 
 def test_bits_are_those_of_the_definition(spark):
@@ -59,7 +67,7 @@ def test_scores_use_letters_and_words_of_any_number(spark):
     strange = [(1000, " ".join(reversed(docs[0][1].split())), "zh"), (1001, " ".join(chr(0x8000 + j) for j in range(60)), "zh")]
     labels = spark.createDataFrame([(i, 1) for i in range(400)], "doc_id long, quality int")
     frame = spark.createDataFrame(docs + strange, "doc_id long, text string, lang string")
-    got = {r.id: r for r in perplexity.classify(frame, labels).collect()}
+    got = {r.id: r for r in perplexity.classify(frame, labels, unit="word").collect()}
     middle = sorted(got[i].perplexity for i in range(400))[200]
     assert got[1001].perplexity > got[1000].perplexity > 2 * middle
     assert got[0].n_symbols == 60 and sum(got[i].kept for i in range(400)) > 390 and not got[1001].kept
