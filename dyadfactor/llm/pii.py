@@ -5,10 +5,14 @@ without recursion or quadratic retries: separators whose role depends on their n
 first replaced, one character for one, by private-use characters.  Positions are running sums
 of the lengths of the pieces around the matches.
 
-The base spans are the seeds of a bootstrap: the words beside them are lexical patterns, and a
-pattern-instance graph is scored in turns (a pattern by the mean score of its instances, an
-instance by its patterns).  Tokens with digits or an at sign that no base span touches, met by
-patterns of high confidence, are added as spans of kind ``context``.
+A bootstrap adds spans.  Its seed entities are the base spans, values that stand behind a key name
+(``token = "..."``) and values of a few published key formats.  What surrounds and shapes an entity
+is its lexical patterns: the key it is assigned to, the words beside it, its alphabet and length,
+its first letters.  The graph of patterns and instances is scored in turns, by kind: a pattern by
+the scores of its instances over all its instances, an instance by its patterns; instances accepted
+in one turn bring in patterns in the next.  An occurrence is reported by its own patterns, with its
+kind.  Plain numbers that no base rule takes (a failed check digit, a part above 255) count against
+the patterns they stand in and are never reported.
 """
 
 from __future__ import annotations
@@ -33,9 +37,17 @@ PATTERN = {
 TOKEN = rf"(?<![^{BLANK}])[^{BLANK}0-9@]*+[0-9@][^{BLANK}]*+"
 PART = "0*(?:25[0-5]|2[0-4][0-9]|1[0-9][0-9]|[1-9]?[0-9])"
 
-#: A pattern is trusted from so many distinct instances and this confidence; an instance is reported from this score.
+#: Key names whose assigned values are seeds, and published formats of keys.
+SEED_KEYS = r"(?:^|[^\p{L}])(?:password|passwd|pwd|secret|token|api[_-]?key|access[_-]?key)[\"'`]?\s*[=:]+\s*$"
+SEED_FORMATS = r"^(?:AKIA|ASIA)[0-9A-Z]{16}$|^gh[pousr]_[0-9A-Za-z]{36}$|^sk_live_[0-9A-Za-z]{24,}$"
+SECRET = len(KINDS) + 1
+KIND_NAMES = (*KINDS, "secret")
+#: A value shorter than this is no entity.
+LEAST_LENGTH = 6
+#: A pattern is trusted from so many distinct instances and this confidence; an occurrence is reported from this score.
 LEAST_INSTANCES, LEAST_CONFIDENCE, LEAST_SCORE, ROUNDS = 3, 0.8, 0.9, 3
-CONTEXT_CHARS = 64
+#: Text beside a token in which its neighbouring words are looked for; a word that fills it is no pattern.
+CONTEXT_CHARS = 256
 CHUNK = 256
 
 
@@ -136,15 +148,25 @@ def with_base(frame: DataFrame, text: str) -> DataFrame:
 
 def _joined(kinds) -> Column:
     def lines(kind):
-        return F.transform(kind, lambda x: F.concat_ws(":", F.lit(kind), x["s"], x["e"]))
+        name = (lambda x: F.concat(F.lit("context_"), x["kind"])) if kind == "context" else (lambda x: F.lit(kind))
+        return F.transform(kind, lambda x: F.concat_ws(":", name(x), x["s"], x["e"]))
 
     return F.array_join(F.concat(*[lines(k) for k in kinds]), ",")
 
 
+def _coded(number: int):
+    return lambda b: F.struct(b["s"].alias("s"), b["e"].alias("e"), F.lit(number).alias("k"))
+
+
 def occurrences(frame: DataFrame) -> DataFrame:
-    """(id, th, s, e, token, seed, patterns) of every token with a digit or at sign; ``frame`` has the base arrays."""
+    """(id, th, s, e, value, kind, plain, patterns) of every token with a digit or at sign; ``frame`` has the base arrays.
+
+    ``s`` and ``e`` bound the value: the token without a key name, quotes and closing marks.  ``kind``
+    counts from 1 in ``KIND_NAMES``, 0 where the token is no seed.
+    """
     x = _cut(frame.where(F.col("text").rlike("[0-9@]")), TOKEN, "text", F.lit(True))
-    x = x.withColumn("_x", _located("_m", "_p")).withColumn("_base", F.concat(*KINDS))
+    coded = [F.transform(k, _coded(n)) for n, k in enumerate(KINDS, 1)]
+    x = x.withColumn("_x", _located("_m", "_p")).withColumn("_base", F.concat(*coded))
     part = lambda c: F.slice("_base", c * CHUNK + 1, CHUNK)
     last = F.greatest(F.ceil(F.size("_base") / CHUNK).cast("int") - 1, F.lit(0))
     bounds = F.transform(
@@ -153,14 +175,14 @@ def occurrences(frame: DataFrame) -> DataFrame:
     )
 
     def touched(t, chunks):
-        return F.exists(chunks, lambda c: (c["lo"] < t["e"]) & (c["hi"] > t["s"]) & F.exists(c["b"], lambda b: (b["s"] < t["e"]) & (b["e"] > t["s"])))
+        near = F.filter(chunks, lambda c: (c["lo"] < t["e"]) & (c["hi"] > t["s"]))
+        return F.array_max(F.flatten(F.transform(near, lambda c: F.transform(F.filter(c["b"], lambda b: (b["s"] < t["e"]) & (b["e"] > t["s"])), lambda b: b["k"]))))
 
     def near(t, i, chunks):
         return F.struct(
             t["s"].alias("s"),
-            t["e"].alias("e"),
             t["m"].alias("token"),
-            F.coalesce(touched(t, chunks), F.lit(False)).alias("seed"),
+            F.coalesce(touched(t, chunks), F.lit(0)).alias("kind"),
             F.right(F.get("_p", i), F.lit(CONTEXT_CHARS)).alias("before"),
             F.left(F.get("_p", i + 1), F.lit(CONTEXT_CHARS)).alias("after"),
         )
@@ -168,70 +190,102 @@ def occurrences(frame: DataFrame) -> DataFrame:
     # Everything a row needs is inside its struct, so no array is copied per token.  The outer
     # form keeps the optimiser from adding a filter that would work the whole array out again.
     x = x.withColumn("_o", bound(bounds, lambda chunks: F.transform("_x", lambda t, i: near(t, i, chunks)))).select("id", "th", F.explode_outer("_o").alias("o")).select("id", "th", "o.*").where("s is not null")
-    left = F.regexp_extract(F.lower("before"), rf"([^{BLANK}]++)[{BLANK}]*$", 1)
-    right = F.regexp_extract(F.lower("after"), rf"^[{BLANK}]*([^{BLANK}]+)", 1)
-    x = x.withColumns({"l": left, "r": right}).drop("before", "after")
-    # a side without a word is no pattern
-    some_l, some_r = F.when(F.length("l") > 0, F.col("l")), F.when(F.length("r") > 0, F.col("r"))
-    sides = [F.concat(F.lit("L "), some_l), F.concat(F.lit("R "), some_r), F.concat(F.lit("B "), some_l, F.lit(" "), some_r)]
-    patterns = F.array_compact(F.array(*sides))
-    return x.withColumn("patterns", patterns).drop("l", "r")
-
-
-def learn(found: DataFrame) -> tuple[DataFrame, DataFrame]:
-    """Scores of the pattern-instance graph after the last turn: (pattern, conf) trusted ones, (token, score) unseen ones."""
-    edges = stored(
-        found.select("token", "seed", F.explode("patterns").alias("pattern"))
-        .groupBy("pattern", "token")
-        .agg(F.max(F.col("seed").cast("int")).alias("seed"))
-    )
-    tokens = None
+    x = x.withColumn("_t", F.regexp_replace("token", r"(?<=[\p{L}\p{N}])[^\p{L}\p{N}]++$", ""))
+    x = x.withColumn("value", F.regexp_replace("_t", "^.*[=:\"'`]", ""))
+    begin = F.length("_t") - F.length("value")
+    x = x.withColumn("_lead", F.lower(F.concat("before", F.substring("_t", F.lit(1), begin))))
+    x = x.withColumn("_lead", F.regexp_replace("_lead", r"[\"'`(\[{<]+$", ""))
+    x = x.withColumn("e", F.col("s") + F.length("_t")).withColumn("s", F.col("s") + begin)
+    x = x.where((F.length("value") >= LEAST_LENGTH) & F.col("value").rlike("[0-9@]"))
+    plain = F.col("value").rlike(r"^[0-9.,:/()+-]+$")
+    seed = (F.col("_lead").rlike(SEED_KEYS) | F.col("value").rlike(SEED_FORMATS)) & ~plain
+    x = x.withColumn("plain", plain).withColumn("kind", F.when(F.col("kind") > 0, F.col("kind")).when(seed, SECRET).otherwise(0))
+
+    def some(pattern, text, group=1):
+        found = F.regexp_extract(text, pattern, group)
+        return F.when((F.length(found) > 0) & (F.length(found) < CONTEXT_CHARS), found)
+
+    key = some(r"([\p{L}_-]+)[\"'`]?\s*[=:]+\s*$", F.col("_lead"))
+    left = some(rf"([^{BLANK}]++)[{BLANK}]*$", F.col("_lead"))
+    right = some(rf"^[{BLANK}]*([^{BLANK}]+)", F.lower("after"))
+    v = F.col("value")
+    letters = v.rlike("[A-Za-z]")
+    alphabet = F.when(v.rlike("^[0-9a-f]+$") & letters, "hex").when(v.rlike("^[0-9A-Z]+$") & letters, "upper").when(v.rlike("^[0-9A-Za-z]+$") & letters, "letters")
+    shape = F.when(F.length(v) >= 8, F.concat_ws(" ", alphabet, F.length(v)))
+    shape = F.when(alphabet.isNotNull(), shape)
+    first = F.when(v.rlike("^[A-Za-z]{4}"), F.concat_ws(" ", F.substring(v, 1, 4), shape))
+    x = x.withColumns({"_k": key, "_l": left, "_r": right, "_s": shape, "_f": F.when(shape.isNotNull(), first)})
+    named = [F.concat(F.lit(f"{n} "), F.col(c)) for n, c in (("K", "_k"), ("L", "_l"), ("R", "_r"), ("S", "_s"), ("F", "_f"))]
+    both = F.concat(F.lit("B "), F.col("_l"), F.lit(" "), F.col("_r"))
+    patterns = F.array_compact(F.array(*named, both))
+    return x.select("id", "th", "s", "e", "value", "kind", "plain", patterns.alias("patterns"))
+
+
+def _noisy_or(confidence: str) -> Column:
+    return 1 - F.exp(F.sum(F.log1p(-F.least(confidence, F.lit(0.9999)))))
+
+
+def learn(found: DataFrame) -> DataFrame:
+    """(pattern, as_kind, conf): trusted patterns of the scored pattern-instance graph, by kind."""
+    edges = stored(found.select("value", "kind", F.explode("patterns").alias("pattern")).groupBy("pattern", "value").agg(F.max("kind").alias("kind")))
+    size = edges.groupBy("pattern").agg(F.count("*").alias("size"))
+    known = edges.where("kind > 0").select("pattern", F.col("kind").alias("as_kind"), F.lit(1.0).alias("score"))
+    instances, trusted = None, None
     for _ in range(ROUNDS):
-        scored = edges.withColumn("score", F.col("seed").cast("double"))
-        if tokens is not None:
-            scored = edges.join(tokens, "token", "left").withColumn("score", F.greatest(F.col("seed").cast("double"), F.coalesce("score", F.lit(0.0))))
-        trusted = (
-            scored.groupBy("pattern")
-            .agg(F.avg("score").alias("conf"), F.count("*").alias("n"), F.sum("seed").alias("seeds"))
-            .where((F.col("seeds") >= LEAST_INSTANCES) & (F.col("conf") >= LEAST_CONFIDENCE))
-            .select("pattern", "conf")
-        )
-        tokens = stored(
-            edges.where("seed = 0")
-            .join(trusted, "pattern")
-            .groupBy("token")
-            .agg((1 - F.exp(F.sum(F.log1p(-F.least("conf", F.lit(0.95)))))).alias("score"))
-        )
-    return trusted, tokens.where(F.col("score") >= LEAST_SCORE)
+        scored = known
+        if instances is not None:
+            more = edges.where("kind = 0").join(instances, "value").select("pattern", "as_kind", "score")
+            scored = known.unionByName(more)
+        sums = scored.groupBy("pattern", "as_kind").agg(F.sum("score").alias("total"), F.count_if(F.col("score") >= LEAST_SCORE).alias("sure"))
+        conf = F.col("total") / (F.col("size") + 1)  # one doubt, so a pattern of few instances stays unsure
+        trusted = sums.where(F.col("sure") >= LEAST_INSTANCES).join(size, "pattern").withColumn("conf", conf).where(F.col("conf") >= LEAST_CONFIDENCE)
+        trusted = stored(trusted.select("pattern", "as_kind", "conf"))
+        instances = stored(edges.where("kind = 0").join(trusted, "pattern").groupBy("value", "as_kind").agg(_noisy_or("conf").alias("score")))
+    return trusted
+
+
+def accepted(found: DataFrame, trusted: DataFrame) -> DataFrame:
+    """(id, th, s, e, as_kind) of seeds behind key names and of occurrences whose own patterns are sure enough."""
+    seeds = found.where(F.col("kind") == SECRET).select("id", "th", "s", "e", F.col("kind").alias("as_kind"))
+    free = found.where("kind = 0 and not plain").select("id", "th", "s", "e", F.explode("patterns").alias("pattern"))
+    score = free.join(trusted, "pattern").groupBy("id", "th", "s", "e", "as_kind").agg(_noisy_or("conf").alias("score"))
+    best = score.where(F.col("score") >= LEAST_SCORE).groupBy("id", "th", "s", "e").agg(F.max_by("as_kind", F.struct("score", "as_kind")).alias("as_kind"))
+    return seeds.distinct().unionByName(best)
 
 
 def find(docs: DataFrame, id_col="doc_id", text_col="text", keep_text=False) -> DataFrame:
-    """One row per row: (id, th, email, ip, card, phone, context[, text]), each an array of (s, e) in code points.
+    """One row per row: (id, th, email, ip, card, phone, secret, context[, text]).
 
-    Null text counts as empty.  Rows that repeat an id with another text are told apart by the
-    text's hash.  Extra columns are ignored; an empty input gives no rows.
+    Each is an array of (s, e) in code points; ``context`` has the kind too and holds discovered
+    spans of the four base kinds.  Null text counts as empty.  Rows that repeat an id with another
+    text are told apart by the text's hash; repeated rows get the same spans each.  Extra columns
+    are ignored; an empty input gives no rows.
     """
     x = docs.select(F.col(id_col).alias("id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
     x = x.withColumn("th", F.xxhash64("text"))
     base = with_base(x, "text")
     found = stored(occurrences(base))
-    _, tokens = learn(found)
+    spans = accepted(found, learn(found))
+    name = F.get(F.array(*[F.lit(k) for k in KIND_NAMES]), F.col("as_kind") - 1)
     new = (
-        found.where("not seed")
-        .join(tokens, "token")
-        .groupBy("id", "th")
-        .agg(F.array_sort(F.collect_set(F.struct("s", "e"))).alias("context"))
-        .select(F.col("id").alias("_id"), F.col("th").alias("_th"), "context")
+        spans.groupBy("id", "th")
+        .agg(
+            F.array_sort(F.collect_set(F.when(F.col("as_kind") == SECRET, F.struct("s", "e")))).alias("secret"),
+            F.array_sort(F.collect_set(F.when(F.col("as_kind") < SECRET, F.struct("s", "e", name.alias("kind"))))).alias("context"),
+        )
+        .select(F.col("id").alias("_id"), F.col("th").alias("_th"), "secret", "context")
     )
     both = base.join(new, base["id"].eqNullSafe(new["_id"]) & (base["th"] == new["_th"]), "left")
-    return both.select("id", "th", *KINDS, F.coalesce("context", F.array().cast(SPANS)).alias("context"), *(["text"] if keep_text else []))
+    empty = lambda c, kind: F.coalesce(c, F.array().cast(kind)).alias(c)
+    return both.select("id", "th", *KINDS, empty("secret", SPANS), empty("context", "array<struct<s:bigint,e:bigint,kind:string>>"), *(["text"] if keep_text else []))
 
 
 def redact(docs: DataFrame, id_col="doc_id", text_col="text") -> DataFrame:
     """``docs`` with every found span replaced by its kind in brackets; null texts stay null, other columns are kept."""
     whole = docs.withColumn("_text", F.coalesce(F.col(text_col), F.lit(""))).withColumn("_th", F.xxhash64("_text"))
     spans = stored(find(docs, id_col, text_col).dropDuplicates(["id", "th"]))
-    tagged = [F.expr(f"transform({k}, x -> struct(x.s as s, x.e as e, '[{k.upper()}]' as tag))") for k in (*KINDS, "context")]
+    tagged = [F.expr(f"transform({k}, x -> struct(x.s as s, x.e as e, '[{k.upper()}]' as tag))") for k in KIND_NAMES]
+    tagged.append(F.expr("transform(context, x -> struct(x.s as s, x.e as e, concat('[', upper(x.kind), ']') as tag))"))
     spans = spans.select(F.col("id").alias("_i"), F.col("th").alias("_h"), F.array_sort(F.concat(*tagged)).alias("_cut"))
     x = whole.join(spans, whole[id_col].eqNullSafe(spans["_i"]) & (whole["_th"] == spans["_h"]), "left").drop("_i", "_h", "_th")
 

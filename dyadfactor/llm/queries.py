@@ -22,8 +22,10 @@ def pii_digest(found):
         F.col("id").alias("doc_id"),
         *[F.size(k).cast("long").alias(f"n_{k}") for k in kinds],
         F.sha2(base.cast("binary"), 256).alias("base_sha256"),
-        pii._joined([*kinds, "context"]).alias("spans"),
+        pii._joined([*pii.KIND_NAMES, "context"]).alias("spans"),
+        F.size("secret").cast("long").alias("n_secret"),
         F.size("context").cast("long").alias("n_context"),
+        sum((F.size(k) for k in (*pii.KIND_NAMES, "context")), F.lit(0)).cast("long").alias("n_spans"),
     )
 
 

@@ -4,8 +4,11 @@ from dyadfactor.llm import pii
 
 
 def test_found_token_inside_a_card_number(spark, monkeypatch):
-    monkeypatch.setattr(pii, "learn", lambda found: (None, spark.createDataFrame([("4111",)], "token string")))
-    rows = [(1, "code 4111 and card 4111 1111 1111 1111 é a.b@example.com end"), (2, None), (3, "nothing")]
+    def only(found, trusted):
+        return found.where("kind = 0 and value = '411111'").selectExpr("id", "th", "s", "e", "1 as as_kind")
+
+    monkeypatch.setattr(pii, "accepted", only)
+    rows = [(1, "code 411111 and card 411111 1111111111 é a.b@example.com end"), (2, None), (3, "nothing")]
     docs = spark.createDataFrame(rows, "doc_id long, text string")
     got = {r.doc_id: r.text for r in pii.redact(docs).collect()}
-    assert got == {1: "code [CONTEXT] and card [CARD] é [EMAIL] end", 2: None, 3: "nothing"}
+    assert got == {1: "code [EMAIL] and card [CARD] é [EMAIL] end", 2: None, 3: "nothing"}
