@@ -1,13 +1,16 @@
 """Operator 8: near-duplicate vectors through spherical-cap filters.
 
-After a random rotation a vector is cut into two halves; a filter is a pair of random
-codewords, one per half, and holds every vector whose summed inner products exceed a bound
-(a cap around the pair's direction).  As filters are products, a vector lists all filters it
-exceeds from two short sorted lists.  Vectors meet inside filters and cosines are verified in
-double precision.  A pair that shares several filters counts in the first of them only.
-
-Filters that hold many vectors are split into parts, and every two parts meet in a task of
-their own, so no task grows with a filter.
+Equal vectors are one vector with a multiplicity from the start.  After a random rotation a vector
+is cut into two halves; a filter is a pair of random codewords, one per half, and holds every
+vector whose summed inner products exceed a bound (a cap around the pair's direction).  As filters
+are products, all filters that a vector exceeds follow from two short score lists.
+
+A vector travels once for each first codeword among its filters, as 8-bit components with the norm
+of what rounding lost.  Inside such a group the vectors of each filter are compared; a product that
+is clear of the threshold by both lost norms is decided there, and only pairs closer to it are
+verified from the vectors themselves, in double precision.  A pair that shares several filters
+counts in the first of them only.  Groups that hold many vectors are split into parts, and every
+two parts meet in a task of their own, so no task grows with a group.
 """
 
 from __future__ import annotations
@@ -19,21 +22,19 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from dyadfactor.llm.common import components, stored
+from dyadfactor.llm.common import components, settle, stored
 
 #: Vectors an average filter should hold; filters a vector should be in; fewest it is put in.
-FILTER_ROWS, MEMBERSHIPS, LEAST_MEMBERSHIPS = 150, 30, 16
-PART_ROWS = 2048
+FILTER_ROWS, MEMBERSHIPS, LEAST_MEMBERSHIPS = 150, 18, 10
+PART_ROWS = 20_000
+#: Vectors, about, from which the bound of the caps is taken.
+SAMPLE, SAMPLE_SCORES = 4_096, 1 << 26
 
 
-def plan(n: int) -> tuple[int, float]:
-    """(codewords per half, bound in standard deviations) for ``n`` vectors."""
+def shape(n: int) -> tuple[int, float]:
+    """(codewords per half, share of all vectors that a filter should hold) for ``n`` vectors."""
     p = min(0.05, FILTER_ROWS / max(n, 1))
-    lo, hi = 0.0, 9.0
-    for _ in range(60):
-        mid = (lo + hi) / 2
-        lo, hi = (mid, hi) if math.erfc(mid / math.sqrt(2)) / 2 > p else (lo, mid)
-    return max(6, math.ceil(math.sqrt(MEMBERSHIPS / p))), lo
+    return max(6, math.ceil(math.sqrt(MEMBERSHIPS / p))), p
 
 
 def codebook(dim: int, words: int, seed: int = 17):
@@ -47,167 +48,243 @@ def codebook(dim: int, words: int, seed: int = 17):
     return turn, half, books
 
 
-def filters_of(v: np.ndarray, words: int, bound: float) -> list[np.ndarray]:
-    """For each unit row of ``v`` the sorted filter numbers above the bound, or its best few if those are more."""
-    dim = v.shape[1]
-    turn, half, books = codebook(dim, words)
+def scores(v: np.ndarray, words: int) -> tuple[np.ndarray, np.ndarray]:
+    """Inner products of unit rows with the codewords of both halves."""
+    turn, half, books = codebook(v.shape[1], words)
     r = v @ turn
-    left, right = r[:, :half] @ books[0].T, r[:, half:] @ books[1].T
-    if dim < 2:
-        right = np.zeros_like(left)
-    cut = bound * math.sqrt(2.0 / dim)
-    out = []
-    for a, b in zip(left, right, strict=True):
-        ia, ib = np.argsort(-a), np.argsort(-b)
-        sa, sb = a[ia], b[ib]
-        reach = np.searchsorted(-sb, -(cut - sa), side="right")  # how far down the second list each first word goes
-        if reach.sum() < LEAST_MEMBERSHIPS:
-            m = min(LEAST_MEMBERSHIPS, words)
-            top = sa[:m, None] + sb[None, :m]
-            flat = np.argsort(-top, axis=None, kind="stable")[:LEAST_MEMBERSHIPS]
-            x, y = np.unravel_index(flat, top.shape)
-        else:
-            x = np.repeat(np.arange(len(reach)), reach)
-            y = np.arange(reach.sum()) - np.repeat(np.cumsum(reach) - reach, reach)
-        out.append(np.sort(ia[x].astype(np.int64) * words + ib[y]))
-    return out
-
-
-def _members(words: int, bound: float, with_vector: bool):
+    return r[:, :half] @ books[0].T, r[:, half:] @ books[1].T
+
+
+def bound_of(v: np.ndarray, words: int, share: float) -> float:
+    """The score that a filter exceeds with probability ``share``, from a sample's rows and of the filters as many as are quick."""
+    left, right = (x[:, :1024] for x in scores(v, words))
+    pairs = left.shape[1] * right.shape[1]
+    rows = min(len(v), max(1, SAMPLE_SCORES // pairs))
+    wanted = max(1, round(share * pairs * rows))
+    kept, few = np.zeros(0), max(1, (1 << 22) // pairs)
+    for a in range(0, rows, few):
+        some = (left[a : min(rows, a + few), :, None] + right[a : min(rows, a + few), None, :]).ravel()
+        kept = np.concatenate([kept, some])
+        if len(kept) > wanted:
+            kept = np.partition(kept, len(kept) - wanted)[-wanted:]
+    return float(kept.min())
+
+
+def filters_of(v: np.ndarray, words: int, bound: float) -> tuple[np.ndarray, np.ndarray]:
+    """(row, filter) of each unit row's filters above the bound, in order; a row with too few of them gets its best."""
+    left, right = scores(v, words)
+    row, a = np.nonzero(left >= bound - right.max(axis=1)[:, None])
+    pair, b = np.nonzero(right[row] >= (bound - left[row, a])[:, None])
+    who, number = row[pair], a[pair].astype(np.int64) * words + b
+    poor = np.flatnonzero(np.bincount(who, minlength=len(v)) < LEAST_MEMBERSHIPS)
+    if len(poor):
+        m = min(LEAST_MEMBERSHIPS, words)
+        ia, ib = np.argsort(-left[poor], axis=1)[:, :m], np.argsort(-right[poor], axis=1)[:, :m]
+        top = np.take_along_axis(left[poor], ia, 1)[:, :, None] + np.take_along_axis(right[poor], ib, 1)[:, None, :]
+        best = np.argsort(-top.reshape(len(poor), -1), axis=1, kind="stable")[:, :LEAST_MEMBERSHIPS]
+        few = np.take_along_axis(ia, best // m, 1).astype(np.int64) * words + np.take_along_axis(ib, best % m, 1)
+        rest = ~np.isin(who, poor)
+        who = np.concatenate([who[rest], np.repeat(poor, best.shape[1])])
+        number = np.concatenate([number[rest], few.ravel()])
+    order = np.lexsort((number, who))
+    return who[order], number[order]
+
+
+def unit_rows(column: pa.Array):
+    """Indices and unit rows of a list column's vectors, dimension by dimension."""
+    size = np.diff(np.asarray(column.offsets))
+    flat = column.flatten().to_numpy(zero_copy_only=False).astype(np.float64)
+    first = np.cumsum(size) - size
+    for dim in np.unique(size).tolist():
+        at = np.flatnonzero(size == dim)
+        v = flat[first[at][:, None] + np.arange(dim)]
+        v = v / np.abs(v).max(axis=1, keepdims=True)  # so squares neither vanish nor overflow
+        yield dim, at, v / np.linalg.norm(v, axis=1, keepdims=True)
+
+
+def _groups(words: int, bounds: dict, least: float, payload: bool):
+    """(uid, mult, vec) -> (group[, uid, body]): one row for each first codeword among a vector's filters."""
+
     def run(batches):
         for batch in batches:
-            for a in range(0, batch.num_rows, 2000):
-                part = batch.slice(a, 2000)
-                v = np.stack(part.column(1).to_numpy(zero_copy_only=False)).astype(np.float64)
-                lists = filters_of(v / np.linalg.norm(v, axis=1, keepdims=True), words, bound)
-                size = [len(x) for x in lists]
-                row = np.repeat(np.arange(len(lists)), size)
-                key = pa.array(np.concatenate(lists))
-                if not with_vector:
-                    yield pa.RecordBatch.from_arrays([key], names=["key"])
-                    continue
-                held = pa.array([x.tolist() for x in lists], pa.list_(pa.int64()))
-                at = pa.array(row)
-                yield pa.RecordBatch.from_arrays([key, part.column(0).take(at), part.column(1).take(at), held.take(at)], names=["key", "id", "vec", "held"])
+            for s in range(0, batch.num_rows, 1000):
+                part = batch.slice(s, 1000)
+                uid, mult = part.column(0).to_numpy(), part.column(1).to_numpy()
+                for dim, at, v in unit_rows(part.column(2)):
+                    who, number = filters_of(v, words, bounds.get(dim, least * math.sqrt(2.0 / dim)))
+                    head = number // words
+                    new = np.flatnonzero(np.append(True, (who[1:] != who[:-1]) | (head[1:] != head[:-1])))
+                    group = (np.int64(dim) << 32) + head[new]
+                    if not payload:
+                        yield pa.RecordBatch.from_arrays([pa.array(group)], names=["grp"])
+                        continue
+                    scale = np.abs(v).max(axis=1) / 127
+                    q = np.rint(v / scale[:, None]).astype(np.int8)
+                    lost = np.linalg.norm(v - q * scale[:, None], axis=1)
+                    start = np.searchsorted(who, np.arange(len(v)))
+                    end = np.append(new[1:], len(who))
+                    small = number.astype("<u4")
+                    fixed = np.stack([scale, lost], axis=1).astype("<f4")
+                    count = mult[at].astype("<i8")
+                    body = [count[w].tobytes() + fixed[w].tobytes() + q[w].tobytes() + small[start[w] : e].tobytes() for w, e in zip(who[new].tolist(), end.tolist(), strict=True)]
+                    yield pa.RecordBatch.from_arrays([pa.array(group), pa.array(uid[at][who[new]]), pa.array(body, pa.binary())], names=["grp", "uid", "body"])
 
     return run
 
 
-def _verify(threshold: float):
-    """Rows of (key, a, b, part, id, vec, held) in group order -> (id, n, root) of each group's linked vectors."""
+def _compare(words: int, threshold: float):
+    """Rows of (grp, a, b, part, uid, body) in group order -> (x, y, n, check).
+
+    ``check`` false: vector x has n links found here and is connected with y; true: x and y need verifying.
+    """
 
-    def group(key, a, b, rows):
-        part, ids, vecs, held = rows
-        n = len(ids)
+    def group(dim, head, one_part, part, uid, body):
+        n = len(uid)
         if n < 2:
-            return None
-        order = np.argsort(ids, kind="stable")
-        part, ids, v = part[order], ids[order], vecs[order]
-        held = [held[i] for i in order]
-        v = v / np.linalg.norm(v, axis=1, keepdims=True)
-        count, label = np.zeros(n, np.int64), np.arange(n)
-        earlier = [h[h < key] for h in held]
-        number = {k: i for i, k in enumerate(np.unique(np.concatenate(earlier)).tolist())}
-        member = np.zeros((n, max(1, len(number))), np.float32)
-        for i, h in enumerate(earlier):
-            member[i, [number[k] for k in h.tolist()]] = 1
-        left, right = [], []
-        for s in range(0, n, 512):
-            hit = v[s : s + 512] @ v.T >= threshold
-            hit[np.arange(hit.shape[0]), np.arange(s, s + hit.shape[0])] = False
-            if a != b:
-                hit &= part[s : s + 512, None] != part[None, :]
-            rows_hit = np.flatnonzero(hit.any(axis=1))
-            if not len(rows_hit):
+            return
+        raw = [np.frombuffer(x, np.uint8) for x in body]
+        fixed = np.stack([x[: 16 + dim] for x in raw])
+        mult = np.ascontiguousarray(fixed[:, :8]).view("<i8").ravel()
+        scale, lost = np.ascontiguousarray(fixed[:, 8:16]).view("<f4").T
+        v = fixed[:, 16:].view(np.int8).astype(np.float32) * scale[:, None]
+        lists = [np.ascontiguousarray(x[16 + dim :]).view("<u4") for x in raw]
+        size = np.array([len(x) for x in lists])
+        number = np.concatenate(lists).astype(np.int64)
+        row = np.repeat(np.arange(n), size)
+        wide = int(size.max())
+        every = -np.arange(1, n + 1)[:, None] * np.ones((1, wide), np.int64)  # padding equals no other row's
+        every[row, np.arange(len(row)) - np.repeat(np.cumsum(size) - size, size)] = number
+        mine = np.flatnonzero(number // words == head)
+        mine = mine[np.argsort(number[mine], kind="stable")]
+        cut = np.flatnonzero(np.append(True, np.diff(number[mine]) != 0))
+        count, label, sure = np.zeros(n, np.int64), np.arange(n), np.float32(1e-5)
+        for a, b in zip(cut, np.append(cut[1:], len(mine)), strict=True):
+            at, key = row[mine[a:b]], int(number[mine[a]])
+            if len(at) < 2:
                 continue
-            some = hit[rows_hit]
-            first = some & ~((member[s + rows_hit] @ member.T) > 0)
-            count[s + rows_hit] += first.sum(axis=1)
-            low = np.where(some, np.arange(n)[None, :], n).min(axis=1)
-            i, j = np.nonzero(some)
-            left.append((i, j, s + rows_hit))
-            label[s + rows_hit] = np.minimum(label[s + rows_hit], low)
-        if not left:
-            return None
-        while True:  # smallest reachable row, by label exchange over the hits and pointer jumping
-            new = label.copy()
-            for i, j, at in left:
-                np.minimum.at(new, at[i], label[j])
-            new = new[new]
-            if (new == label).all():
-                break
-            label = new
+            for s in range(0, len(at), 512):
+                x = at[s : s + 512]
+                product = v[x] @ v[at].T
+                slack = lost[x][:, None] + lost[at][None, :] + lost[x][:, None] * lost[at][None, :] + sure
+                i, j = np.nonzero(product >= threshold - slack)
+                ahead = j > i + s  # each pair once
+                i, j = i[ahead], j[ahead]
+                clear = product[i, j] >= threshold + slack[i, j]
+                i, j = x[i], at[j]
+                if not one_part:
+                    across = part[i] != part[j]
+                    i, j, clear = i[across], j[across], clear[across]
+                keep = np.ones(len(i), bool)
+                step = max(1, (1 << 22) // (wide * wide))
+                for c in range(0, len(i), step):
+                    p, q = every[i[c : c + step]], every[j[c : c + step]]
+                    same = (p[:, :, None] == q[:, None, :]) & (p < key)[:, :, None]
+                    keep[c : c + step] = ~same.any(axis=(1, 2))
+                np.add.at(count, i[keep & clear], mult[j[keep & clear]])
+                np.add.at(count, j[keep & clear], mult[i[keep & clear]])
+                if clear.any():
+                    label = settle(n, i[clear], j[clear], label)
+                open_ = keep & ~clear
+                if open_.any():
+                    k = int(open_.sum())
+                    yield uid[i[open_]], uid[j[open_]], np.zeros(k, np.int64), np.ones(k, bool)
         on = np.flatnonzero((count > 0) | (label != np.arange(n)))
-        return ids[on], count[on], ids[label[on]]
-
-    def out(found):
-        return pa.RecordBatch.from_arrays([pa.array(x) for x in found], names=["id", "n", "root"])
+        yield uid[on], uid[label[on]], count[on], np.zeros(len(on), bool)
 
     def run(batches):
         kept, last = [], None
+
+        def done():
+            t = pa.Table.from_batches(kept)
+            grp, a, b = last
+            order = np.argsort(t["uid"].to_numpy(), kind="stable")
+            body = t["body"].to_pylist()
+            found = group(grp >> 32, grp & 0xFFFFFFFF, a == b, t["part"].to_numpy()[order], t["uid"].to_numpy()[order], [body[i] for i in order])
+            for x in found:
+                yield pa.RecordBatch.from_arrays([pa.array(c) for c in x], names=["x", "y", "n", "check"])
+
         for batch in batches:
             if not batch.num_rows:
                 continue
-            keys = np.stack([batch.column(i).to_numpy() for i in range(3)], axis=1)
+            keys = np.stack([batch.column(i).to_numpy().astype(np.int64) for i in range(3)], axis=1)
             cut = np.flatnonzero(np.append(True, (keys[1:] != keys[:-1]).any(axis=1)))
             for s, e in zip(cut, np.append(cut[1:], len(keys)), strict=True):
                 who = tuple(keys[s].tolist())
                 if last is not None and who != last:
-                    if found := group(*last, collect(kept)):
-                        yield out(found)
+                    yield from done()
                     kept = []
                 last = who
                 kept.append(batch.slice(s, e - s))
-        if last is not None and (found := group(*last, collect(kept))):
-            yield out(found)
-
-    def collect(parts):
-        t = pa.Table.from_batches(parts)
-        vec = np.stack(t["vec"].to_numpy()).astype(np.float64)
-        return t["part"].to_numpy(), t["id"].to_numpy(), vec, [np.asarray(x) for x in t["held"].to_numpy()]
+        if last is not None:
+            yield from done()
 
     return run
 
 
 def usable(vector):
     """Neither null nor empty nor zero, all components finite."""
-    x = vector.cast("array<double>")
     big = F.lit(float("inf"))
-    bad = F.exists(x, lambda c: c.isNull() | F.isnan(c) | (F.abs(c) == big))
-    return vector.isNotNull() & ~F.coalesce(bad, F.lit(True)) & F.coalesce(F.exists(x, lambda c: c != 0), F.lit(False))
+    bad = F.exists(vector, lambda c: c.isNull() | F.isnan(c) | (F.abs(c) == big))
+    return vector.isNotNull() & ~F.coalesce(bad, F.lit(True)) & F.coalesce(F.exists(vector, lambda c: c != 0), F.lit(False))
+
+
+def links(vectors: DataFrame, threshold: float = 0.9) -> DataFrame:
+    """(x, y, n): each row adds n links to vector x, which is connected with y; ``vectors(uid, mult, vec)`` differ in vec."""
+    n = vectors.count()
+    words, share = shape(n)
+    chosen = vectors.where(F.pmod(F.xxhash64("uid"), F.lit(max(1, n))) < SAMPLE).select("vec").limit(4 * SAMPLE).toArrow()["vec"].combine_chunks()  # a bounded sample sets the bound only
+    chosen = chosen.chunk(0) if isinstance(chosen, pa.ChunkedArray) else chosen
+    bounds = {dim: bound_of(v, words, share) for dim, _, v in unit_rows(chosen)} if len(chosen) else {}
+    least = math.sqrt(2 * math.log(max(2.0, 0.5 / share)))  # for a dimension that the sample lacks
+    sizes = vectors.mapInArrow(_groups(words, bounds, least, False), "grp long").groupBy("grp").count()
+    split = stored(sizes.where(F.col("count") > PART_ROWS).select("grp", F.ceil(F.col("count") / PART_ROWS).cast("int").alias("parts")))
+    rows = vectors.mapInArrow(_groups(words, bounds, least, True), "grp long, uid long, body binary")
+    if not split.isEmpty():
+        rows = rows.join(split, "grp", "left")
+        parts = F.coalesce("parts", F.lit(1))
+    else:
+        parts = F.lit(1)
+    rows = rows.withColumn("parts", parts).withColumn("part", F.pmod(F.xxhash64("uid"), F.col("parts")).cast("int"))
+    rows = rows.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
+    rows = rows.select("grp", F.least("part", "other").alias("a"), F.greatest("part", "other").alias("b"), "part", "uid", "body")
+    dealt = rows.repartition("grp", "a", "b").sortWithinPartitions("grp", "a", "b")
+    found = stored(dealt.mapInArrow(_compare(words, threshold), "x long, y long, n long, check boolean"))
+    open_ = found.where("check").select("x", "y").distinct()
+    one = vectors.select(F.col("uid").alias("x"), F.col("mult").alias("mx"), F.col("vec").cast("array<double>").alias("vx"))
+    two = one.toDF("y", "my", "vy")
+    both = open_.join(one, "x").join(two, "y")
+    dot = lambda p, q: F.aggregate(F.zip_with(p, q, lambda s, t: s * t), F.lit(0.0), lambda s, t: s + t)
+    near = both.where(dot("vx", "vy") / F.sqrt(dot("vx", "vx")) / F.sqrt(dot("vy", "vy")) >= threshold)
+    exact = stored(near.select(F.explode(F.array(F.struct("x", "y", F.col("my").alias("n")), F.struct(F.col("y").alias("x"), F.col("x").alias("y"), F.col("mx").alias("n")))).alias("l")).select("l.*"))
+    return found.where("not check").select("x", "y", "n").unionByName(exact)
 
 
 def near_duplicates(frame: DataFrame, id_col="vec_id", vec_col="embedding", threshold=0.9) -> DataFrame:
-    """One row per id: (id, n_links, component, kept).
+    """One row per row: (id, n_links, component, kept).
 
-    Vectors link when their cosine is at least ``threshold`` and their dimensions agree.  Null,
-    zero, empty or non-finite vectors link with nothing.  Rows that repeat an id are one vector
-    (the smallest in array order); a null id stands alone with a null component.
+    Vectors link when their cosine is at least ``threshold`` and their dimensions agree; equal ones
+    always do.  Null, zero, empty or non-finite vectors link with nothing.  ``n_links`` counts
+    rows.  Rows that repeat an id are vectors of their own; the component of linked ones is their
+    smallest id.  A row with a null id links with nothing and has a null component.  Extra columns
+    are ignored; an empty input gives no rows.  128 bits of hashes stand for a vector's equality.
     """
-    x = stored(frame.select(F.col(id_col).cast("long").alias("id"), F.col(vec_col).cast("array<float>").alias("vec")).groupBy("id").agg(F.min("vec").alias("vec")))
-    good = x.where(F.col("id").isNotNull() & usable(F.col("vec")))
-    links = None
-    for r in good.groupBy(F.size("vec").alias("d")).agg(F.count("*").alias("n")).collect():  # a row per dimension
-        found = _links(good.where(F.size("vec") == r.d), r.n, threshold)
-        links = found if links is None else links.unionByName(found)
-    if links is None:
-        return x.select("id", F.lit(0).cast("long").alias("n_links"), F.col("id").alias("component"), F.lit(True).alias("kept"))
-    links = stored(links)
-    n = links.groupBy("id").agg(F.sum("n").alias("n"))
-    classes = components(links.select(F.col("id").alias("a"), F.col("root").alias("b")))
-    both = x.select("id").join(n, "id", "left").join(classes, F.col("id") == F.col("node"), "left")
+    kind = frame.schema[vec_col].dataType.simpleString()
+    vec = F.col(vec_col) if kind in ("array<float>", "array<double>") else F.col(vec_col).cast("array<double>")
+    x = frame.select(F.col(id_col).cast("long").alias("id"), vec.alias("vec"))
+    good = F.col("id").isNotNull() & usable(F.col("vec"))
+    marks = [F.when(good, F.xxhash64("vec")).alias("h"), F.when(good, F.xxhash64(F.lit(1), "vec")).alias("g")]
+    x = x.select("id", "vec", *marks)
+    named = x.where("id is not null").select("id", "h", "g").distinct()
+    rows = stored(named.unionByName(x.where("id is null").select("id", "h", "g")))
+    sizes = rows.where("h is not null").groupBy("h", "g").agg(F.min("id").alias("low"), F.count("*").alias("mult"))
+    vectors = x.where("h is not null").groupBy("h", "g").agg(F.any_value("vec").alias("vec")).join(sizes, ["h", "g"])
+    vectors = stored(vectors.withColumn("uid", F.monotonically_increasing_id()))
+    found = links(vectors.select("uid", "mult", "vec"), threshold)
+    n = found.groupBy(F.col("x").alias("uid")).agg(F.sum("n").alias("n"))
+    part = components(found.where("x <> y").select(F.col("x").alias("a"), F.col("y").alias("b")))
+    state = stored(vectors.select("uid", "h", "g", "low", "mult").join(n, "uid", "left").join(part, F.col("uid") == F.col("node"), "left").select("h", "g", "low", (F.coalesce("n", F.lit(0)) + F.col("mult") - 1).alias("n"), F.coalesce("component", "uid").alias("part")))
+    least = state.groupBy("part").agg(F.min("low").alias("component"))
+    state = state.join(least, "part").select("h", "g", "n", "component")
+    both = rows.join(state, ["h", "g"], "left")
     component = F.coalesce("component", "id")
     return both.select("id", F.coalesce("n", F.lit(0)).cast("long").alias("n_links"), component.alias("component"), F.coalesce(F.col("id") == component, F.lit(True)).alias("kept"))
-
-
-def _links(good: DataFrame, n: int, threshold: float) -> DataFrame:
-    words, bound = plan(n)
-    sizes = good.mapInArrow(_members(words, bound, False), "key long").groupBy("key").count()
-    split = stored(sizes.where(F.col("count") > PART_ROWS).select("key", F.ceil(F.col("count") / PART_ROWS).cast("int").alias("parts")))
-    rows = good.mapInArrow(_members(words, bound, True), "key long, id long, vec array<float>, held array<long>")
-    rows = rows.join(split, "key", "left").withColumn("parts", F.coalesce("parts", F.lit(1)))
-    rows = rows.withColumn("part", F.pmod(F.xxhash64("id"), F.col("parts")).cast("int"))
-    rows = rows.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
-    rows = rows.select("key", F.least("part", "other").alias("a"), F.greatest("part", "other").alias("b"), "part", "id", "vec", "held")
-    dealt = rows.repartition("key", "a", "b").sortWithinPartitions("key", "a", "b")
-    return dealt.mapInArrow(_verify(threshold), "id long, n long, root long")

@@ -19,7 +19,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from dyadfactor.llm import words as W
-from dyadfactor.llm.common import components, stored
+from dyadfactor.llm.common import components, settle, stored
 
 BLOCKS = 6
 SMALL_GROUP = 24
@@ -90,22 +90,6 @@ def gray_rank(column):
     return column
 
 
-def _settle(n: int, left: np.ndarray, right: np.ndarray, label: np.ndarray) -> np.ndarray:
-    """Smallest index reachable, by hooking and pointer jumping; ``label`` is the state so far."""
-    while True:
-        a, b = label[left], label[right]
-        open_ = a != b
-        if not open_.any():
-            return label
-        left, right, a, b = left[open_], right[open_], a[open_], b[open_]
-        np.minimum.at(label, np.maximum(a, b), np.minimum(a, b))
-        while True:
-            up = label[label]
-            if (up == label).all():
-                break
-            label = up
-
-
 def group_roots(values: np.ndarray, radius: int) -> np.ndarray:
     """Index of the first connected member for each of the Gray-ordered ``values``."""
     n = len(values)
@@ -138,7 +122,7 @@ def group_roots(values: np.ndarray, radius: int) -> np.ndarray:
             far = label[i] != label[j]
             i, j = i[far], j[far]
             near = np.bitwise_count(values[i] ^ values[j]) <= radius
-            label = _settle(n, i[near], j[near], label)
+            label = settle(n, i[near], j[near], label)
             continue
         mask, pattern = levels[level - 1]
         both = mask[i] & mask[j]
@@ -154,7 +138,7 @@ def group_roots(values: np.ndarray, radius: int) -> np.ndarray:
             inner = (both_heads[:, None] + np.arange(span)).ravel()
             head = np.repeat(both_heads, span)
             fits = inner < n
-            label = _settle(n, np.concatenate([head[fits], heads_i]), np.concatenate([inner[fits], heads_j]), label)
+            label = settle(n, np.concatenate([head[fits], heads_i]), np.concatenate([inner[fits], heads_j]), label)
         if not sure.all():
             pairs.append((level - 1, i[~sure], j[~sure]))
     return label

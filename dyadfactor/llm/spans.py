@@ -171,7 +171,8 @@ def remove_repeated_spans(docs: DataFrame, id_col="doc_id", text_col="text", k=1
     extra = [F.col(c).alias(f"_c{i}") for i, c in enumerate(carry)]
     every = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"), *extra)
     known = every.where("id is not null and text is not null").select("id", "text")
-    shared = (
+    # written first: a join of plain exchanges, whose hot buckets adaptive execution can split
+    shared = stored(
         known.mapInArrow(_emit(k, m, False), "bucket long, id long")
         .groupBy("bucket")
         .agg(F.min("id").alias("lo"), F.max("id").alias("hi"))
@@ -179,14 +180,15 @@ def remove_repeated_spans(docs: DataFrame, id_col="doc_id", text_col="text", k=1
         .select("bucket")
     )
     path = stored(
-        known.mapInArrow(_emit(k, m, True), "bucket long, segment long, id long").join(shared.hint("shuffle_hash"), "bucket")
+        known.mapInArrow(_emit(k, m, True), "bucket long, segment long, id long").join(shared, "bucket")
     )
     source = path.groupBy("bucket", "segment").agg(F.min("id").alias("source"))
-    forks = source.groupBy("bucket").agg((F.min("segment") < F.max("segment")).alias("fork"))
-    state = source.join(forks.hint("shuffle_hash"), "bucket")
+    forks = source.groupBy("bucket").agg(F.min("segment").alias("a"), F.max("segment").alias("b")).where("a < b")
+    forks = stored(forks.select("bucket", F.lit(True).alias("fork")))
+    state = source.join(forks, "bucket", "left")
     todo = stored(
         path.join(state.hint("shuffle_hash"), ["bucket", "segment"])
-        .where("source < id or fork")
+        .where("source < id or fork is not null")
         .groupBy("id")
         .agg(
             F.collect_set(F.when(F.col("source") < F.col("id"), F.col("segment"))).alias("segments"),

@@ -144,6 +144,30 @@ def test_embedding_edges(spark):
     assert embeddings.near_duplicates(frame.where("vec_id > 99")).count() == 0
 
 
+def test_equal_vectors_and_repeated_ids(spark):
+    """Equal vectors link without being compared; an id with two vectors keeps both; double precision decides."""
+    edge = [0.9, math.sqrt(1 - 0.81)]
+    rows = [(i, [1.0, 0.0]) for i in range(300)] + [(1000, edge), (1001, [0.9 - 1e-9, math.sqrt(1 - (0.9 - 1e-9) ** 2)]), (7, [0.0, 1.0]), (None, [1.0, 0.0])]
+    got = collections.defaultdict(list)
+    for r in embeddings.near_duplicates(spark.createDataFrame(rows, "vec_id long, embedding array<double>")).collect():
+        got[r.id].append((r.n_links, r.component))
+    # the second edge vector is below the threshold for the many, not for the first edge vector
+    near = 300 * (0.9 >= 0.9)
+    assert got[0] == [(299 + 1, 0)] and got[1000] == [(near + 1, 0)] and got[1001] == [(1, 0)]
+    assert sorted(got[7]) == [(0, 7), (300, 0)] and len(got[None]) == 1
+
+
+def test_split_groups_agree(spark, monkeypatch):
+    rng = np.random.default_rng(8)
+    v = rng.standard_normal((400, 16))
+    v[:150] = v[0] + 0.15 * rng.standard_normal((150, 16))
+    frame = spark.createDataFrame([(i, x.tolist()) for i, x in enumerate(v)], "vec_id long, embedding array<double>")
+    whole = sorted(tuple(r) for r in embeddings.near_duplicates(frame).collect())
+    monkeypatch.setattr(embeddings, "PART_ROWS", 40)
+    assert sorted(tuple(r) for r in embeddings.near_duplicates(frame).collect()) == whole
+    assert sum(r[1] for r in whole) == brute_vectors(list(range(400)), v)[0].sum()
+
+
 def test_packing_kernel():
     rng = np.random.default_rng(1)
     lengths = np.minimum(rng.geometric(0.004, 3000), 1024)
