@@ -13,13 +13,19 @@ from pyspark.sql import functions as F
 from dyadfactor.llm import ngrams, symbols
 from dyadfactor.llm.common import stored
 
+#: Trusted ids up to which they go to every task (a long each).
+COPIED_IDS = 4 << 20
 #: Quantile of the trusted texts' perplexities in a language, slack on it, and units of evidence added at the model's mean.
 QUANTILE, SLACK, PRIOR = 0.995, 1.10, {"symbol": 48, "word": 8}
 
 
 def _scores(x: DataFrame, good: DataFrame, some: bool, unit: str) -> DataFrame:
     """(id, lang, fold, n_symbols, b0, b1) of every row."""
-    trusted = x.join(good, x["id"] == good["_g"], "left_semi") if some else x
+    if some:  # texts move only where the trusted ids are too many to copy
+        small = good.count() <= COPIED_IDS
+        trusted = x.join(F.broadcast(good) if small else good.hint("shuffle_hash"), x["id"] == good["_g"], "left_semi")
+    else:
+        trusted = x
     if unit == "symbol":
         return symbols.scored(x.select("id", "lang", "fold", "text"), trusted.select("fold", "text"))
     rows = stored(x.withColumn("rid", F.monotonically_increasing_id()))  # the row number names a row in both readings
@@ -52,8 +58,8 @@ def classify(docs: DataFrame, labels: DataFrame, id_col="doc_id", text_col="text
     ppl = F.when(F.col("n_symbols") > 0, F.pow(F.lit(2.0), (F.col("bits") + more * mean) / (F.col("n_symbols") + 1 + more)))
     scored = stored(scored.withColumn("perplexity", ppl))
     base = scored.where("trusted and perplexity is not null")
-    bounds = base.groupBy("lang").agg(F.percentile_approx("perplexity", quantile, 10_000).alias("_t")).select(F.col("lang").alias("_lang"), "_t")
+    bounds = stored(base.groupBy("lang").agg(F.percentile_approx("perplexity", quantile, 10_000).alias("_t")).select(F.col("lang").alias("_lang"), "_t"))
     every = base.agg(F.percentile_approx("perplexity", quantile, 10_000)).first()[0]
-    out = scored.join(bounds, scored["lang"] == bounds["_lang"], "left")  # one row per language: small or not, the engine picks the join
+    out = scored.join(bounds, scored["lang"] == bounds["_lang"], "left")  # a row per language, written, so the engine knows its size
     limit = F.coalesce("_t", F.lit(every).cast("double")) * slack
     return out.select("id", "lang", "n_symbols", "perplexity", limit.alias("threshold"), F.coalesce(F.col("perplexity") <= limit, F.lit(False)).alias("kept"))

@@ -67,14 +67,17 @@ def padded(raw: np.ndarray, offsets: np.ndarray, order: int):
     return out, where, into, size
 
 
-def key_hashes(symbols: np.ndarray, k: int) -> np.ndarray:
-    """64-bit key of the k symbols that end at each place (the first k - 1 places have none)."""
-    weights = W.constants(7, k + 1)
+def key_hashes(symbols: np.ndarray, order: int):
+    """For k = 1 ... order the 64-bit keys of the k symbols that end at places k - 1, k, ... of ``symbols``."""
+    weights = W.constants(7, 2 * order)
     wide = symbols.astype(np.uint64)
-    total = np.full(max(0, len(wide) - k + 1), weights[k] * np.uint64(k), np.uint64)
-    for d in range(k):
-        total += wide[k - 1 - d : len(wide) - d] * weights[d]
-    return W.mix(W.mix(total))
+    total = np.zeros(len(wide), np.uint64)
+    for k in range(1, order + 1):
+        if len(wide) < k:
+            return
+        total = total[1:] if k > 1 else total
+        total += wide[: len(wide) - k + 1] * weights[k - 1]
+        yield k, W.mix(total + weights[order + k - 1])
 
 
 def _count(order: int):
@@ -104,7 +107,8 @@ def _count(order: int):
                 end = np.flatnonzero((into >= order - 1) & (own > 0)[row])
                 if not len(end):
                     continue
-                key = key_hashes(symbols, order)[end - order + 1] + fold[a:b][row[end]].astype(np.uint64)  # folds apart by one
+                *_, (_, last) = key_hashes(symbols, order)
+                key = last[end - order + 1] + fold[a:b][row[end]].astype(np.uint64)  # folds apart by one
                 uniq, one, n = np.unique(key, return_index=True, return_counts=True)
                 place = end[one]
                 which = fold[a:b][row[place]]
@@ -184,57 +188,63 @@ def model(trusted: DataFrame, order: int = ORDER) -> tuple[DataFrame, list[float
     for x in parts[1:]:
         rows = rows.unionByName(x)
     whole = rows.groupBy("gram").agg(*[F.sum(f"v{f}").alias(f"v{f}") for f in folds], F.max("weight").alias("weight"))
-    return stored(whole.mapInArrow(_keyed, "key long, v0 double, v1 double, weight long")), [float(np.log2(u)) for u in unseen]
+    return stored(whole.mapInArrow(_keyed(order), "key long, v0 double, v1 double, weight long")), [float(np.log2(u)) for u in unseen]
 
 
-def _keyed(batches):
+def _keyed(order: int):
     """(gram, v0, v1, weight) -> the same under the gram's 64-bit key."""
-    for batch in batches:
-        raw, offsets = W.text_buffers(batch.column(0))
-        point, first = code_points(raw, offsets)
-        size = np.diff(first)
-        key = np.zeros(len(size), np.uint64)
-        for k in np.unique(size).tolist():
-            at = np.flatnonzero(size == k)
-            signs = point[first[at][:, None] + np.arange(k)].ravel()
-            key[at] = key_hashes(signs, k)[::k] if k else key[at]
-        yield pa.RecordBatch.from_arrays([pa.array(key.view(np.int64)), *batch.columns[1:]], names=["key", "v0", "v1", "weight"])
+
+    def run(batches):
+        for batch in batches:
+            raw, offsets = W.text_buffers(batch.column(0))
+            point, first = code_points(raw, offsets)
+            size = np.diff(first)
+            key = np.zeros(len(size), np.uint64)
+            for k in np.unique(size).tolist():
+                at = np.flatnonzero(size == k)
+                signs = point[first[at][:, None] + np.arange(k)].ravel()
+                key[at] = next(h for n, h in key_hashes(signs, order) if n == k)[::k]
+            yield pa.RecordBatch.from_arrays([pa.array(key.view(np.int64)), *batch.columns[1:]], names=["key", "v0", "v1", "weight"])
+
+    return run
 
 
 class Lookup:
-    """Open-addressed table of 64-bit keys; a miss is a key that the table does not hold."""
+    """Open-addressed table of 64-bit keys other than 0; a key that it does not hold has zeros."""
 
     def __init__(self, key: np.ndarray, values: np.ndarray):
         self.bits = max(10, int(np.ceil(np.log2(max(1, 2 * len(key))))))
-        size = 1 << self.bits
-        self.key, self.used, self.at = np.zeros(size, np.uint64), np.zeros(size, bool), np.zeros(size, np.int32)
+        self.mask = (1 << self.bits) - 1
+        self.key, at = np.zeros(self.mask + 1, np.uint64), np.zeros(self.mask + 1, np.int64)
         todo, slot = np.arange(len(key)), self.slot(key)
         while len(todo):
-            free = ~self.used[slot]
+            free = self.key[slot] == 0
             _, first = np.unique(slot[free], return_index=True)
             take = np.flatnonzero(free)[first]
-            self.key[slot[take]], self.at[slot[take]], self.used[slot[take]] = key[todo[take]], todo[take], True
+            self.key[slot[take]], at[slot[take]] = key[todo[take]], todo[take]
             rest = np.ones(len(todo), bool)
             rest[take] = False
-            todo, slot = todo[rest], (slot[rest] + 1) & (size - 1)
-        self.values = np.vstack([values, np.zeros((1, values.shape[1]))])  # the last row is that of a miss
+            todo, slot = todo[rest], (slot[rest] + 1) & self.mask
+        filled = (self.key != 0)[:, None]
+        self.values = np.where(filled, values[at] if len(values) else 0.0, np.zeros((1, values.shape[1])))
 
     def slot(self, key):
-        return (key >> np.uint64(64 - self.bits)).astype(np.int64)
+        return (key >> np.uint64(64 - self.bits)).view(np.int64)
 
-    def find(self, key: np.ndarray) -> np.ndarray:
-        """Row of each key, the row after the last for a miss."""
+    def find(self, key: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Values of each key, and where a key is missing."""
         slot = self.slot(key)
-        hit, used = self.key[slot] == key, self.used[slot]
-        out = np.where(hit & used, self.at[slot], len(self.values) - 1)
-        open_ = np.flatnonzero(used & ~hit)
+        there = self.key[slot]
+        open_ = np.flatnonzero(there != key)
+        lost = [open_[there[open_] == 0]]
+        open_ = open_[there[open_] != 0]
         while len(open_):
-            slot[open_] = (slot[open_] + 1) & (len(self.key) - 1)
-            s = slot[open_]
-            hit, used = self.key[s] == key[open_], self.used[s]
-            out[open_[hit & used]] = self.at[s[hit & used]]
-            open_ = open_[used & ~hit]
-        return out
+            slot[open_] = (slot[open_] + 1) & self.mask
+            there = self.key[slot[open_]]
+            lost.append(open_[there == 0])
+            open_ = open_[(there != key[open_]) & (there != 0)]
+        lost = np.concatenate(lost)
+        return self.values[slot], lost  # a missing key ends at an empty slot, whose values are zeros
 
 
 def _score(key, values, unseen, order, complete):
@@ -249,37 +259,32 @@ def _score(key, values, unseen, order, complete):
             for a, b in W.slices(offsets):
                 symbols, row, into, own = padded(raw[offsets[a] : offsets[b]], offsets[a : b + 1] - offsets[a], order)
                 n[a:b] = own
-                some = (own > 0)[row]
-                total = np.zeros((b - a, FOLDS))
-                for k in range(1, order + 1):
-                    end = np.flatnonzero(some & (into >= (order - 2 if k < order else order - 1)))
-                    if not len(end):
-                        continue
-                    keys = key_hashes(symbols, k)[end - k + 1]
-                    at = table.find(keys)
-                    who = row[end]
-                    got = table.values[at]
-                    miss = np.flatnonzero(at == len(values))
-                    if k == 1:
-                        lone = miss[symbols[end[miss]] != BEGIN]
-                        got[lone] = unseen
-                    for f in range(FOLDS):
-                        total[:, f] += np.bincount(who, got[:, f], b - a)
-                    if not complete and len(miss):
-                        mark = W.mix(keys[miss] + W.mix(who[miss].astype(np.uint64)))
+                total = np.zeros((len(symbols), FOLDS))
+                for k, keys in key_hashes(symbols, order):
+                    got, lost = table.find(keys)
+                    short = np.flatnonzero(into[k - 1 :] < (order - 2 if k < order else order - 1))  # n-grams that begin before the text
+                    got[short] = 0.0
+                    if k == 1 and len(lost):
+                        got[lost[symbols[lost] != BEGIN]] = unseen
+                    total[k - 1 :] += got
+                    if not complete and len(lost):
+                        end = lost + k - 1
+                        fine = (into[end] >= (order - 2 if k < order else order - 1)) & (own[row[end]] > 0)
+                        lost, end = lost[fine], end[fine]
+                        mark = W.mix(keys[lost] + W.mix(row[end].astype(np.uint64)))
                         _, one, times = np.unique(mark, return_index=True, return_counts=True)
-                        pick = miss[one]
-                        cold[0].append(a + who[pick])
-                        cold[1].append(keys[pick].view(np.int64))
+                        cold[0].append(a + row[end[one]])
+                        cold[1].append(keys[lost[one]].view(np.int64))
                         cold[2].append(times.astype(np.int32))
-                        cold[3].append(np.full(len(pick), k == 1) & (symbols[end[pick]] != BEGIN))
-                bits[a:b] = -total
+                        cold[3].append(np.full(len(one), k == 1) & (symbols[end[one]] != BEGIN))
+                first = np.append(0, np.cumsum(own + order)[:-1])
+                bits[a:b] = -np.add.reduceat(total, first, axis=0)
             who, ckey, times, one = (np.concatenate(x) if x else np.zeros(0, np.int64) for x in cold)
             order_ = np.argsort(who, kind="stable")
             ends = np.searchsorted(who[order_], np.arange(batch.num_rows + 1)).astype(np.int32)
             lists = [pa.ListArray.from_arrays(pa.array(ends), pa.array(x[order_], t)) for x, t in ((ckey, pa.int64()), (times.astype(np.int32), pa.int32()), (one.astype(bool), pa.bool_()))]
             front = batch.columns[:-1]
-            yield pa.RecordBatch.from_arrays([*front, pa.array(n), *[pa.array(bits[:, f]) for f in range(FOLDS)], *lists], names=[*batch.schema.names[:-1], "n_symbols", "b0", "b1", "cold", "times", "lone"])
+            yield pa.RecordBatch.from_arrays([*front, pa.array(n), *[pa.array(np.ascontiguousarray(bits[:, f])) for f in range(FOLDS)], *lists], names=[*batch.schema.names[:-1], "n_symbols", "b0", "b1", "cold", "times", "lone"])
 
     return run
 
