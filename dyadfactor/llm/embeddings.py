@@ -132,6 +132,26 @@ def _groups(words: int, bounds: dict, least: float, payload: bool):
     return run
 
 
+def shared_filters(at: np.ndarray, first: np.ndarray, number: np.ndarray, key: int, wide: int = 512) -> list[np.ndarray]:
+    """Which of the vectors ``at`` are in which filters before ``key`` that two or more of them are in, in strips of columns."""
+    size = first[at + 1] - first[at]
+    place = np.repeat(first[at] - np.cumsum(size) + size, size) + np.arange(size.sum())
+    who, held = np.repeat(np.arange(len(at)), size), number[place]
+    before = held < key
+    who, held = who[before], held[before]
+    kinds, column, times = np.unique(held, return_inverse=True, return_counts=True)
+    rank = np.cumsum(times > 1) - 1
+    some = times[column] > 1
+    who, column = who[some], rank[column[some]]
+    out = []
+    for c in range(0, int((times > 1).sum()), wide):
+        inside = (column >= c) & (column < c + wide)
+        strip = np.zeros((len(at), min(wide, int((times > 1).sum()) - c)), np.float32)
+        strip[who[inside], column[inside] - c] = 1
+        out.append(strip)
+    return out
+
+
 def _compare(words: int, threshold: float):
     """Rows of (grp, a, b, part, uid, body) in group order -> (x, y, n, check).
 
@@ -148,46 +168,45 @@ def _compare(words: int, threshold: float):
         scale, lost = np.ascontiguousarray(fixed[:, 8:16]).view("<f4").T
         v = fixed[:, 16:].view(np.int8).astype(np.float32) * scale[:, None]
         lists = [np.ascontiguousarray(x[16 + dim :]).view("<u4") for x in raw]
-        size = np.array([len(x) for x in lists])
         number = np.concatenate(lists).astype(np.int64)
-        row = np.repeat(np.arange(n), size)
-        wide = int(size.max())
-        every = -np.arange(1, n + 1)[:, None] * np.ones((1, wide), np.int64)  # padding equals no other row's
-        every[row, np.arange(len(row)) - np.repeat(np.cumsum(size) - size, size)] = number
+        row = np.repeat(np.arange(n), [len(x) for x in lists])
         mine = np.flatnonzero(number // words == head)
         mine = mine[np.argsort(number[mine], kind="stable")]
         cut = np.flatnonzero(np.append(True, np.diff(number[mine]) != 0))
+        first = np.searchsorted(row, np.arange(n + 1))
         count, label, sure = np.zeros(n, np.int64), np.arange(n), np.float32(1e-5)
         for a, b in zip(cut, np.append(cut[1:], len(mine)), strict=True):
             at, key = row[mine[a:b]], int(number[mine[a]])
             if len(at) < 2:
                 continue
+            earlier = None
             for s in range(0, len(at), 512):
                 x = at[s : s + 512]
                 product = v[x] @ v[at].T
                 slack = lost[x][:, None] + lost[at][None, :] + lost[x][:, None] * lost[at][None, :] + sure
-                i, j = np.nonzero(product >= threshold - slack)
-                ahead = j > i + s  # each pair once
-                i, j = i[ahead], j[ahead]
-                clear = product[i, j] >= threshold + slack[i, j]
-                i, j = x[i], at[j]
+                near = product >= threshold - slack
+                near[np.arange(len(x)), np.arange(s, s + len(x))] = False
                 if not one_part:
-                    across = part[i] != part[j]
-                    i, j, clear = i[across], j[across], clear[across]
-                keep = np.ones(len(i), bool)
-                step = max(1, (1 << 22) // (wide * wide))
-                for c in range(0, len(i), step):
-                    p, q = every[i[c : c + step]], every[j[c : c + step]]
-                    same = (p[:, :, None] == q[:, None, :]) & (p < key)[:, :, None]
-                    keep[c : c + step] = ~same.any(axis=(1, 2))
-                np.add.at(count, i[keep & clear], mult[j[keep & clear]])
-                np.add.at(count, j[keep & clear], mult[i[keep & clear]])
-                if clear.any():
-                    label = settle(n, i[clear], j[clear], label)
-                open_ = keep & ~clear
-                if open_.any():
-                    k = int(open_.sum())
-                    yield uid[i[open_]], uid[j[open_]], np.zeros(k, np.int64), np.ones(k, bool)
+                    near &= part[x][:, None] != part[at][None, :]
+                hit = np.flatnonzero(near.any(axis=1))
+                if not len(hit):
+                    continue
+                near, x = near[hit], x[hit]
+                clear = near & (product[hit] >= threshold + slack[hit])
+                apart = clear & (label[x][:, None] != label[at][None, :])
+                if apart.any():
+                    i, j = np.nonzero(apart)
+                    label = settle(n, x[i], at[j], label)
+                if earlier is None:
+                    earlier = shared_filters(at, first, number, key)
+                for column in earlier:  # pairs that share an earlier filter were counted there
+                    near &= ~((column[s + hit] @ column.T) > 0)
+                count[x] += (near & clear) @ mult[at]
+                i, j = np.nonzero(near & ~clear)
+                i, j = x[i], at[j]
+                once = i < j
+                if once.any():
+                    yield uid[i[once]], uid[j[once]], np.zeros(once.sum(), np.int64), np.ones(once.sum(), bool)
         on = np.flatnonzero((count > 0) | (label != np.arange(n)))
         yield uid[on], uid[label[on]], count[on], np.zeros(len(on), bool)
 
