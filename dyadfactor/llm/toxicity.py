@@ -11,7 +11,9 @@ score.  Matches inside exception phrases do not count.
 from __future__ import annotations
 
 import math
+from bisect import bisect_right
 from collections import Counter
+from itertools import accumulate
 
 import numpy as np
 import pyarrow as pa
@@ -22,11 +24,12 @@ from dyadfactor.llm.common import stored
 
 #: Labelled rows that a lexicon is learned from, about and at most (a hash share of the labels).
 SAMPLE_ROWS = 20_000
-#: Terms that a lexicon holds at most, the best by support and weight.
-MOST_TERMS = 4_000
-MOST_CANDIDATES = 60_000
-SEEDS = ("stupid", "idiot", "moron", "scum", "worthless", "disgusting", "pathetic", "trash", "loser", "clown", "retard", "imbecile")
-EXCEPTIONS = ("trash can", "trash bin", "trash bag", "clown fish", "class clown", "sore loser board", "not stupid", "no idiot")
+#: Plain insults in English, German, French and Spanish, and phrases in which one is harmless.
+SEEDS = (
+    "stupid", "idiot", "moron", "scum", "worthless", "disgusting", "pathetic", "trash", "loser", "clown", "retard", "imbecile",
+    "dummkopf", "trottel", "abschaum", "widerlich", "crétin", "abruti", "minable", "estúpido", "imbécil", "asqueroso",
+)
+EXCEPTIONS = ("trash can", "trash bin", "trash bag", "trash collection", "clown fish", "circus clown", "not stupid", "no idiot", "pond scum", "soap scum")
 PREFIX = range(4, 11)
 
 # Letters of other scripts and signs that look like Latin letters, and the letter each stands for.
@@ -118,8 +121,7 @@ def prune(counts: dict[str, tuple[int, int]], na: int, nb: int) -> dict[str, tup
         before = [kept[word[:k]] for k in range(1, len(word) + (t != word)) if word[:k] in kept]
         if not before or good[t] > max(before) + 0.5:
             kept[t] = good[t]
-    best = sorted(kept, key=lambda t: (-kept[t] * math.log1p(counts[t][0]), t))[:MOST_TERMS]
-    return {t: counts[t] for t in best}
+    return {t: counts[t] for t in sorted(kept)}
 
 
 def automaton(lexicon, exceptions=EXCEPTIONS):
@@ -146,8 +148,11 @@ def matches(tree, folded: str) -> dict[str, int]:
         elif len(t) > len(at.get(begin, "")):
             at[begin] = t
     found = Counter()
+    quiet.sort()
+    starts, reach = [a for a, _ in quiet], list(accumulate((b for _, b in quiet), max))
     for begin, t in at.items():
-        if not any(a <= begin and begin + len(t) - 1 <= b for a, b in quiet):
+        k = bisect_right(starts, begin) - 1  # of the phrases that start no later, the one that reaches farthest
+        if k < 0 or reach[k] < begin + len(t) - 1:
             found[t] += 1
     return found
 
@@ -200,7 +205,9 @@ def _training_features(lexicon, na, nb):
 def fit(docs: DataFrame, labels: DataFrame, id_col="doc_id", text_col="text", sample_rows=SAMPLE_ROWS) -> dict:
     """Lexicon and score model from labelled rows (``labels``: id, toxic), about ``sample_rows`` of them.
 
-    Without labelled rows, or with one class only, the seed terms and a fixed model are used.
+    Without labelled rows, or with one class only, the seed terms and a fixed model are used.  An id
+    labelled more than once is toxic if any of its labels is; null ids and labels are left out; rows
+    that repeat an id count as often as they stand; a term's ties need no order, as all terms stay.
     """
     known = labels.select(F.col(id_col).alias("id"), F.col("toxic").cast("int").alias("y")).where("id is not null and y in (0, 1)")
     known = known.groupBy("id").agg(F.max("y").alias("y"))
@@ -220,7 +227,7 @@ def fit(docs: DataFrame, labels: DataFrame, id_col="doc_id", text_col="text", sa
         return {"lexicon": plain, "na": max(na, 100), "nb": max(nb, 1000), "beta": fixed}
     schema = "term string, n long"
     toxic = sample.where("y = 1").select("text").mapInArrow(_count_terms(), schema).groupBy("term").agg(F.sum("n").alias("n"))
-    top = toxic.where(F.col("n") >= LEAST_DOCS).orderBy(F.desc("n"), "term").limit(MOST_CANDIDATES).collect()
+    top = toxic.where(F.col("n") >= LEAST_DOCS).collect()  # terms of three texts or more of the bounded sample
     counts = {r.term: r.n for r in top} | {t: 0 for t in seeds if t not in {r.term for r in top}}
     clean = sample.where("y = 0").select("text").mapInArrow(_count_terms(frozenset(counts)), schema)
     absent = {r.term: r.n for r in clean.groupBy("term").agg(F.sum("n").alias("n")).collect()}
@@ -248,7 +255,11 @@ def _score(model):
 
 
 def score(docs: DataFrame, model: dict, id_col="doc_id", text_col="text") -> DataFrame:
-    """(id, score from 0 to 1) of whole texts; null and empty texts get the score of no match."""
+    """(id, score from 0 to 1): one row per row, repeated ones too, from the whole text however long.
+
+    Null and empty texts get the score of no match.  Null ids are scored like any other, extra
+    columns are ignored, and an empty input gives no rows.
+    """
     two = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"))
     return two.mapInArrow(_score(model), f"id {two.schema['id'].dataType.simpleString()}, score double")
 
