@@ -1,11 +1,12 @@
-"""Operator 4: licence scans with a positional index of rare template words.
-
-Templates are short passages of well-known licences.  Document frequencies of their words are
-counted over all documents; each template is entered under its highest-IDF words.  A text that
-holds one of those words has the template's postings intersected by relative position: the
-shift (text position minus template position) that most words agree on gives the match, its
-share of the template's IDF gives the score, and mandatory key phrases confirm the label.
-Three plain phrases are reported wherever their words stand together.
+"""Operator 4: licence scans with a positional index of licence words.
+
+Templates are the sentences of well-known licence texts.  The index posts every word of a template
+with its positions there.  Document frequencies of those words are counted over all documents.  Of
+a text, the highest-IDF licence words that it holds are looked up; their postings, intersected by
+relative position (place in the text minus place in the template), propose where a template may
+start.  Each proposal is verified over all of the template's words, its share of the template's IDF
+is the score, and the template's mandatory phrase must stand where the proposal puts it.  Three
+plain phrases are reported wherever their words stand together.
 """
 
 from __future__ import annotations
@@ -13,7 +14,6 @@ from __future__ import annotations
 import math
 from collections import Counter, defaultdict
 
-import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -21,25 +21,57 @@ from pyspark.sql import functions as F
 # The base phrases and their labels.
 BASE = {("mit", "license"): "mit", ("apache", "license"): "apache", ("general", "public", "license"): "gpl"}
 
-# Label, passage, phrases that must stand in the text.
-TEMPLATES = (
-    ("mit", "permission is hereby granted free of charge to any person obtaining a copy of this software", ("permission is hereby granted",)),
-    ("mit", "released under the mit license", ("mit license",)),
-    ("apache", "licensed under the apache license version 2 0", ("apache license",)),
-    ("apache", "you may not use this file except in compliance with the license", ("except in compliance",)),
-    ("gpl", "free software you can redistribute it and or modify it under the terms of the gnu general public license", ("general public license",)),
-    ("lgpl", "under the terms of the gnu lesser general public license", ("lesser general public license",)),
-    ("agpl", "under the terms of the gnu affero general public license", ("affero general public license",)),
-    ("bsd", "redistribution and use in source and binary forms with or without modification are permitted", ("source and binary forms",)),
-    ("mpl", "subject to the terms of the mozilla public license v 2 0", ("mozilla public license",)),
-    ("isc", "permission to use copy modify and or distribute this software for any purpose with or without fee is hereby granted", ("for any purpose with or without fee",)),
-    ("unlicense", "this is free and unencumbered software released into the public domain", ("unencumbered software",)),
-    ("boost", "boost software license version 1 0", ("boost software license",)),
-    ("epl", "made available under the terms of the eclipse public license", ("eclipse public license",)),
-    ("cc", "licensed under a creative commons attribution license", ("creative commons",)),
-    ("proprietary", "all rights reserved unauthorized copying of this file is strictly prohibited", ("unauthorized copying",)),
-)
-RARE_WORDS = 3
+# Sentences of public licence texts in lower-case words, by label, and the phrase that must stand in each.
+TEMPLATES = {
+    "mit": (
+        ("permission is hereby granted free of charge to any person obtaining a copy of this software and associated documentation files the software to deal in the software without restriction", "permission is hereby granted free of charge"),
+        ("including without limitation the rights to use copy modify merge publish distribute sublicense and or sell copies of the software", "merge publish distribute sublicense"),
+        ("the above copyright notice and this permission notice shall be included in all copies or substantial portions of the software", "this permission notice shall be included"),
+        ("released under the mit license", "mit license"),
+    ),
+    "apache": (
+        ("licensed under the apache license version 2 0", "apache license"),
+        ("you may not use this file except in compliance with the license", "except in compliance with the license"),
+        ("unless required by applicable law or agreed to in writing software distributed under the license is distributed on an as is basis without warranties or conditions of any kind either express or implied", "distributed under the license is distributed"),
+        ("see the license for the specific language governing permissions and limitations under the license", "specific language governing permissions"),
+    ),
+    "gpl": (
+        ("this program is free software you can redistribute it and or modify it under the terms of the gnu general public license as published by the free software foundation", "gnu general public license"),
+        ("either version 3 of the license or at your option any later version", "any later version"),
+        ("you should have received a copy of the gnu general public license along with this program", "gnu general public license along"),
+    ),
+    "lgpl": (
+        ("this library is free software you can redistribute it and or modify it under the terms of the gnu lesser general public license as published by the free software foundation", "gnu lesser general public license"),
+        ("you should have received a copy of the gnu lesser general public license along with this library", "gnu lesser general public license"),
+    ),
+    "agpl": (
+        ("it under the terms of the gnu affero general public license as published by the free software foundation", "gnu affero general public license"),
+        ("you should have received a copy of the gnu affero general public license along with this program", "gnu affero general public license"),
+    ),
+    "bsd": (
+        ("redistribution and use in source and binary forms with or without modification are permitted provided that the following conditions are met", "in source and binary forms"),
+        ("redistributions of source code must retain the above copyright notice this list of conditions and the following disclaimer", "redistributions of source code must retain"),
+        ("redistributions in binary form must reproduce the above copyright notice this list of conditions and the following disclaimer in the documentation and or other materials provided with the distribution", "redistributions in binary form must reproduce"),
+    ),
+    "mpl": (("this source code form is subject to the terms of the mozilla public license v 2 0", "mozilla public license"),),
+    "isc": (("permission to use copy modify and or distribute this software for any purpose with or without fee is hereby granted provided that the above copyright notice and this permission notice appear in all copies", "for any purpose with or without fee"),),
+    "unlicense": (
+        ("this is free and unencumbered software released into the public domain", "free and unencumbered software"),
+        ("anyone is free to copy modify publish use compile sell or distribute this software either in source code form or as a compiled binary for any purpose commercial or non commercial and by any means", "publish use compile sell or distribute"),
+    ),
+    "boost": (
+        ("distributed under the boost software license version 1 0", "boost software license"),
+        ("boost software license version 1 0 august 17th 2003", "boost software license"),
+    ),
+    "epl": (("this program and the accompanying materials are made available under the terms of the eclipse public license 2 0", "eclipse public license"),),
+    "cc": (
+        ("this work is licensed under a creative commons attribution 4 0 international license", "creative commons attribution"),
+        ("this work is licensed under a creative commons attribution sharealike 4 0 international license", "creative commons attribution sharealike"),
+    ),
+    "proprietary": (("all rights reserved unauthorized copying of this file via any medium is strictly prohibited proprietary and confidential", "unauthorized copying of this file"),),
+}
+#: Licence words of a text that are looked up, by IDF; words between the proposal and the phrase that may have come or gone.
+RARE_WORDS, DRIFT = 24, 3
 LEAST_SHARE = 0.6
 
 
@@ -49,7 +81,7 @@ def word_table() -> bytes:
 
 
 def vocabulary() -> set[bytes]:
-    return {w for _, text, _ in TEMPLATES for w in text.encode().split()}
+    return {w for passages in TEMPLATES.values() for text, _ in passages for w in text.encode().split()}
 
 
 def _holders():
@@ -68,53 +100,43 @@ def _holders():
 
 
 class Index:
-    """Postings of the templates, weighted by the words' IDF."""
+    """Postings (template, position) of every template word, and the words' IDF."""
 
     def __init__(self, idf: dict[bytes, float]):
-        self.idf = idf
-        self.templates = []
-        self.rare = defaultdict(list)
-        for t, (label, text, keys) in enumerate(TEMPLATES):
-            words = text.encode().split()
-            self.templates.append((label, words, [tuple(k.encode().split()) for k in keys], sum(idf[w] for w in words)))
-            for w in sorted(set(words), key=lambda w: (-idf[w], w))[:RARE_WORDS]:
-                self.rare[w].append(t)
-        self.rare = dict(self.rare)
+        self.idf, self.templates, self.posts = idf, [], defaultdict(list)
+        for label, passages in TEMPLATES.items():
+            for text, phrase in passages:
+                own, key = text.encode().split(), phrase.encode().split()
+                at = next(i for i in range(len(own)) if own[i : i + len(key)] == key)
+                for i, w in enumerate(own):
+                    self.posts[w].append((len(self.templates), i))
+                self.templates.append((label, own, key, at, sum(idf[w] for w in own)))
+        self.posts = dict(self.posts)
 
     def look(self, words: list[bytes], present: set[bytes]) -> dict[str, float]:
-        """Best share by label, of the templates whose rare words are present and whose key phrases stand in the text."""
-        chosen = {t for w in present for t in self.rare[w]}
-        if not chosen:
-            return {}
-        wanted = {w for t in chosen for w in self.templates[t][1]}
-        places = defaultdict(list)
+        """Best share by label of the templates that stand in the text with their phrase."""
+        rare = sorted(present, key=lambda w: (-self.idf[w], w))[:RARE_WORDS]
+        wanted = set(rare)
+        proposals: dict[tuple[int, int], float] = defaultdict(float)
         for i, w in enumerate(words):
             if w in wanted:
-                places[w].append(i)
+                for t, p in self.posts[w]:
+                    proposals[t, i - p] += self.idf[w]
         found: dict[str, float] = {}
-        for t in chosen:
-            label, own, keys, total = self.templates[t]
-            if not all(stands(words, places, k) for k in keys):
+        for (t, start), weight in proposals.items():
+            label, own, key, at, total = self.templates[t]
+            top = sum(sorted((self.idf[w] for w in own), reverse=True)[:3])
+            if weight * 3 < top:  # less than a third of what its three rarest words would give
                 continue
-            shift, gain = [], []
-            for p, w in enumerate(own):
-                at = places.get(w, ())
-                shift.append(np.asarray(at, np.int64) - p)
-                gain.append(np.full(len(at), self.idf[w]))
-            shift, gain = np.concatenate(shift), np.concatenate(gain)
-            if len(shift):
-                _, where = np.unique(shift, return_inverse=True)
-                share = float(np.bincount(where, gain).max() / total)
-                if share >= LEAST_SHARE:
-                    found[label] = max(found.get(label, 0.0), min(1.0, share))
+            gain = sum(self.idf[w] for p, w in enumerate(own) if 0 <= start + p < len(words) and words[start + p] == w)
+            share = gain / total
+            if share >= LEAST_SHARE and share > found.get(label, 0.0):
+                near = range(max(0, start + at - DRIFT), start + at + DRIFT + 1)
+                if any(words[i : i + len(key)] == key for i in near):
+                    found[label] = min(1.0, share)
         return found
 
 
-def stands(words, places, phrase) -> bool:
-    n = len(words)
-    return any(i + len(phrase) <= n and tuple(words[i : i + len(phrase)]) == phrase for i in places.get(phrase[0], ()))
-
-
 def base_places(words: list[bytes]):
     """(label, start) of every base phrase."""
     out, at = [], -1
@@ -133,13 +155,13 @@ def base_places(words: list[bytes]):
 def _scan(idf):
     def run(batches):
         index, table = Index(idf), word_table()
-        rare = frozenset(index.rare)
+        rare = frozenset(index.posts)
         for batch in batches:
             rows = []
             for text in batch.column(1):
                 words = text.as_buffer().to_pybytes().translate(table).split() if text.is_valid else []
                 present = rare.intersection(words)
-                found = index.look(words, present) if present else {}
+                found = index.look(words, present) if len(present) > 2 else {}
                 base = base_places(words)
                 starts = [s for _, s in base]
                 plain = {label for label, _ in base}
@@ -164,8 +186,10 @@ def _scan(idf):
 def scan(docs: DataFrame, id_col="doc_id", text_col="text") -> DataFrame:
     """One row per row: (id, n_words, n_base, first_word, last_word, base_labels, labels, score).
 
-    Null and empty texts have no words, empty labels and score 0.  A label of a template needs
-    its key phrases and 0.6 of its IDF at one shift; a text with base phrases only scores 0.5.
+    Null and empty texts have no words, empty labels and score 0; texts of any length are scanned
+    whole.  A label of a template needs its phrase and 0.6 of its IDF at one shift; of equal scores
+    the label's best stands.  A text with base phrases only scores 0.5.  Repeated rows and null ids
+    are scanned row by row, extra columns are ignored, and an empty input gives no rows.
     """
     two = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"))
     counts = two.select("text").mapInArrow(_holders(), "word string, n long").groupBy("word").agg(F.sum("n").alias("n")).collect()  # a row per template word
