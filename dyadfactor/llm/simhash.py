@@ -1,8 +1,9 @@
 """Operator 6: SimHash near-duplicates found with a Gray-order hierarchical index.
 
-Fingerprints are reduced to distinct values first.  Two 64-bit values at most four bits apart
-agree on at least two of six bit blocks, so each value goes to the fifteen groups that fix two
-blocks.  Inside a group the values stand in Gray-code order, where neighbours share most bits;
+Fingerprints are reduced to distinct values first.  Two 64-bit values at most r bits apart agree on
+at least k of r + k bit blocks, so each value goes to the groups that fix k of them: one of five
+blocks (five wide groups) at four bits while an average group holds at most ``GROUP_VALUES``, more
+blocks beyond.  Inside a group the values stand in Gray-code order, where neighbours share most bits;
 runs of them form nodes that keep the bits all members share (mask and pattern), nodes form
 upper nodes, and two nodes are left unread when their shared patterns already differ in more
 than four bits, or joined unread when they cannot differ in more.  A group sends on a star per
@@ -21,8 +22,10 @@ from pyspark.sql import functions as F
 from dyadfactor.llm import words as W
 from dyadfactor.llm.common import components, settle, stored
 
-BLOCKS = 6
-SMALL_GROUP = 24
+#: Values that an average group may hold before groups fix one block more.
+GROUP_VALUES = 4096
+#: Groups up to which a tree is not worth building; their pairs are compared.
+SMALL_GROUP = 6
 FAN = 16
 
 
@@ -72,7 +75,15 @@ def fingerprints(docs: DataFrame, id_col="doc_id", text_col="text", width=4) ->
     return pairs.mapInArrow(_fingerprints(width), f"id {pairs.schema['id'].dataType.simpleString()}, fp long")
 
 
-def block_masks(blocks: int = BLOCKS, keep: int = 2) -> list[int]:
+def kept_blocks(n: int, radius: int) -> int:
+    """Blocks that a group fixes, for ``n`` values."""
+    keep = 1
+    while n >> (64 * keep // (radius + keep)) > GROUP_VALUES and keep < 4:
+        keep += 1
+    return keep
+
+
+def block_masks(blocks: int, keep: int) -> list[int]:
     """Bit masks of every choice of ``keep`` out of ``blocks`` nearly equal runs of the 64 bits."""
     cut = [64 * i // blocks for i in range(blocks + 1)]
     runs = [((1 << (b - a)) - 1) << a for a, b in zip(cut, cut[1:], strict=False)]
@@ -180,21 +191,27 @@ def _stars(radius: int):
         return (np.concatenate(left), np.concatenate(right)) if left else None, rest
 
     def run(batches):
-        key, value, rep = np.zeros(0, np.int64), np.zeros(0, np.uint64), np.zeros(0, np.int64)
+        waiting = []  # batches of one group that is still open
+
+        def joined():
+            return (np.concatenate(x) for x in zip(*waiting, strict=True))
+
         for batch in batches:
             if batch.num_rows == 0:
                 continue
             # two groups whose 64-bit keys collide are merely searched together
-            k = batch.column(0).to_numpy()
-            v = batch.column(1).to_numpy().view(np.uint64)
-            r = batch.column(2).to_numpy()
-            key, value, rep = np.concatenate([key, k]), np.concatenate([value, v]), np.concatenate([rep, r])
-            found, (key, value, rep) = close(key, value, rep, False)
+            key = batch.column(0).to_numpy()
+            waiting.append((key, batch.column(1).to_numpy().view(np.uint64), batch.column(2).to_numpy()))
+            if key[-1] == waiting[0][0][0]:
+                continue
+            found, rest = close(*joined(), False)
+            waiting = [rest] if len(rest[0]) else []
+            if found:
+                yield pa.RecordBatch.from_arrays([pa.array(found[0]), pa.array(found[1])], names=["a", "b"])
+        if waiting:
+            found, _ = close(*joined(), True)
             if found:
                 yield pa.RecordBatch.from_arrays([pa.array(found[0]), pa.array(found[1])], names=["a", "b"])
-        found, _ = close(key, value, rep, True)
-        if found:
-            yield pa.RecordBatch.from_arrays([pa.array(found[0]), pa.array(found[1])], names=["a", "b"])
 
     return run
 
@@ -204,7 +221,8 @@ def near_links(distinct: DataFrame, radius: int = 4) -> DataFrame:
 
     ``distinct(fp long, rep long)`` holds each value once.
     """
-    masks = block_masks(radius + 2, 2)
+    keep = kept_blocks(distinct.count(), radius)
+    masks = block_masks(radius + keep, keep)
     keyed = distinct.select(
         "fp",
         "rep",
