@@ -84,6 +84,28 @@ class Codec:
         bounds = sorted(self.special, key=len, reverse=True)
         self.cut = regex.compile("(" + "|".join(map(regex.escape, bounds)) + ")") if bounds else None
         self.known = {}
+        self.units, self.sizes = regex.compile(r"\s*\S+|\s+").findall, {}
+
+    def size(self, text: str) -> int:
+        """Number of tokens.
+
+        No pre-token holds a blank after another character, so each word with the blanks before
+        it is encoded by itself; such units repeat, and their numbers of tokens are kept.
+        """
+        if self.cut and any(s in text for s in self.special):
+            return sum(x[0] for part in self.parts(text) for x in part)
+        known, total, missing = self.sizes, 0, []
+        for n in map(known.get, units := self.units(text)):
+            if n is None:
+                missing = [u for u in units if u not in known]
+                break
+        for u in missing:
+            n = sum(x[0] for x in (self.known.get(w) or self.entry(w) for w in self.find(u)))
+            known[u] = n
+        total = sum(map(known.__getitem__, units))
+        if len(known) >= MEMORY_WORDS:
+            known.clear()
+        return total
 
     def entry(self, word: str):
         """(ids, ids as text, decoded bytes) of a pre-token."""

@@ -14,6 +14,9 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from dyadfactor.llm.bpe import Codec, read_spec
+from dyadfactor.llm.common import stored
+
 CAPACITIES = (512, 1024, 2048, 4096, 8192)
 #: Tokens' worth that any bin costs besides its length.
 BIN_COST = 24
@@ -77,12 +80,17 @@ def pack(lengths, capacities=CAPACITIES, bin_cost=BIN_COST):
     return bin_of, offset, np.array(final, np.int64)
 
 
-def _pieces(top: int):
-    """(id, text) -> (id, piece, start, length) in words; a text without words gives one piece of length 0."""
+def _pieces(top: int, spec: str | None):
+    """(id, text) -> (id, piece, start, length) in tokens, or words; a text without any gives one piece of length 0."""
 
     def run(batches):
+        codec = Codec(spec) if spec else None
         for batch in batches:
-            n = np.fromiter((len(t.as_buffer().to_pybytes().split()) if t.is_valid else 0 for t in batch.column(1)), np.int64, batch.num_rows)
+            if codec:
+                sizes = (codec.size(t.as_py()) if t.is_valid else 0 for t in batch.column(1))
+            else:
+                sizes = (len(t.as_buffer().to_pybytes().split()) if t.is_valid else 0 for t in batch.column(1))
+            n = np.fromiter(sizes, np.int64, batch.num_rows)
             parts = np.maximum(1, -(-n // top))
             row = np.repeat(np.arange(len(n)), parts)
             piece = np.arange(parts.sum()) - np.repeat(np.cumsum(parts) - parts, parts)
@@ -112,18 +120,22 @@ def _shards(capacities, bin_cost):
     return run
 
 
-def pack_documents(docs: DataFrame, id_col="doc_id", text_col="text", capacities=CAPACITIES, bin_cost=BIN_COST, shard_pieces=SHARD_PIECES) -> DataFrame:
-    """(bin_id, capacity, id, piece, start, length, offset): one row per piece, lengths in words.
+def pack_documents(docs: DataFrame, id_col="doc_id", text_col="text", vocabulary=None, capacities=CAPACITIES, bin_cost=BIN_COST, shard_pieces=SHARD_PIECES) -> DataFrame:
+    """(bin_id, capacity, id, piece, start, length, offset): one row per piece.
 
-    Every word of every text is in exactly one piece.  Null and empty texts get one row without
-    a bin (bin_id null, length 0).  Repeated rows are packed as often as they stand.
+    ``vocabulary`` is the path of a byte-level BPE vocabulary whose tokens are counted; without one,
+    words are.  Every token of every text is in exactly one piece; a text longer than the largest
+    capacity, of any length, is cut into pieces.  Null and empty texts get one row without a bin
+    (bin_id null, length 0), as do null ids a piece like any other.  Repeated rows are packed as
+    often as they stand; ties of length go by id and piece.  Extra columns are ignored; an empty
+    input gives no rows.
     """
     if not capacities or min(capacities) < 1:
         raise ValueError("capacities must be positive")
     two = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
-    pieces = two.mapInArrow(_pieces(max(capacities)), "id long, piece long, start long, length long")
-    n = pieces.count()
-    shards = max(1, -(-n // shard_pieces))
+    spec = read_spec(vocabulary) if vocabulary else None
+    pieces = stored(two.mapInArrow(_pieces(max(capacities), spec), "id long, piece long, start long, length long"))
+    shards = max(1, -(-pieces.count() // shard_pieces))
     dealt = pieces.repartition(shards, F.xxhash64("id", "piece", "length"))
     schema = "bin_id long, capacity long, id long, piece long, start long, length long, offset long"
     return dealt.mapInArrow(_shards(tuple(capacities), bin_cost), schema)

@@ -8,7 +8,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from dyadfactor.llm import embeddings, licenses, packing, perplexity, quality_rules, queries, symbols, toxicity
+from dyadfactor.llm import bpe, embeddings, licenses, packing, perplexity, quality_rules, queries, symbols, toxicity
 
 SMALL = "/root/testdata/sf0.001"
 MEDIUM = "/root/testdata/sf0.01"
@@ -60,11 +60,12 @@ def brute_license(i, t):
 
 
 def test_licenses(spark):
-    odd = [(900, None), (901, ""), (902, "MIT License. the general-public license; mit\nlicense"), (903, "Licensed under the Apache License, Version 2.0"), (904, "Permission is hereby granted, free of charge, to any person obtaining a copy of this software"), (905, "license " * 500), (905, "license " * 500)]
+    odd = [(900, None), (901, ""), (902, "MIT License. the general-public license; mit\nlicense"), (903, "Licensed under the Apache License, Version 2.0"), (904, "x y Permission is hereby granted, free of charge, to any person obtaining a copy of this software and associated documentation files (the Software), to deal in the Software without limits"), (906, "the license permission software copy of granted person charge files hereby free deal any is to a documentation in associated this obtaining and without restriction"), (907, "w " * 60_000 + "Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met"), (905, "license " * 500), (905, "license " * 500)]
     rows = rows_of(spark) + odd
     got = licenses.scan(spark.createDataFrame(rows, "doc_id long, text string").withColumn("labels", F.lit(1))).collect()
     assert sorted([tuple(r)[:6] for r in got], key=str) == sorted([brute_license(*r) for r in rows], key=str)
     by = {r.id: r for r in got}
+    assert by[906].labels == "" and by[907].labels == "bsd" and licenses.scan(spark.createDataFrame(odd, "doc_id long, text string").limit(0)).count() == 0
     assert by[903].labels == "apache" and by[903].score > 0.9 and by[904].labels == "mit" and by[904].base_labels == "" and by[900].score == 0
     assert all(set(filter(None, r.base_labels.split(","))) <= set(r.labels.split(",")) and 0 <= r.score <= 1 for r in got)
 
@@ -84,6 +85,45 @@ def test_folding_and_exceptions(spark):
     assert not toxicity.matches(tree, fold("a trash can")) and toxicity.matches(tree, fold("1d10t, trash!"))
 
 
+def plain_matches(terms, exceptions, folded):
+    """The longest term at each place, unless an exception phrase covers it."""
+    at = {}
+    for t in terms:
+        for i in range(len(folded)):
+            if folded.startswith(t, i) and len(t) > len(at.get(i, "")):
+                at[i] = t
+    spans = [(i, i + len(p)) for p in exceptions for i in range(len(folded)) if folded.startswith(p, i)]
+    return collections.Counter(t for i, t in at.items() if not any(a <= i and i + len(t) <= b for a, b in spans))
+
+
+def test_matches_against_brute_force():
+    rng = np.random.default_rng(5)
+    fold = toxicity.folder()
+    vocabulary = ["trash", "can", "bin", "idiot", "no", "tra", "trashy", "x"]
+    terms = {" trash ", " tra", " idiot ", " no"}
+    phrases = ("trash can", "no idiot", "can trash bin", "idiot no idiot")
+    folded_phrases = [f" {' '.join(fold(p).split())} " for p in phrases]
+    tree = toxicity.automaton([t[0] + fold(t).strip() + t[-1] if t.endswith(" ") else " " + fold(t).strip() for t in terms], phrases)
+    own = [t[0] + fold(t).strip() + t[-1] if t.endswith(" ") else " " + fold(t).strip() for t in terms]
+    for _ in range(300):
+        folded = fold(" ".join(rng.choice(vocabulary, rng.integers(0, 12))))
+        assert toxicity.matches(tree, folded) == plain_matches(own, folded_phrases, folded)
+
+
+def test_many_exceptions_take_linear_time():
+    import time
+
+    fold = toxicity.folder()
+    tree = toxicity.automaton([" trash "], ("trash can",))
+    took = []
+    for n in (4_000, 16_000):
+        text = fold("trash can trash " * n)
+        began = time.process_time()
+        assert sum(toxicity.matches(tree, text).values()) == n
+        took.append(time.process_time() - began)
+    assert took[1] < 12 * took[0] + 0.1
+
+
 def test_toxicity_edges(spark):
     docs = spark.createDataFrame([(1, None), (1, None), (2, ""), (3, "you idiot moron scum trash"), (None, "fine")], "doc_id long, text string")
     none = spark.createDataFrame([], "doc_id long, toxic int")
@@ -181,6 +221,49 @@ def test_packing_kernel():
     assert all(not any(s >= f for s in (256, 512, 1024) if s < c) for f, c in zip(fill, final, strict=True))
 
 
+def best_fit(lengths, capacity):
+    """Plain best fit decreasing with one bin size: the number of bins."""
+    room = []
+    for x in sorted(lengths, reverse=True):
+        fits = [i for i, r in enumerate(room) if r >= x]
+        if fits:
+            i = min(fits, key=lambda i: room[i])
+            room[i] -= x
+        else:
+            room.append(capacity - x)
+    return len(room)
+
+
+def test_one_capacity_is_plain_best_fit():
+    rng = np.random.default_rng(2)
+    for _ in range(20):
+        lengths = rng.integers(1, 200, 150)
+        _, _, final = packing.pack(lengths, (200,), 0)
+        assert len(final) == best_fit(lengths.tolist(), 200)
+
+
+def test_several_capacities_waste_no_more_than_one():
+    rng = np.random.default_rng(4)
+    lengths = np.minimum(rng.geometric(0.01, 500), 512)
+    several = packing.pack(lengths, (128, 256, 512), 8)[2].sum()
+    assert several <= best_fit(lengths.tolist(), 512) * 512
+
+
+def test_packing_in_tokens(spark):
+    rows = [(1, "some words, here"), (2, None), (3, ""), (4, "token " * 9000), (4, "token " * 9000), (None, "x")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string").withColumn("piece", F.lit("clash"))
+    codec = bpe.Codec(bpe.read_spec(queries.vocabulary_path()))
+    got = packing.pack_documents(docs, vocabulary=queries.vocabulary_path()).collect()
+    have = collections.Counter()
+    for r in got:
+        have[r.id] += r.length
+        assert r.bin_id is None or r.offset + r.length <= r.capacity <= 8192
+    want = collections.Counter()
+    for i, t in rows:
+        want[i] += len(codec.encode(t or ""))
+    assert have == want and packing.pack_documents(docs.limit(0), vocabulary=queries.vocabulary_path()).count() == 0
+
+
 def test_packing_covers_all_words(spark):
     rows = rows_of(spark) + [(900, None), (901, ""), (902, "w " * 20_000), (902, "w " * 20_000), (None, "a b c")]
     got = packing.pack_documents(spark.createDataFrame(rows, "doc_id long, text string").withColumn("length", F.lit(1)), shard_pieces=100).collect()

@@ -157,3 +157,36 @@ def test_bpe_frames(spark):
     back = sorted(map(tuple, bpe.decode(coded, path).collect()), key=str)
     assert back == sorted([(1, "some text"), (1, "some text"), (2, None), (3, "")], key=str)
     assert bpe.digests(frame.where("doc_id > 9"), path).count() == 0
+
+
+def test_wide_groups_go_through_the_tree(spark, monkeypatch):
+    """Links of a few thousand values that share blocks, against all pairs, for each number of fixed blocks."""
+    import numpy as np
+
+    from dyadfactor.llm.common import components
+
+    rng = np.random.default_rng(3)
+    base = rng.integers(0, 1 << 63, 40, dtype=np.uint64)
+    values = np.unique(np.concatenate([base ^ np.uint64(sum(1 << int(b) for b in rng.choice(64, k, replace=False))) for k in (0, 1, 2, 3, 4, 5, 6, 8) for _ in range(4)]))
+    frame = spark.createDataFrame([(int(v.view(np.int64)), i) for i, v in enumerate(values)], "fp long, rep long")
+    near = np.bitwise_count(values[:, None] ^ values[None, :]) <= 4
+    label = np.arange(len(values))
+    while True:
+        new = np.where(near, label[None, :], len(values)).min(1)
+        if (new == label).all():
+            break
+        label = new
+    for most, keep in ((4096, 1), (0, 1), (-1, 4)):
+        monkeypatch.setattr(simhash, "GROUP_VALUES", most)
+        assert simhash.kept_blocks(len(values), 4) == keep
+        part = {r.node: r.component for r in components(simhash.near_links(frame)).collect()}
+        assert [part.get(i, i) for i in range(len(values))] == label.tolist()
+
+
+def test_token_counts_equal_the_library(tokenizer):
+    from dyadfactor._tokenizer_assets import path
+
+    codec = bpe.Codec(bpe.read_spec(path("byte_bpe_50k.json")))
+    texts = ["", " ", "  a  b\n\n c", "it's  don't\t\tx ", "é 12\u00a034 \u2003 z", "<|endoftext|> a <|endoftext|>b", "x\x1cy \x1f z", "a" * 3000 + "  " * 500]
+    for t in texts * 2:
+        assert codec.size(t) == len(tokenizer.encode(t, add_special_tokens=False).ids)
