@@ -9,13 +9,18 @@ from pyspark.sql import functions as F
 
 from dyadfactor.llm import nearcopies, packing, pii, simhash, spans, toxicity
 from dyadfactor.llm.common import components, stored, table
+from dyadfactor.llm.queries import vocabulary_path
 
 COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
 TOXIC_SCORE = 0.3
 
 
 def drop_toxic(spark, docs, sf_dir):
-    """Rows whose toxicity score is below the threshold; the lexicon is learned from the labelled training rows."""
+    """Rows whose toxicity score is below the threshold; the lexicon is learned from the labelled training rows.
+
+    Null and empty texts score as no match and stay; repeated rows are judged alike; null ids stay
+    or go by their text; other columns than those of documents are left out.
+    """
     model = toxicity.fit(docs, table(spark, sf_dir, "labels").where(toxicity.in_training()))
     scored = docs.select(*COLUMNS).mapInArrow(_clean_rows(model), docs.select(*COLUMNS).schema)
     return scored
@@ -38,15 +43,23 @@ def drop_near_copies(spark, docs, sf_dir):
     """One row of each class stays, the one with the smallest id; rows without an id stay.
 
     Rows are in one class that links connect: SimHash fingerprints at most four bits apart, or
-    five-word shingle sets with a similarity of 0.8 or more.
+    five-word shingle sets with a similarity of 0.8 or more.  Of rows that repeat both id and text
+    one stays.  Rows that share an id but not a text cannot be told apart by what links report, so
+    all their different texts stay.
     """
     docs = docs.select(*COLUMNS)
-    found = simhash.near_duplicates(docs).where("id <> component").select(F.col("id").alias("a"), F.col("component").alias("b"))
-    classes = components(found.unionByName(nearcopies.links(docs)))
+    mark = F.xxhash64(F.coalesce("text", F.lit("")), F.col("text").isNull())
+    many = docs.where("doc_id is not null").groupBy("doc_id").agg(F.count("*").alias("n"), F.min(mark).alias("a"), F.max(mark).alias("b")).where("n > 1")
+    many = stored(many.select("doc_id", (F.col("a") < F.col("b")).alias("differ")))
+    several = many.where("differ").select("doc_id")
+    alone = docs.join(several, "doc_id", "left_anti")
+    found = simhash.near_duplicates(alone).where("id <> component").select(F.col("id").alias("a"), F.col("component").alias("b"))
+    classes = components(found.unionByName(nearcopies.links(alone)))
     gone = classes.where("node <> component").select(F.col("node").alias("doc_id")).distinct()
-    once = docs.join(gone, "doc_id", "left_anti")
-    known = once.where("doc_id is not null").dropDuplicates(["doc_id"])
-    return known.unionByName(once.where("doc_id is null")).select(*COLUMNS)
+    left = docs.join(stored(gone), "doc_id", "left_anti")
+    # only rows of repeated ids are moved to be compared
+    again = left.join(many.select("doc_id"), "doc_id", "left_semi").withColumn("_m", mark).dropDuplicates(["doc_id", "_m"]).drop("_m")
+    return left.join(many.select("doc_id"), "doc_id", "left_anti").select(*COLUMNS).unionByName(again.select(*COLUMNS))
 
 
 def drop_repeated_spans(spark, docs, sf_dir):
@@ -63,8 +76,11 @@ def hide_personal_data(spark, docs, sf_dir):
 
 
 def pack_sequences(spark, docs, sf_dir):
-    """Pieces of all texts in bins of permitted lengths."""
-    return packing.pack_documents(docs).withColumnRenamed("id", "doc_id")
+    """Pieces of all texts in bins of permitted lengths, in tokens of the tokenising operator's vocabulary.
+
+    Null and empty texts get a row without a bin; repeated rows and null ids are packed like any other.
+    """
+    return packing.pack_documents(docs, vocabulary=vocabulary_path()).withColumnRenamed("id", "doc_id")
 
 
 STAGES = [
