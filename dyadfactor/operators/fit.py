@@ -19,14 +19,16 @@ def check_rank(a: DataFrame, k: int) -> None:
 class _Half:
     """One side's half-updates under a plan chosen once for its shape."""
 
-    def __init__(self, a, shape, side, model, k, plan, partitions):
+    def __init__(self, shape, side, model, k, plan, partitions):
         self.side, self.model, self.k = side, model, k
         m, n = (shape["m"], shape["n"]) if side == "H" else (shape["n"], shape["m"])
         self.plan = plan or layout.choose(m, n, shape["nnz"], k, partitions, model.name)
-        self.a = a
+        self.rows = n
 
     def run(self, cells, w, h):
-        return layout.written(fc.update(cells, w, h, self.side, self.model, self.k, self.plan))
+        new = layout.written(fc.update(cells, w, h, self.side, self.model, self.k, self.plan))
+        new.known_rows = self.rows  # so that a size check needs no job
+        return new
 
 
 def fit(a, k, model, iterations=20, order="HW", plan=None, partitions=None, tol=None, history=False, callback=None, w=None, h=None):
@@ -41,7 +43,7 @@ def fit(a, k, model, iterations=20, order="HW", plan=None, partitions=None, tol=
     spark = a.sparkSession
     p = partitions or int(spark.conf.get("spark.sql.shuffle.partitions"))
     shape = layout.stats(a)
-    half = {side: _Half(a, shape, side, model, k, plan, p) for side in "HW"}
+    half = {side: _Half(shape, side, model, k, plan, p) for side in "HW"}
     placed = layout.Placed(a, p) if any(x.plan == "colocated" for x in half.values()) else None
     if w is None or h is None:
         w0, h0 = (layout.written(x) for x in fc.start(a, k))

@@ -200,7 +200,8 @@ def check_plan(plan: str) -> None:
 
 def fits(factor: DataFrame, k: int) -> bool:
     """Whether a factor is within the bound of what may be copied to every task."""
-    return factor.count() * (8 + 8 * k) <= BROADCAST_BYTES
+    rows = getattr(factor, "known_rows", None)
+    return (factor.count() if rows is None else rows) * (8 + 8 * k) <= BROADCAST_BYTES
 
 
 def attached(a, factor, key, k, plan) -> DataFrame:

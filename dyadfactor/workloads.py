@@ -381,11 +381,11 @@ for _norm, _scale in (("l1", "sum(v)"), ("l2", "sqrt(sum(v * v))")):
 
     def _normal(s, d, norm=_norm, pos=0):
         a, w, h = begin("buy", s, d)
-        return long(fc.normalize_factors(w, h, K, norm)[pos], "ij"[pos], "wh"[pos])
+        return long(fc.normalize_factors(w, h, K, norm)[pos], "ij"[pos], "wh"[pos], 6)
 
     _scaled = f"sc as (select f, greatest({_scale}, 1e-12) s from w0 group by f)"
-    query(f"normalize_{_norm}_w", long_sql(BUY, f"{_scaled}, o as (select i, f, v / s v from w0 join sc using (f))", "o", "i"))(_normal)
-    query(f"normalize_{_norm}_h", long_sql(BUY, f"{_scaled}, o as (select j, f, v * s v from h0 join sc using (f))", "o", "j"))(lambda s, d, norm=_norm, f=_normal: f(s, d, norm, 1))
+    query(f"normalize_{_norm}_w", long_sql(BUY, f"{_scaled}, o as (select i, f, v / s v from w0 join sc using (f))", "o", "i", 6))(_normal)
+    query(f"normalize_{_norm}_h", long_sql(BUY, f"{_scaled}, o as (select j, f, v * s v from h0 join sc using (f))", "o", "j", 6))(lambda s, d, norm=_norm, f=_normal: f(s, d, norm, 1))
 
 for _name, _fx, _model in (("quantity", "quantity", "gaussian"), ("embeddings", "signed", "gaussian"), ("customer_supplier", "supp", "poisson")):
 
