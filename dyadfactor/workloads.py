@@ -955,6 +955,14 @@ query("stream_dwell", "select user_id, count(*) events, min(ts) \"first\", max(t
 query("stream_sessions", "with g as (select user_id, ts, case when ts - lag(ts) over (partition by user_id order by ts) < interval 2 hours then 0 else 1 end b from events), t as (select user_id, ts, sum(b) over (partition by user_id order by ts) k from g) select user_id, min(ts) start, count(*) n from t group by user_id, k")(lambda s, d: plain_times(gr.replay(gr.sessions(_stream(s, d)))))
 
 
+@query("merged_counts", f"select user_id, {ITEM} item, count(*) n from events group by 1, 2")
+def merged_counts(s, d):
+    """Counts of the older part of the log, with those of the newer part added by key."""
+    log = table(s, d, "events").withColumn("ts", F.col("ts").cast("timestamp"))
+    cut = F.lit(log.agg(F.max("ts") - F.expr("interval 10 days")).first()[0])
+    return gr.merge_counts(gr.counts(log.where(F.col("ts") < cut)), gr.counts(log.where(F.col("ts") >= cut)))
+
+
 query("stream_dwell_state", "select user_id, count(*) events, round((epoch_us(max(ts)) - epoch_us(min(ts))) / 1e6, 6) as seconds from events group by 1")(lambda s, d: gr.replay_updates(gr.dwell_state(_stream(s, d)), ["user_id"]).withColumn("seconds", F.round("seconds", 6)))
 
 

@@ -296,3 +296,31 @@ def test_queries_match_sql(spark, name):
     got = wl.QUERIES[name](spark, SMALL).toPandas()[list(want.columns)]
     order = list(want.columns)
     assert np.allclose(got.sort_values(order).to_numpy(float), want.sort_values(order).to_numpy(float))
+
+
+def test_rate_source_and_reading(spark, tmp_path):
+    x = dy.read_rates(spark, 10)
+    assert x.isStreaming and x.columns == ["timestamp", "i", "j", "a"]
+    rows = [(1, 2, 0.5), (3, 4, 1.5)]
+    spark.createDataFrame(rows, "u long, v long, x double").coalesce(1).write.parquet(str(tmp_path / "p"))
+    spark.createDataFrame(rows, "u long, v long, x double").coalesce(1).write.option("header", True).csv(str(tmp_path / "c"))
+    for kind in ("parquet", "csv"):
+        got = dy.read_dyads(spark, str(tmp_path / kind[0]), kind, "u", "v", "x")
+        assert sorted(map(tuple, got.collect())) == rows
+
+
+def test_exponential_loss_over_all_cells(spark, small):
+    a, w, h = small
+    x, ww, hh = dense(*[f.collect() for f in small])
+    r = ww @ hh
+    got = fc.loss(a, w, h, fc.Exponential(support="all"), 3).first()[0]
+    assert got == pytest.approx((np.log(r) + x / r).sum())
+
+
+def test_start_values(spark):
+    ids = spark.range(50).withColumnRenamed("id", "j")
+    for method in ("portable", "xxhash"):
+        v = np.array(column(fc.init_factor(ids, "j", 4, 2, "h", method), "j", "h"))
+        assert v.min() >= 0.1 and v.max() < 1.1 and len(set(v.tolist())) > 190
+    with pytest.raises(ValueError, match="method"):
+        fc.init_factor(ids, "j", 4, 2, "h", "none")
