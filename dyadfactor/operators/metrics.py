@@ -51,11 +51,11 @@ def force(frame: DataFrame) -> None:
 def breakdown(a, w, h, k) -> DataFrame:
     """(component, metric, value) of the three parts of a Gaussian H half-update."""
     meter = Meter(a.sparkSession)
-    x = fc.numerator(a, w, h, "H", fc.Gaussian(), k)
     with meter.measure("numerator"):
+        x = fc.numerator(a, w, h, "H", fc.Gaussian(), k)
         force(x)
-    y = fc.apply_small(fc.gram(w, "w", k), h, "h", k)
-    with meter.measure("denominator"):
+    with meter.measure("denominator"):  # a large k x k matrix is worked out while the plan is built
+        y = fc.apply_small(fc.gram(w, "w", k), h, "h", k)
         force(y)
     x, y = x.persist(), y.select("j", "h", "y").persist()
     force(x), force(y)

@@ -856,8 +856,8 @@ def _period_cells(s, d):
 
 query("component_cost")(lambda s, d: ex.component_cost(s))
 query("time_by_nonzeros")(lambda s, d: ex.time_by_nonzeros(s))
-query("time_by_rank")(lambda s, d: ex.time_by_rank(s))
-query("time_by_tasks")(lambda s, d: ex.time_by_tasks(s))
+query("time_by_rank")(lambda s, d: ex.time_by_rank(s, m=1 << 12, n=1 << 11))
+query("time_by_tasks")(lambda s, d: ex.time_by_tasks(s, m=1 << 12, n=1 << 11))
 query("time_by_iterations")(lambda s, d: ex.time_by_iterations(s, purchases(s, d)))
 query("time_by_purchase_rank")(lambda s, d: ex.time_by_real_rank(s, purchases(s, d)))
 query("time_by_period")(lambda s, d: ex.time_by_period(s, layout.written(_period_cells(s, d)), [p for p, _ in PERIODS]))
