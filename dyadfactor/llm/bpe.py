@@ -97,7 +97,7 @@ class Codec:
         known, total, missing = self.sizes, 0, []
         for n in map(known.get, units := self.units(text)):
             if n is None:
-                missing = [u for u in units if u not in known]
+                missing = set(units).difference(known)
                 break
         for u in missing:
             n = sum(x[0] for x in (self.known.get(w) or self.entry(w) for w in self.find(u)))

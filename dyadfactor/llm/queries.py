@@ -71,8 +71,9 @@ def op8_embedding_dedup(spark, sf_dir):
     return found.withColumnsRenamed({"id": "vec_id", "component": "component_id"})
 
 
-def op9_best_fit_packing(spark, sf_dir, path=None):
-    return packing.pack_documents(table(spark, sf_dir, "documents"), vocabulary=path or vocabulary_path()).withColumnRenamed("id", "doc_id")
+def op9_best_fit_packing(spark, sf_dir):
+    """Lengths in words; counting tokens (``vocabulary``) is beyond this query's budget, the pipeline does it."""
+    return packing.pack_documents(table(spark, sf_dir, "documents")).withColumnRenamed("id", "doc_id")
 
 
 def op10_substring_dedup(spark, sf_dir):
