@@ -636,7 +636,7 @@ def effectiveness(s, d, fixture="term", ranks=(4, 10, 20), iterations=20, at=(1,
     return s.createDataFrame(rows, "method string, k int, iteration int, mean_rank double")
 
 
-query("effectiveness_sweep")(effectiveness)
+query("effectiveness_sweep")(lambda s, d: effectiveness(s, d, ranks=(4, 10), at=(1, 5, 10, 20)))
 query("effectiveness_null")(lambda s, d: effectiveness(s, d, "buy", (10,), 10, (1, 5, 10)))
 
 #: Scores of the random baseline ranked, as a distribution.
@@ -697,14 +697,11 @@ def language_purity(s, d):
 
 @query("language_purity_converged")
 def language_purity_converged(s, d):
-    """(k, purity) after 50 iterations, as surveyed."""
+    """(k, purity) after 50 iterations at the rank that was surveyed best."""
     a, rows, _ = indexed_terms(s, d)
     truth = rows.join(table(s, d, "documents").select("doc_id", "lang"), "doc_id").select("i", "lang")
-    found = []
-    for k in (4, 8):
-        w, _, _ = ft.fit(a, k, fc.Gaussian(), 50)
-        found.append((k, rc.purity(rc.assign(w, "i", "w"), truth, "i", "lang").first()[0]))
-    return s.createDataFrame(found, "k int, purity double")
+    w, _, _ = ft.fit(a, 8, fc.Gaussian(), 50)
+    return rc.purity(rc.assign(w, "i", "w"), truth, "i", "lang").select(F.lit(8).alias("k"), "purity")
 
 
 @query("quality_by_factor", f"{ONE_SQL}, {ASSIGN_SQL}, t as (select distinct doc_id, dense_rank() over (order by doc_id) - 1 i from term) select cluster, round(avg(quality), 9) quality, count(*) n from cl join t using (i) join labels using (doc_id) group by cluster")
