@@ -54,7 +54,8 @@ def drop_near_copies(spark, docs, sf_dir):
     several = many.where("differ").select("doc_id")
     alone = docs.join(several, "doc_id", "left_anti")
     found = simhash.near_duplicates(alone).where("id <> component").select(F.col("id").alias("a"), F.col("component").alias("b"))
-    classes = components(found.unionByName(nearcopies.links(alone)))
+    found = stored(found)
+    classes = components(found.unionByName(nearcopies.links(alone, known=found)))
     gone = classes.where("node <> component").select(F.col("node").alias("doc_id")).distinct()
     left = docs.join(stored(gone), "doc_id", "left_anti")
     # only rows of repeated ids are moved to be compared

@@ -283,10 +283,11 @@ def find(docs: DataFrame, id_col="doc_id", text_col="text", keep_text=False) ->
 def redact(docs: DataFrame, id_col="doc_id", text_col="text") -> DataFrame:
     """``docs`` with every found span replaced by its kind in brackets; null texts stay null, other columns are kept."""
     whole = docs.withColumn("_text", F.coalesce(F.col(text_col), F.lit(""))).withColumn("_th", F.xxhash64("_text"))
-    spans = stored(find(docs, id_col, text_col).dropDuplicates(["id", "th"]))
     tagged = [F.expr(f"transform({k}, x -> struct(x.s as s, x.e as e, '[{k.upper()}]' as tag))") for k in KIND_NAMES]
     tagged.append(F.expr("transform(context, x -> struct(x.s as s, x.e as e, concat('[', upper(x.kind), ']') as tag))"))
-    spans = spans.select(F.col("id").alias("_i"), F.col("th").alias("_h"), F.array_sort(F.concat(*tagged)).alias("_cut"))
+    spans = find(docs, id_col, text_col).select(F.col("id").alias("_i"), F.col("th").alias("_h"), F.array_sort(F.concat(*tagged)).alias("_cut"))
+    # texts without a span stay as they are and need no partner
+    spans = stored(spans.where(F.size("_cut") > 0).dropDuplicates(["_i", "_h"]))
     x = whole.join(spans, whole[id_col].eqNullSafe(spans["_i"]) & (whole["_th"] == spans["_h"]), "left").drop("_i", "_h", "_th")
 
     def put(state, cut):

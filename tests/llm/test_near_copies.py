@@ -1,5 +1,7 @@
 """The pipeline's near-copy stage against brute force over five-word shingles."""
 
+import numpy as np
+
 import corpus_pipeline as cp
 from dyadfactor.llm import nearcopies
 from tests.llm.test_text_ops import brute_classes, brute_print, words
@@ -51,3 +53,66 @@ def test_links_beyond_the_smallest_member(spark):
     ids = [i for i, _ in rows]
     got = classes(ids, [tuple(r) for r in nearcopies.links(frame).collect()])
     assert got == classes(ids, similar(rows))
+
+
+def edited(n, length=45, seed=3):
+    """Texts of one base, each with one word changed: similar below 0.8 unless the same or near words are meant."""
+    rng = np.random.default_rng(seed)
+    base = [f"w{i}" for i in range(length)]
+    at = rng.integers(0, length, n)
+    return [(i + 1, " ".join([*base[:p], f"x{i}", *base[p + 1 :]])) for i, p in enumerate(at.tolist())]
+
+
+def test_large_group_of_near_copies_makes_no_row_per_pair(spark, monkeypatch):
+    rows = edited(240)
+    pairs = []
+    verified = nearcopies._verified
+    monkeypatch.setattr(nearcopies, "_verified", lambda p, *rest: (pairs.append(p.count()), verified(p, *rest))[1])
+    ids = [i for i, _ in rows]
+    got = classes(ids, [tuple(r) for r in nearcopies.links(spark.createDataFrame(rows, "doc_id long, text string")).collect()])
+    want = classes(ids, similar(rows))
+    assert got == want and 1 < len(set(want.values())) < 240
+    assert sum(pairs) < 30 * 240 < 240 * 239 // 2
+
+
+def test_known_links_are_not_needed_again(spark):
+    rows = edited(60, seed=4)
+    known = [(1, i) for i in range(2, 31)]
+    got = nearcopies.links(spark.createDataFrame(rows, "doc_id long, text string"), known=spark.createDataFrame(known, "a long, b long"))
+    ids = [i for i, _ in rows]
+    assert classes(ids, [*known, *[tuple(r) for r in got.collect()]]) == classes(ids, [*known, *similar(rows)])
+
+
+def test_parities_deny_no_link():
+    rng = np.random.default_rng(7)
+    sets, size = [], []
+    for n in (1, 3, 15, 16, 17, 60, 64, 70, 900, 1100):
+        base = rng.integers(0, 1 << 63, n).astype(np.uint64)
+        for lost in (0, 0.05, 0.1, 0.11, 0.2):
+            sets.append(np.unique(np.concatenate([base[int(lost * n) :], rng.integers(0, 1 << 63, int(lost * n)).astype(np.uint64)])))
+    size = np.array([len(x) for x in sets])
+    near = nearcopies._may_link(size, [nearcopies._parities(x) for x in sets], 0.8)
+    every, denied = np.arange(len(sets)), 0
+    for i in every:
+        may = near(i, every)
+        for j in every:
+            same = len(np.intersect1d(sets[i], sets[j]))
+            assert may[j] or same < 0.8 * (size[i] + size[j] - same)
+            denied += not may[j]
+    assert denied > 1000
+
+
+def test_forest_of_parts_against_brute_force():
+    """Pairs that share no spanning edge are still decided: the exact search alone, on groups of several parts."""
+    import pyarrow as pa
+
+    rng = np.random.default_rng(9)
+    base = rng.integers(0, 1 << 63, 60).astype(np.uint64)
+    own = [np.unique(np.concatenate([base[rng.random(60) > 0.08], rng.integers(0, 1 << 63, 3).astype(np.uint64)])) for _ in range(80)]
+    part = rng.integers(0, 40, 80)
+    batch = pa.RecordBatch.from_arrays([pa.array(np.repeat([1, 2], 40)), pa.array(np.arange(80)), pa.array(part), pa.array([x.view(np.int64) for x in own], pa.list_(pa.int64()))], names=["cluster", "rep", "part", "own"])
+    got = [(a, b) for x in nearcopies._decided(0.8)([batch.slice(0, 13), batch.slice(13, 40), batch.slice(53)]) for a, b in zip(x.column(0).to_pylist(), x.column(1).to_pylist(), strict=True)]
+    together = [(a, b) for g in (range(40), range(40, 80)) for a in g for b in g if part[a] == part[b]]
+    linked = [(a, b) for g in (range(40), range(40, 80)) for a in g for b in g if len(s := np.intersect1d(own[a], own[b])) >= 0.8 * (len(own[a]) + len(own[b]) - len(s))]
+    assert got and set(got) <= set(linked)
+    assert classes(range(80), together + got) == classes(range(80), together + linked)

@@ -12,3 +12,13 @@ def test_found_token_inside_a_card_number(spark, monkeypatch):
     docs = spark.createDataFrame(rows, "doc_id long, text string")
     got = {r.doc_id: r.text for r in pii.redact(docs).collect()}
     assert got == {1: "code [EMAIL] and card [CARD] é [EMAIL] end", 2: None, 3: "nothing"}
+
+
+def test_only_texts_with_spans_are_joined(spark, monkeypatch):
+    written = []
+    stored = pii.stored
+    monkeypatch.setattr(pii, "stored", lambda f: (x := stored(f), written.append(x))[0])
+    rows = [(i, f"text {i}") for i in range(50)] + [(50, "to a.b@example.com"), (50, "to 1.2.3.4"), (None, "from c@d.org")]
+    got = pii.redact(spark.createDataFrame(rows, "doc_id long, text string")).collect()
+    assert sorted(r.text for r in got) == sorted([*[t for _, t in rows[:50]], "to [EMAIL]", "to [IP]", "from [EMAIL]"])
+    assert written[-1].count() == 3
