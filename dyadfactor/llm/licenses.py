@@ -4,7 +4,7 @@ Templates are the sentences of well-known licence texts.  The index posts every
 with its positions there.  Document frequencies of those words are counted over all documents.  Of
 a text, the highest-IDF licence words that it holds are looked up; their postings, intersected by
 relative position (place in the text minus place in the template), propose where a template may
-start.  Each proposal is verified over all of the template's words, its share of the template's IDF
+start; a text that lacks a word of every template's phrase is not looked up.  Each proposal is verified over all of the template's words, its share of the template's IDF
 is the score, and the template's mandatory phrase must stand where the proposal puts it.  Three
 plain phrases are reported wherever their words stand together.
 """
@@ -112,6 +112,14 @@ class Index:
                     self.posts[w].append((len(self.templates), i))
                 self.templates.append((label, own, key, at, sum(idf[w] for w in own)))
         self.posts = dict(self.posts)
+        self.phrases = {frozenset(key) for _, _, key, _, _ in self.templates}
+        self.phrase_words = frozenset().union(*self.phrases)
+        self.top = [sum(sorted((idf[w] for w in own), reverse=True)[:3]) for _, own, _, _, _ in self.templates]
+
+    def may_hold(self, present: set[bytes]) -> bool:
+        """Whether all words of some mandatory phrase are there; without them no template stands."""
+        some = self.phrase_words & present
+        return any(p <= some for p in self.phrases)
 
     def look(self, words: list[bytes], present: set[bytes]) -> dict[str, float]:
         """Best share by label of the templates that stand in the text with their phrase."""
@@ -125,8 +133,7 @@ class Index:
         found: dict[str, float] = {}
         for (t, start), weight in proposals.items():
             label, own, key, at, total = self.templates[t]
-            top = sum(sorted((self.idf[w] for w in own), reverse=True)[:3])
-            if weight * 3 < top:  # less than a third of what its three rarest words would give
+            if weight * 3 < self.top[t]:  # less than a third of what its three rarest words would give
                 continue
             gain = sum(self.idf[w] for p, w in enumerate(own) if 0 <= start + p < len(words) and words[start + p] == w)
             share = gain / total
@@ -161,7 +168,7 @@ def _scan(idf):
             for text in batch.column(1):
                 words = text.as_buffer().to_pybytes().translate(table).split() if text.is_valid else []
                 present = rare.intersection(words)
-                found = index.look(words, present) if len(present) > 2 else {}
+                found = index.look(words, present) if len(present) > 2 and index.may_hold(present) else {}
                 base = base_places(words)
                 starts = [s for _, s in base]
                 plain = {label for label, _ in base}

@@ -5,6 +5,7 @@ import math
 import re
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
@@ -279,3 +280,17 @@ def test_packing_covers_all_words(spark):
             assert r.offset + r.length <= r.capacity
     assert have == want and all(math.isfinite(x) for x in fill.values())
     assert {r.id for r in got if r.bin_id is None} >= {900, 901}
+
+
+def test_licenses_look_up_only_texts_with_the_words_of_a_phrase(monkeypatch):
+    idf = {w: 1.0 + len(w) for w in licenses.vocabulary()}
+    texts = ["the use of this file and the rights to copy it in any form under the terms of the work " * 20, None, ""]
+    texts += [text for passages in licenses.TEMPLATES.values() for text, _ in passages] + ["limitation without including " * 9 + "merge distribute sublicense publish"]
+    batch = pa.RecordBatch.from_arrays([pa.array(range(len(texts))), pa.array(texts)], names=["id", "text"])
+    looked, look = [], licenses.Index.look
+    monkeypatch.setattr(licenses.Index, "look", lambda self, words, present: (looked.append(words), look(self, words, present))[1])
+    run = lambda: [r for x in licenses._scan(idf)([batch]) for r in x.to_pylist()]
+    got = run()
+    assert len(looked) == len(texts) - 3 and got[0]["labels"] == "" and all(r["labels"] for r in got[3:-1])
+    monkeypatch.setattr(licenses.Index, "may_hold", lambda self, present: True)
+    assert run() == got and len(looked) == 2 * len(texts) - 5
