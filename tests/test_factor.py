@@ -10,6 +10,7 @@ from dyadfactor.operators import factor as fc
 from dyadfactor.operators import fit as ft
 from dyadfactor.operators import metrics as mt
 from dyadfactor.operators import recommend as rc
+from dyadfactor.plans import kernels as kn
 from dyadfactor.plans import layout
 from dyadfactor.sources import dyads as dy
 
@@ -324,3 +325,20 @@ def test_start_values(spark):
         assert v.min() >= 0.1 and v.max() < 1.1 and len(set(v.tolist())) > 190
     with pytest.raises(ValueError, match="method"):
         fc.init_factor(ids, "j", 4, 2, "h", "none")
+
+
+def test_dense_sums_have_no_bound(spark):
+    """More than five million cells, which were refused; both sides, and no side copied."""
+    k = 3
+    ids = spark.range(2500)
+    w = fc.init_factor(ids.withColumnRenamed("id", "i"), "i", k, 1, "w").persist()
+    h = fc.init_factor(ids.withColumnRenamed("id", "j"), "j", k, 2, "h").persist()
+    _, ww, hh = dense([], w.collect(), h.collect())
+    r = ww @ hh
+    for side, got, want in (("H", "j", (1 / r).T @ ww), ("W", "i", (1 / r) @ hh.T)):
+        assert column(fc.dense_denominator(w, h, side, k), got, "y") == pytest.approx(want.ravel().tolist())
+    assert column(fc.y_via_reconstruction(w, h, "H", k), "j", "y") == pytest.approx((r.T @ ww).ravel().tolist())
+    uncopied = kn.dense_sums(h, "j", "h", w, "i", "w", k, "inverse")
+    assert column(uncopied, "j", "y") == pytest.approx(((1 / r).T @ ww).ravel().tolist())
+    a = spark.createDataFrame([(0, 0, 2.0)], "i long, j long, a double")
+    assert fc.loss(a, w, h, fc.Exponential(support="all"), k).first()[0] == pytest.approx(np.log(r).sum() + 2 / r[0, 0])
