@@ -342,3 +342,22 @@ def test_dense_sums_have_no_bound(spark):
     assert column(uncopied, "j", "y") == pytest.approx(((1 / r).T @ ww).ravel().tolist())
     a = spark.createDataFrame([(0, 0, 2.0)], "i long, j long, a double")
     assert fc.loss(a, w, h, fc.Exponential(support="all"), k).first()[0] == pytest.approx(np.log(r).sum() + 2 / r[0, 0])
+
+
+def test_block_plan_has_no_bound_on_pairs(spark):
+    """More than 100,000 block pairs, which were refused."""
+    n, size = 320 * 320, 2
+    left = spark.range(n).selectExpr("id div 320 as bi_", "id % 320 as bk_", "id")
+    cells = left.selectExpr("bi_ * 2 + id % 2 as i", "bk_ * 2 + (id div 7) % 2 as j", "cast(1 + id % 5 as double) as a").persist()
+    thin = spark.range(640).selectExpr("id as j", "explode(array(0, 1, 2)) as f").selectExpr("j", "f", "cast((j + f) % 11 as double) as v")
+    thin = thin.persist()
+    got = layout.block_multiply(layout.to_blocks(cells, "i", "j", "a", size, "bi", "bk"), layout.to_blocks(thin, "j", "f", "v", size, "bk", "bj"), size)
+    x, y = np.zeros((640, 640)), np.zeros((640, 3))
+    for r in cells.collect():
+        x[r.i, r.j] += r.a
+    for r in thin.collect():
+        y[r.j, r.f] += r.v
+    z = np.zeros((640, 4))
+    for r in got.collect():
+        z[r.bi * size + r.r, r.bj * size + r.c] += r.v
+    assert np.array_equal(z[:, :3], x @ y) and not z[:, 3].any()
