@@ -361,3 +361,11 @@ def test_block_plan_has_no_bound_on_pairs(spark):
     for r in got.collect():
         z[r.bi * size + r.r, r.bj * size + r.c] += r.v
     assert np.array_equal(z[:, :3], x @ y) and not z[:, 3].any()
+
+
+def test_block_plan_of_a_wide_matrix(spark):
+    """One cell in each of 102,400 blocks of the plan's own size, which were refused."""
+    a = spark.range(320 * 320).selectExpr("256 * (id div 320) as i", "256 * (id % 320) as j", "cast(1 + id % 5 as double) as a").persist()
+    w, h = (x.persist() for x in fc.start(a, 3))
+    by = {plan: column(fc.numerator(a, w, h, "H", fc.Gaussian(), 3, plan), "j", "x") for plan in ("block", "shuffle")}
+    assert len(by["block"]) == 960 and by["block"] == pytest.approx(by["shuffle"])
