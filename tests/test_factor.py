@@ -12,6 +12,7 @@ from dyadfactor.operators import metrics as mt
 from dyadfactor.operators import recommend as rc
 from dyadfactor.plans import kernels as kn
 from dyadfactor.plans import layout
+from dyadfactor.plans import packed as pk
 from dyadfactor.sources import dyads as dy
 
 SMALL = "/root/testdata/sf0.001"
@@ -369,3 +370,56 @@ def test_block_plan_of_a_wide_matrix(spark):
     w, h = (x.persist() for x in fc.start(a, 3))
     by = {plan: column(fc.numerator(a, w, h, "H", fc.Gaussian(), 3, plan), "j", "x") for plan in ("block", "shuffle")}
     assert len(by["block"]) == 960 and by["block"] == pytest.approx(by["shuffle"])
+
+
+@pytest.fixture(scope="module")
+def blocks(spark, small):
+    return pk.Packed.of_cells(small[0])
+
+
+def test_packed_products_and_fit(small, blocks):
+    """Both sides' products, start values and a fit in blocks are those of the joined plans."""
+    a, w, h = small
+    x, ww, hh = dense(*[f.collect() for f in small])
+    ids = {key: blocks.ids[key].tolist() for key in "ij"}
+    assert np.allclose(blocks.product("i", hh.T[ids["j"]]), (x @ hh.T)[ids["i"]])
+    assert np.allclose(blocks.product("j", ww[ids["i"]]), (x.T @ ww)[ids["j"]])
+    assert np.array_equal(pk.start(blocks.ids["i"], 3, 1), ww[ids["i"]])
+    got, want = pk.gaussian(blocks, 3, 4), ft.fit(a, 3, fc.Gaussian(), 4)
+    assert got[0].ravel() == pytest.approx(column(want[0], "i", "w")) and got[1].ravel() == pytest.approx(column(want[1], "j", "h"))
+    assert column(blocks.frame("i", "w", got[0]), "i", "w") == got[0].ravel().tolist()
+
+
+def test_packed_documents_are_the_indexed_terms(spark):
+    """Ids, repeated doc_ids and weights as the joined tables have them; the SVD as numpy's."""
+    texts = ["a b c a", "B c d é", "a-b c", "", "zz", "a b c d x", "c c d A", "b d", "d a b", None, "a d"]
+    docs = spark.createDataFrame([(3 * n % 9, t) for n, t in enumerate(texts)] + [(50 + n, t) for n, t in enumerate(texts)], "doc_id long, text string")
+    a, rows, _ = dy.index_dyads(dy.doc_terms(docs, 3), "doc_id", "term")
+    x = np.zeros((rows.count(), a.agg(F.max("j")).first()[0] + 1))
+    for r in a.collect():
+        x[r.i, r.j] = r.a
+    packed = pk.Packed.of_documents(docs, 3)
+    some, unit = packed.scale["i"] > 0, np.eye(x.shape[1])[packed.ids["j"]]
+    assert np.array_equal(packed.product("i", unit)[some], x)
+    assert packed.ids["i"][some].tolist() == list(range(len(x)))
+    assert sorted(map(tuple, packed.documents().collect())) == sorted((r.doc_id, r.i) for r in rows.collect())
+    y = np.zeros_like(x)
+    for r in dy.tfidf(a, norm="l2").collect():
+        y[r.i, r.j] = r.a
+    weighted = packed.weighted()
+    assert np.allclose(weighted.product("i", unit)[some], y)
+    assert pk.svd(weighted, 2, 40)[1] == pytest.approx(np.linalg.svd(y)[1][:2].tolist(), rel=1e-6)
+
+
+def test_packed_recommendations_against_brute_force(small, blocks):
+    """The bound on scores passes over no column, rows that lack fewer than asked for included."""
+    x, _, _ = dense(*[f.collect() for f in small])
+    w, h = pk.start(blocks.ids["i"], 3, 4), pk.start(blocks.ids["j"], 3, 6)
+    for wanted in (5, 18):
+        want = []
+        for at, i in enumerate(blocks.ids["i"].tolist()):
+            scored = sorted((-float(w[at] @ h[n]), j) for n, j in enumerate(blocks.ids["j"].tolist()) if not x[i, j])
+            want += [(i, j, -v, r) for r, (v, j) in enumerate(scored[:wanted], 1) if i % 2 == 0]
+        got = sorted(tuple(r) for r in pk.recommend(blocks, w, h, 2, wanted).collect())
+        assert [(i, j, r) for i, j, _, r in got] == [(i, j, r) for i, j, _, r in sorted(want, key=lambda r: (r[0], r[1]))]
+        assert [r[2] for r in got] == pytest.approx([r[2] for r in sorted(want, key=lambda r: (r[0], r[1]))])
