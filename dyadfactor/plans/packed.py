@@ -23,6 +23,8 @@ from dyadfactor.plans.kernels import vectors
 FACTOR_BYTES = 128 << 20
 #: Cells that are dealt out at once, of a range of rows (on average), and of a block (whole rows, so the last may exceed it).
 DEALT, RANGE_CELLS, BLOCK_CELLS = 1 << 20, 500_000, 1 << 16
+#: Numbers that a row of a block adds up, on average, from which rows are multiplied one by one, and cells that are multiplied at once then.
+LONG, AT_ONCE = 1400, 8192
 PIECES = "range int, own binary, other binary, a binary"
 SCHEMA = "own binary, sizes binary, other binary, a binary"
 
@@ -119,9 +121,13 @@ class Packed:
         for key in ("i", "j"):
             dealt = (source if key == "i" else self.by["i"]).mapInArrow(_dealt(arrays if key == "i" else turned, ranges), PIECES)
             self.by[key] = layout.written(dealt.repartition(ranges, "range").sortWithinPartitions("range").mapInArrow(_blocks, SCHEMA))
-        self.scale = {key: np.ones(len(x)) for key, x in ids.items()}
-        sizes = {own: self.product(own, np.ones((len(ids[other]), 1)), 0)[:, 0] for own, other in (("i", "j"), ("j", "i"))}
-        self.scale = {key: (x > 0).astype(float) for key, x in sizes.items()}
+        self._count()
+
+    def _count(self) -> None:
+        """``sizes``: cells of each id; ``scale`` from them."""
+        self.scale = {key: np.ones(len(x)) for key, x in self.ids.items()}
+        self.sizes = {own: self.product(own, np.ones((len(self.ids[other]), 1)), 0)[:, 0] for own, other in (("i", "j"), ("j", "i"))}
+        self.scale = {key: (x > 0).astype(float) for key, x in self.sizes.items()}
 
     @classmethod
     def of_cells(cls, a: DataFrame) -> Packed:
@@ -216,32 +222,94 @@ class Packed:
 
     def product(self, own: str, factor: np.ndarray, power: int = 1) -> np.ndarray:
         """For each ``own`` id the sum of a (to the given power) times the other side's vector, scales counted in."""
-        other = "j" if own == "i" else "i"
+        other, wide = "j" if own == "i" else "i", factor.shape[1]
         shared = self.spark.sparkContext.broadcast(np.ascontiguousarray(factor * self.scale[other][:, None] ** power))
 
+        def sums(ids, a, ends, head):
+            vectors = shared.value
+            if len(ids) * vectors.shape[1] < LONG * len(head):
+                cells = np.take(vectors, ids, axis=0)
+                cells *= a[:, None]
+                return np.add.reduceat(cells, head, axis=0)
+            x = np.zeros((len(head), vectors.shape[1]))
+            for r, (first, last) in enumerate(zip(head.tolist(), ends.tolist(), strict=True)):
+                for at in range(first, last, AT_ONCE):
+                    cut = slice(at, min(at + AT_ONCE, last))
+                    x[r] += a[cut] @ vectors.take(ids[cut], axis=0)
+            return x
+
         def run(batches):
             for batch in batches:
                 for n in range(batch.num_rows):
                     rows, sizes, ids, a = (c[n].as_py() for c in batch.columns)
                     ids = np.frombuffer(ids, np.int32)
                     a = _values(a, len(ids))
-                    cells = np.take(shared.value, ids, axis=0)
-                    cells *= (a if power == 1 else a**power)[:, None]
-                    head = np.cumsum(np.frombuffer(sizes, np.int32)) - np.frombuffer(sizes, np.int32)
-                    yield _batch({"own": np.frombuffer(rows, np.int32), "x": np.add.reduceat(cells, head, axis=0)})
-
-        out = np.zeros((len(self.ids[own]), factor.shape[1]))
-        for rows, x in self.by[own].mapInArrow(run, "own binary, x binary").collect():  # as many numbers as a factor has
-            out[np.frombuffer(rows, np.int32)] = np.frombuffer(x).reshape(-1, factor.shape[1])
+                    ends = np.cumsum(np.frombuffer(sizes, np.int32))
+                    yield _batch({"own": np.frombuffer(rows, np.int32), "x": sums(ids, a if power == 1 else a**power, ends, ends - np.frombuffer(sizes, np.int32))})
+
+        del factor
+        found = self.by[own].mapInArrow(run, "own binary, x binary").toArrow()  # as many numbers as a factor has
+        shared.destroy()
+        out = np.zeros((len(self.ids[own]), wide))
+        for rows, x in zip(*found.columns, strict=True):
+            out[np.frombuffer(rows.as_buffer(), np.int32)] = np.frombuffer(x.as_buffer()).reshape(-1, wide)
+        out *= self.scale[own][:, None] ** power
+        return out
+
+    def places(self, key: str, ids: np.ndarray) -> np.ndarray:
+        """Where ids that are there stand in factors."""
+        order = np.argsort(self.ids[key], kind="stable")
+        return order[np.searchsorted(self.ids[key], ids, sorter=order)]
+
+    def pairs(self, rows: np.ndarray) -> DataFrame:
+        """(i, j) of the cells in the rows at the given places."""
+        shared = self.spark.sparkContext.broadcast((np.sort(rows), self.ids["i"], self.ids["j"]))
+
+        def run(batches):
+            for batch in batches:
+                for n in range(batch.num_rows):
+                    wanted, ids_i, ids_j = shared.value
+                    own, sizes, other = (np.frombuffer(batch.column(c)[n].as_py(), np.int32) for c in range(3))
+                    found = np.isin(own, wanted)
+                    if found.any():
+                        yield pa.RecordBatch.from_arrays([pa.array(np.repeat(ids_i[own[found]], sizes[found])), pa.array(ids_j[other[np.repeat(found, sizes)]])], names=["i", "j"])
+
+        out = layout.written(self.by["i"].mapInArrow(run, "i long, j long"))
         shared.destroy()
-        return out * self.scale[own][:, None] ** power
+        return out
+
+    def without(self, i: np.ndarray, j: np.ndarray) -> Packed:
+        """The matrix without the cells at the given places; ids stay."""
+        out, at = copy.copy(self), {"i": i.astype(np.int64), "j": j.astype(np.int64)}
+        out.by = {}
+        for own, other in (("i", "j"), ("j", "i")):
+            wide = len(self.ids[other])
+            shared = self.spark.sparkContext.broadcast((np.unique(at[own]), at[own] * wide + at[other]))
+
+            def run(batches, shared=shared, wide=wide):
+                for batch in batches:
+                    touched, gone = shared.value
+                    for n in range(batch.num_rows):
+                        rows, sizes, ids = (np.frombuffer(batch.column(c)[n].as_py(), np.int32) for c in range(3))
+                        if not np.isin(rows, touched).any():
+                            yield batch.slice(n, 1)
+                            continue
+                        kept = ~np.isin(np.repeat(rows.astype(np.int64), sizes) * wide + ids, gone)
+                        left = np.add.reduceat(kept.astype(np.int32), np.cumsum(sizes) - sizes)
+                        if kept.any():
+                            a = _values(batch.column(3)[n].as_py(), len(ids))[kept]
+                            yield _batch({"own": rows[left > 0], "sizes": left[left > 0].astype(np.int32), "other": ids[kept], "a": _short(a)})
+
+            out.by[own] = layout.written(self.by[own].mapInArrow(run, SCHEMA))
+            shared.destroy()
+        out._count()
+        return out
 
     def weighted(self) -> Packed:
         """The same blocks scaled to raw counts times ln(rows / rows with the column), rows brought to length 1."""
         out = copy.copy(self)
         m, n = len(self.ids["i"]), len(self.ids["j"])
-        some = self.scale["i"] > 0
-        df = self.product("j", np.ones((m, 1)), 0)[:, 0]
+        some, df = self.scale["i"] > 0, self.sizes["j"]
         out.scale = {"i": np.ones(m), "j": np.where(df > 0, np.log(some.sum() / np.maximum(df, 1)), 0.0)}
         size = np.sqrt(out.product("i", np.ones((n, 1)), 2)[:, 0])
         out.scale["i"] = np.divide(1.0, size, out=np.zeros(m), where=size > 0)
@@ -270,20 +338,60 @@ def gaussian(packed: Packed, k: int, iterations: int, callback=None, at=None) ->
 
     ``callback(t, W, H)`` gets written tables after the iterations in ``at`` (each one without it).
     """
+
+    def look(t, w, h):
+        if callback and (at is None or t in at):
+            frames = packed.frame("i", "w", w), packed.frame("j", "h", h)
+            callback(t, *frames)
+            layout.discard(*frames)
+
+    return together(packed, [gaussian_job(packed, k, iterations, look)])[0]
+
+
+def gaussian_job(packed: Packed, k: int, iterations: int, look=None):
+    """The fit as a job for ``together``; ``look(t, W, H)`` sees the arrays after every iteration."""
     from dyadfactor.functions.vectors import TINY
 
     now = {key: start(packed.ids[key], k, seed) * (packed.scale[key] > 0)[:, None] for key, seed in (("i", 1), ("j", 2))}
     for t in range(1, iterations + 1):
         for own, other in (("j", "i"), ("i", "j")):
-            x = packed.product(own, now[other])
+            x = yield own, now[other]
             now[own] *= x / np.maximum(now[own] @ (now[other].T @ now[other]), TINY)
-        if callback and (at is None or t in at):
-            frames = packed.frame("i", "w", now["i"]), packed.frame("j", "h", now["j"])
-            callback(t, *frames)
-            layout.discard(*frames)
+        if look:
+            look(t, now["i"], now["j"])
     return now["i"], now["j"]
 
 
+def together(packed: Packed, jobs: list) -> list:
+    """Results of jobs, whose products are taken side by side: a pass serves all that wait for the same side, within ``FACTOR_BYTES``.
+
+    A job is a generator.  It yields (own, factor), gets the product, and returns its result.
+    """
+    most = FACTOR_BYTES // (8 * max(1, *(len(x) for x in packed.ids.values())))
+    results, waiting = [None] * len(jobs), {}
+
+    def go(n, x=None):
+        try:
+            waiting[n] = jobs[n].send(x)
+        except StopIteration as end:
+            results[n] = end.value
+
+    for n in range(len(jobs)):
+        go(n)
+    while waiting:
+        own = max("ji", key=lambda key: sum(x[0] == key for x in waiting.values()))
+        served, width = {}, 0
+        for n, (key, factor) in waiting.items():
+            if key == own and (not served or width + factor.shape[1] <= most):
+                served[n], width = factor, width + factor.shape[1]
+        x = packed.product(own, np.hstack(list(served.values())))
+        edges = np.cumsum([f.shape[1] for f in served.values()])[:-1]
+        for n, part in zip(served, np.split(x, edges, axis=1), strict=True):
+            del waiting[n]
+            go(n, part)
+    return results
+
+
 def start(ids: np.ndarray, k: int, seed: int) -> np.ndarray:
     """The portable start values of ``factor.init_factor``."""
     from dyadfactor.functions import vectors as vc
@@ -296,6 +404,11 @@ def start(ids: np.ndarray, k: int, seed: int) -> np.ndarray:
 
 def svd(packed: Packed, k: int, power_iters: int = 4, seed: int = 5) -> tuple[np.ndarray, list[float], np.ndarray]:
     """U, S and V of the truncated SVD by subspace iteration, as ``recommend.svd_fit`` makes them."""
+    return together(packed, [svd_job(packed, k, power_iters, seed)])[0]
+
+
+def svd_job(packed: Packed, k: int, power_iters: int = 4, seed: int = 5):
+    """The SVD as a job for ``together``."""
 
     def turned(x):
         values, turn = np.linalg.eigh(x.T @ x)
@@ -303,9 +416,9 @@ def svd(packed: Packed, k: int, power_iters: int = 4, seed: int = 5) -> tuple[np
 
     v = turned((start(packed.ids["j"], k, seed) - 0.6) * (packed.scale["j"] > 0)[:, None])
     for _ in range(power_iters):
-        u = turned(packed.product("i", v))
-        v = turned(packed.product("j", u))
-    av = packed.product("i", v)
+        u = turned((yield "i", v))
+        v = turned((yield "j", u))
+    av = yield "i", v
     values, turn = np.linalg.eigh(av.T @ av)
     order = np.argsort(-values)
     s = np.sqrt(np.maximum(values[order], 0.0))

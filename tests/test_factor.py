@@ -411,6 +411,42 @@ def test_packed_documents_are_the_indexed_terms(spark):
     assert pk.svd(weighted, 2, 40)[1] == pytest.approx(np.linalg.svd(y)[1][:2].tolist(), rel=1e-6)
 
 
+def test_cells_taken_out_of_blocks(small, blocks):
+    """Without some cells, a whole row among them; the rows' cells as pairs."""
+    a, _, _ = small
+    x, _, _ = dense(*[f.collect() for f in small])
+    rows, columns = np.nonzero(x)
+    gone = (rows == rows[0]) | (columns % 5 == 1)
+    y = x.copy()
+    y[rows[gone], columns[gone]] = 0
+    left = blocks.without(blocks.places("i", rows[gone]), blocks.places("j", columns[gone]))
+    unit = {key: np.eye(x.shape[key == "j"])[blocks.ids[key]] for key in "ij"}
+    assert np.allclose(left.product("i", unit["j"]), y[blocks.ids["i"]]) and np.allclose(left.product("j", unit["i"]), y.T[blocks.ids["j"]])
+    assert left.sizes["i"].tolist() == (y > 0).sum(axis=1)[blocks.ids["i"]].tolist() and left.sizes["j"].tolist() == (y > 0).sum(axis=0)[blocks.ids["j"]].tolist()
+    some = sorted(set(rows.tolist()))[1:4]
+    assert sorted(map(tuple, blocks.pairs(blocks.places("i", np.array(some))).collect())) == [(i, j) for i, j in zip(rows.tolist(), columns.tolist()) if i in some]
+
+
+@pytest.mark.parametrize("long", [0, 1 << 30])
+def test_jobs_share_passes(blocks, monkeypatch, long):
+    """Fits and decompositions together give what each gives alone, in as many passes as the longest; beyond the bound they take turns."""
+    monkeypatch.setattr(pk, "LONG", long)
+    made = []
+    product = pk.Packed.product
+    monkeypatch.setattr(pk.Packed, "product", lambda self, own, factor, power=1: made.append(factor.shape[1]) or product(self, own, factor, power))
+    want = [pk.gaussian(blocks, 3, 4), pk.gaussian(blocks, 2, 4), pk.svd(blocks, 2, 3)]
+    made.clear()
+    jobs = lambda: [pk.gaussian_job(blocks, 3, 4), pk.gaussian_job(blocks, 2, 4), pk.svd_job(blocks, 2, 3)]
+    got = pk.together(blocks, jobs())
+    assert len(made) == 8 and max(made) == 7
+    monkeypatch.setattr(pk, "FACTOR_BYTES", 8 * 4 * max(len(x) for x in blocks.ids.values()))
+    made.clear()
+    for found in (got, pk.together(blocks, jobs())):
+        for x, y in zip(found, want, strict=True):
+            assert all(np.allclose(p, q) for p, q in zip(x, y, strict=True))
+    assert max(made) <= 4 and sum(made) == 8 * 5 + 7 * 2
+
+
 def test_packed_recommendations_against_brute_force(small, blocks):
     """The bound on scores passes over no column, rows that lack fewer than asked for included."""
     x, _, _ = dense(*[f.collect() for f in small])

@@ -31,3 +31,20 @@ def test_queries_match_sql(spark, con, name):
         assert len(got) == 99 * 1000
     if name == "recommend_top":
         assert len({r[0] for r in got}) == con.sql(f"{wl.ONE_SQL} select count(distinct i) from a where i % 100 = 0").fetchall()[0][0]
+
+
+def test_sweep_over_blocks_is_the_joined_sweep(spark, monkeypatch):
+    """Same methods, iterations and mean ranks; the sweep needs no table of cells."""
+    small = "/root/testdata/sf0.001"
+
+    def sweep():
+        return {(r.method, r.k, r.iteration): r.mean_rank for r in wl.effectiveness(spark, small, ranks=(2, 4), iterations=4, at=(1, 4)).collect()}
+
+    with monkeypatch.context() as blocks:
+        blocks.setattr(wl, "_train", None)
+        got = sweep()
+    monkeypatch.setattr(wl, "packed_evaluation", lambda s, d: None)
+    assert got == pytest.approx(sweep(), abs=1e-9) and len(got) == 8
+    cases = sorted(wl.evaluation(spark, small)[4].collect())
+    monkeypatch.undo()
+    assert sorted(wl.packed_evaluation(spark, small)[1].collect()) == cases
