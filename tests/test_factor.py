@@ -372,6 +372,22 @@ def test_block_plan_of_a_wide_matrix(spark):
     assert len(by["block"]) == 960 and by["block"] == pytest.approx(by["shuffle"])
 
 
+@pytest.mark.parametrize("slab", [1, 3, 128])
+def test_block_product_sends_right_blocks_once(spark, monkeypatch, slab):
+    """A right block is not copied for every left block it meets; two columns of right blocks, a left block without partner."""
+    monkeypatch.setattr(layout, "SLAB_BLOCKS", slab)
+    x, y = np.arange(30 * 12).reshape(30, 12) % 7 % 3.0, np.arange(10 * 6).reshape(10, 6) % 5 % 4.0
+    cells = lambda m: spark.createDataFrame([(int(i), int(j), float(m[i, j])) for i, j in zip(*np.nonzero(m), strict=True)], "i long, j long, a double")
+    right = layout.to_blocks(cells(y), "i", "j", "a", 2, "bk", "bj")
+    product = layout.block_multiply(layout.to_blocks(cells(x), "i", "j", "a", 2, "bi", "bk"), right, 2)
+    z = np.zeros((30, 6))
+    for r in product.collect():
+        z[2 * r.bi + r.r, 2 * r.bj + r.c] += r.v
+    assert np.array_equal(z, x[:, :10] @ y)
+    plan = product._jdf.queryExecution().optimizedPlan().toString()
+    assert "FlatMapCoGroupsInArrow" in plan and "MapInArrow" not in plan.replace("FlatMapCoGroupsInArrow", "")
+
+
 @pytest.fixture(scope="module")
 def blocks(spark, small):
     return pk.Packed.of_cells(small[0])
